@@ -13,6 +13,26 @@ def _docs(spark: SparkSession, d: str) -> DataFrame:
     return table(spark, d, "documents")
 
 
+def op2_packing(spark: SparkSession, d: str) -> DataFrame:
+    from fairseed import _tokenizer_assets
+    from fairseed.llm.packing import pack
+
+    return pack(_docs(spark, d), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+def op5_quality_rules(spark: SparkSession, d: str) -> DataFrame:
+    from fairseed.llm.quality_rules import quality_rules
+
+    return quality_rules(_docs(spark, d), table(spark, d, "labels"))
+
+
+def op6_bpe(spark: SparkSession, d: str) -> DataFrame:
+    from fairseed import _tokenizer_assets
+    from fairseed.llm.bpe import encode_digests
+
+    return encode_digests(_docs(spark, d), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def op8_exact_dedup(spark: SparkSession, d: str) -> DataFrame:
     from fairseed.llm.exact_dedup import exact_dedup
 
