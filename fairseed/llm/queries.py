@@ -5,14 +5,21 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from fairseed.llm.common import table
+from fairseed.llm.common import held_out, table
 
 
 def _docs(spark: SparkSession, d: str) -> DataFrame:
     return table(spark, d, "documents")
 
 
+def op1_quality_gam(spark: SparkSession, d: str) -> DataFrame:
+    from fairseed.llm.quality_gam import quality
+
+    return quality(_docs(spark, d), table(spark, d, "labels")).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")
+
+
 def op2_packing(spark: SparkSession, d: str) -> DataFrame:
     from fairseed import _tokenizer_assets
     from fairseed.llm.packing import pack
@@ -33,6 +40,12 @@ def op6_bpe(spark: SparkSession, d: str) -> DataFrame:
     return encode_digests(_docs(spark, d), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op7_toxicity(spark: SparkSession, d: str) -> DataFrame:
+    from fairseed.llm.toxicity import toxicity
+
+    return toxicity(_docs(spark, d), table(spark, d, "labels")).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")
+
+
 def op8_exact_dedup(spark: SparkSession, d: str) -> DataFrame:
     from fairseed.llm.exact_dedup import exact_dedup
 
