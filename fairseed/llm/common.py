@@ -5,6 +5,7 @@ from __future__ import annotations
 import binascii
 import re
 import tempfile
+import uuid
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -146,3 +147,25 @@ def shingle_hashes(words: np.ndarray, k: int, short: bool = True) -> np.ndarray:
 
 
 WORD = re.compile(rb"[^\x20\x09-\x0D]+")
+
+
+class Scratch:
+    """Tables in the shared folder that are removed when the work is done."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.paths = spark, []
+
+    def __enter__(self) -> Scratch:
+        return self
+
+    def keep(self, df: DataFrame) -> DataFrame:
+        path = f"{shared_dir(self.spark)}/scratch-{uuid.uuid4().hex}"
+        self.paths.append(path)
+        df.write.parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def __exit__(self, *_) -> None:
+        hadoop = self.spark.sparkContext._jsc.hadoopConfiguration()
+        for p in self.paths:
+            path = self.spark._jvm.org.apache.hadoop.fs.Path(p)
+            path.getFileSystem(hadoop).delete(path, True)

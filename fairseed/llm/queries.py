@@ -27,6 +27,12 @@ def op2_packing(spark: SparkSession, d: str) -> DataFrame:
     return pack(_docs(spark, d), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op4_ngram_join(spark: SparkSession, d: str) -> DataFrame:
+    from fairseed.llm.ngram_join import Rule, similar_groups
+
+    return similar_groups(_docs(spark, d), Rule(words=4, num=85))
+
+
 def op5_quality_rules(spark: SparkSession, d: str) -> DataFrame:
     from fairseed.llm.quality_rules import quality_rules
 
