@@ -27,6 +27,12 @@ def op2_packing(spark: SparkSession, d: str) -> DataFrame:
     return pack(_docs(spark, d), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op3_suffix_dedup(spark: SparkSession, d: str) -> DataFrame:
+    from fairseed.llm.suffix_dedup import digests
+
+    return digests(_docs(spark, d))
+
+
 def op4_ngram_join(spark: SparkSession, d: str) -> DataFrame:
     from fairseed.llm.ngram_join import Rule, similar_groups
 
