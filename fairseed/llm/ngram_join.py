@@ -138,6 +138,14 @@ def _near_sizes(a: Column, b: Column, rule: Rule) -> Column:
     return F.least(a, b) * rule.den >= F.greatest(a, b) * rule.num
 
 
+def _early_length(n: Column, rule: Rule) -> Column:
+    return n - F.floor((n * rule.num + (rule.den - 1)) / rule.den) + 1
+
+
+def _enough(common: Column, na: Column, nb: Column, rule: Rule) -> Column:
+    return common * rule.den >= rule.num * (na + nb - common)
+
+
 def fragments_of(docs: DataFrame, ids: DataFrame, rule: Rule) -> DataFrame:
     """(doc_id, frag, tokens) of the documents whose id is in ``ids(doc_id)``."""
 
@@ -168,7 +176,7 @@ def verify(pairs: DataFrame, docs: DataFrame, sizes: DataFrame, rule: Rule) -> D
     part = each.join(fb, ["b", "frag"]).join(fa, ["a", "frag"]).select("a", "b", F.size(F.array_intersect("ta", "tb")).alias("common"))
     both = part.groupBy("a", "b").agg(F.sum("common").alias("common"))
     na, nb = sizes.select(F.col("doc_id").alias("a"), F.col("n_shingles").alias("na")), sizes.select(F.col("doc_id").alias("b"), F.col("n_shingles").alias("nb"))
-    return both.join(na, "a").join(nb, "b").where(F.col("common") * rule.den >= rule.num * (F.col("na") + F.col("nb") - F.col("common"))).select("a", "b")
+    return both.join(na, "a").join(nb, "b").where(_enough(F.col("common"), F.col("na"), F.col("nb"), rule)).select("a", "b")
 
 
 def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
@@ -189,13 +197,16 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
         runs = scratch.keep(runs.withColumn("_docs", F.count("*").over(Window.partitionBy("token"))).where("_docs > 1").drop("_docs"))
         runs = _unpacked(runs)
 
-        # Centres: the first, the last and one more member of the documents of a run that have about the same size.
+        # Centres: the first and one more member of the documents of a run that have about the same size. Only pairs
+        # that meet in several runs are compared here; this step may miss links, the next one may not.
         w = Window.partitionBy("token", "salt", F.floor(F.ln("n") / F.ln(F.lit(rule.den / rule.num))))
-        near = runs.where(F.col("pos") < rule.centre_depth).select("doc_id", "salt", "token", F.array(F.min("doc_id").over(w), F.max("doc_id").over(w), F.min_by("doc_id", F.xxhash64("doc_id")).over(w)).alias("c"))
-        star = near.select(F.col("doc_id").alias("x"), F.explode(F.array_distinct("c")).alias("y")).where("x <> y")
+        near = runs.where(F.col("pos") < rule.centre_depth).select("doc_id", "n", "salt", "token", F.array(F.min("doc_id").over(w), F.min_by("doc_id", F.xxhash64("doc_id")).over(w)).alias("c"))
+        star = near.select(F.col("doc_id").alias("x"), "n", F.explode(F.array_distinct("c")).alias("y")).where("x <> y")
+        star = star.groupBy("x", "y").agg(F.count("*").alias("met"), F.max("n").alias("n"))
+        star = star.where(F.col("met") * 10 >= 3 * F.least(F.lit(rule.centre_depth), _early_length(F.col("n"), rule))).select("x", "y")
         # Centres of the parts of a dealt-out run meet once more.
         heads = near.where("salt > 0").select("token", F.element_at("c", 1).alias("x")).distinct()
-        star = star.unionByName(heads.select("x", F.min("x").over(Window.partitionBy("token")).alias("y")).where("x <> y")).distinct()
+        star = star.unionByName(heads.select("x", F.min("x").over(Window.partitionBy("token")).alias("y")).where("x <> y").distinct())
 
         def named(pairs: DataFrame) -> DataFrame:
             """Pairs of rows as pairs of classes of equal sets, each once."""
@@ -209,13 +220,17 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
         links = cut(verify(tried, docs, sizes, rule))
         found = components(links)
 
-        # Whatever two members of a run are not joined by now is compared pair by pair.
+        # Whatever two members of a run are not joined by now is compared, if their common early n-grams leave room
+        # for enough common ones: those behind the shorter of the two early parts can't be more than its rest.
         label = of.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("doc_id", "rep", F.coalesce("component", "rep").alias("component"))
         mixed = runs.join(label, "doc_id").select("token", "rep", "n", "component").distinct()
         t = Window.partitionBy("token")
         mixed = cut(mixed.withColumns({"_lo": F.min("component").over(t), "_hi": F.max("component").over(t)}).where("_lo <> _hi").drop("_lo", "_hi"))
         left, right = mixed.withColumnsRenamed({"rep": "a", "n": "na", "component": "ca"}), mixed.withColumnsRenamed({"rep": "b", "n": "nb", "component": "cb"})
-        rest = left.join(right, "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & _near_sizes(F.col("na"), F.col("nb"), rule)).select("a", "b").distinct()
+        rest = left.join(right, "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & _near_sizes(F.col("na"), F.col("nb"), rule))
+        rest = rest.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("common"))
+        room = F.greatest(F.col("na") - _early_length(F.col("na"), rule), F.col("nb") - _early_length(F.col("nb"), rule))
+        rest = rest.where(_enough(F.col("common") + room, F.col("na"), F.col("nb"), rule)).select("a", "b")
         more = cut(verify(cut(rest.join(tried, ["a", "b"], "left_anti")), docs, sizes, rule))
         final = cut(components(links.unionByName(more)))
     out = facts.join(classes.select(*own, "rep"), own, "left").join(final.withColumnRenamed("node", "rep"), "rep", "left")
