@@ -5,7 +5,9 @@ A document's set is sorted in that order, and two sets that are similar enough s
 first few of each. Runs of documents with a common early n-gram therefore hold all links:
 
 1. in each run a few centres are compared with all members, which joins most groups of near copies;
-2. then all pairs of a run whose components still differ are compared, so that no link is lost.
+2. then all sets of a run whose components still differ are compared, so that no link is lost: pair by pair in
+   short runs, in blocks of sets in long ones, where a task counts the overlaps of two blocks at once and only
+   gives back links that join components.
 
 A comparison cuts the order into fragments of equal hash ranges: the overlap of two documents is counted
 in each fragment on its own, and the partial counts are summed for each pair. Equal sets are one node.
@@ -17,6 +19,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -37,6 +40,9 @@ class Rule:
     common: int = 1 << 16
     #: only the first so many n-grams of a set look for centres; the exhaustive step uses all
     centre_depth: int = 16
+    #: runs of more sets than this are not paired up but compared block by block, ``block`` sets against as many
+    run_pairs: int = 48
+    block: int = 2048
 
 
 def token_set(data: bytes, words: int) -> np.ndarray:
@@ -146,8 +152,9 @@ def _enough(common: Column, na: Column, nb: Column, rule: Rule) -> Column:
     return common * rule.den >= rule.num * (na + nb - common)
 
 
-def fragments_of(docs: DataFrame, ids: DataFrame, rule: Rule) -> DataFrame:
+def fragments_of(docs: DataFrame, ids: DataFrame, rule: Rule, fragments: int | None = None) -> DataFrame:
     """(doc_id, frag, tokens) of the documents whose id is in ``ids(doc_id)``."""
+    parts = fragments or rule.fragments
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shift = np.uint64(32)
@@ -155,8 +162,8 @@ def fragments_of(docs: DataFrame, ids: DataFrame, rule: Rule) -> DataFrame:
             doc, frag, tokens = [], [], []
             for d, x in zip(b.column(0).to_pylist(), b.column(1), strict=True):
                 s = token_set(x.as_py() or b"", rule.words)
-                part = ((s >> shift) * np.uint64(rule.fragments)) >> shift
-                for f, own in enumerate(np.split(s, np.searchsorted(part, np.arange(1, rule.fragments)))):
+                part = ((s >> shift) * np.uint64(parts)) >> shift
+                for f, own in enumerate(np.split(s, np.searchsorted(part, np.arange(1, parts)))):
                     doc.append(d)
                     frag.append(f)
                     tokens.append(own.view(np.int64))
@@ -179,6 +186,93 @@ def verify(pairs: DataFrame, docs: DataFrame, sizes: DataFrame, rule: Rule) -> D
     return both.join(na, "a").join(nb, "b").where(_enough(F.col("common"), F.col("na"), F.col("nb"), rule)).select("a", "b")
 
 
+def overlaps(a: list[np.ndarray], b: list[np.ndarray], fragments: int) -> np.ndarray:
+    """The number of common n-grams of each set of ``a`` with each of ``b``, fragment by fragment.
+
+    N-grams that many sets share are counted as a product of 0/1 tables, the others one by one; n-grams of one
+    side only are dropped first."""
+    total = np.zeros((len(a), len(b)), np.float32)
+    ta, tb = (np.concatenate(x).view(np.uint64) if x else np.zeros(0, np.uint64) for x in (a, b))
+    ra, rb = (np.repeat(np.arange(len(x)), [len(s) for s in x]) for x in (a, b))
+    for f in range(fragments):
+        pa_, pb_ = (((t >> np.uint64(32)) * np.uint64(fragments)) >> np.uint64(32) == f for t in (ta, tb))
+        both = np.intersect1d(ta[pa_], tb[pb_])
+        if not len(both):
+            continue
+
+        def found(t: np.ndarray, r: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            k = np.minimum(np.searchsorted(both, t), len(both) - 1)
+            ok = both[k] == t
+            order = np.argsort(k[ok], kind="stable")
+            return k[ok][order], r[ok][order]
+
+        ka, xa = found(ta[pa_], ra[pa_])
+        kb, xb = found(tb[pb_], rb[pb_])
+        na, nb = np.bincount(ka, minlength=len(both)), np.bincount(kb, minlength=len(both))
+        dense = na * nb > 2000
+        where = np.cumsum(dense) - 1
+        columns = int(dense.sum())
+        for lo in range(0, columns, 2048):
+            hi = min(columns, lo + 2048)
+            left, right = np.zeros((len(a), hi - lo), np.float32), np.zeros((len(b), hi - lo), np.float32)
+            for out, k, x in ((left, ka, xa), (right, kb, xb)):
+                use = dense[k] & (where[k] >= lo) & (where[k] < hi)
+                out[x[use], where[k[use]] - lo] = 1
+            total += left @ right.T
+        thin = ~dense[ka]
+        count, begin = nb[ka[thin]], np.concatenate([[0], np.cumsum(nb)])[ka[thin]]
+        row = np.repeat(np.arange(len(count)), count)
+        other = begin[row] + np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
+        np.add.at(total, (xa[thin][row], xb[other]), 1)
+    return total
+
+
+def _joining(x: pd.DataFrame, y: pd.DataFrame, rule: Rule) -> pd.DataFrame:
+    """Links between sets of two blocks that join different components, at most one less than there are components."""
+    common = overlaps(list(x.tokens), list(y.tokens), rule.fragments)
+    na, nb = x.n.to_numpy()[:, None], y.n.to_numpy()[None, :]
+    ok = (common * rule.den >= rule.num * (na + nb - common)) & (x.component.to_numpy()[:, None] != y.component.to_numpy()[None, :])
+    i, j = np.nonzero(ok)
+    ca, cb = x.component.to_numpy()[i], y.component.to_numpy()[j]
+    _, one = np.unique(np.stack([np.minimum(ca, cb), np.maximum(ca, cb)], 1), axis=0, return_index=True) if len(i) else (None, np.zeros(0, int))
+    top: dict[int, int] = {}
+
+    def root(c: int) -> int:
+        while top.get(c, c) != c:
+            top[c] = top.get(top[c], top[c])
+            c = top[c]
+        return c
+
+    keep = []
+    for k in one:
+        p, q = root(int(ca[k])), root(int(cb[k]))
+        if p != q:
+            top[max(p, q)] = min(p, q)
+            keep.append(k)
+    return pd.DataFrame({"a": x.rep.to_numpy()[i[keep]], "b": y.rep.to_numpy()[j[keep]]}) if keep else pd.DataFrame({"a": np.zeros(0, np.int64), "b": np.zeros(0, np.int64)})
+
+
+def compare_crowds(long_runs: DataFrame, docs: DataFrame, rule: Rule) -> DataFrame:
+    """Links (a, b) that join components among the sets of long runs, given as (token, rep, n, component, head).
+
+    Runs that share a set form a crowd. Its sets are dealt into blocks, and each pair of blocks is one task: it
+    holds two blocks, whatever the size of the crowd, and a set moves once for each block of its crowd."""
+    crowd = components(long_runs.select(F.col("rep").alias("a"), F.col("head").alias("b"))).withColumnsRenamed({"node": "rep", "component": "crowd"})
+    sets = cut(long_runs.select("rep", "n", "component").distinct().join(crowd, "rep"))
+    blocks = sets.groupBy("crowd").agg(F.ceil(F.count("*") / rule.block).cast("int").alias("blocks"))
+    dealt = sets.join(blocks, "crowd").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    whole = fragments_of(docs, sets.select(F.col("rep").alias("doc_id")), rule, 1).select(F.col("doc_id").alias("rep"), "tokens")
+    placed = dealt.join(whole, "rep").withColumn("k", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    placed = placed.select("crowd", F.least("block", "k").alias("i"), F.greatest("block", "k").alias("j"), "block", "rep", "n", "component", "tokens")
+
+    def meet(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        _, i, j = key
+        x = rows[rows.block == i]
+        return _joining(x, x if i == j else rows[rows.block == j], rule)
+
+    return placed.groupBy("crowd", "i", "j").applyInPandas(meet, "a long, b long").where("a <> b")
+
+
 def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
     """Return doc_id, n_shingles, component_id for every row of ``docs(doc_id, text)``.
 
@@ -225,14 +319,17 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
         label = of.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("doc_id", "rep", F.coalesce("component", "rep").alias("component"))
         mixed = runs.join(label, "doc_id").select("token", "rep", "n", "component").distinct()
         t = Window.partitionBy("token")
-        mixed = cut(mixed.withColumns({"_lo": F.min("component").over(t), "_hi": F.max("component").over(t)}).where("_lo <> _hi").drop("_lo", "_hi"))
-        left, right = mixed.withColumnsRenamed({"rep": "a", "n": "na", "component": "ca"}), mixed.withColumnsRenamed({"rep": "b", "n": "nb", "component": "cb"})
+        mixed = mixed.withColumns({"_lo": F.min("component").over(t), "_hi": F.max("component").over(t), "sets": F.count("*").over(t), "head": F.min("rep").over(t)})
+        mixed = cut(mixed.where("_lo <> _hi").drop("_lo", "_hi"))
+        short = mixed.where(F.col("sets") <= rule.run_pairs).drop("sets", "head")
+        left, right = short.withColumnsRenamed({"rep": "a", "n": "na", "component": "ca"}), short.withColumnsRenamed({"rep": "b", "n": "nb", "component": "cb"})
         rest = left.join(right, "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & _near_sizes(F.col("na"), F.col("nb"), rule))
         rest = rest.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("common"))
         room = F.greatest(F.col("na") - _early_length(F.col("na"), rule), F.col("nb") - _early_length(F.col("nb"), rule))
         rest = rest.where(_enough(F.col("common") + room, F.col("na"), F.col("nb"), rule)).select("a", "b")
         more = cut(verify(cut(rest.join(tried, ["a", "b"], "left_anti")), docs, sizes, rule))
-        final = cut(components(links.unionByName(more)))
+        crowded = cut(compare_crowds(mixed.where(F.col("sets") > rule.run_pairs), docs, rule))
+        final = cut(components(links.unionByName(more).unionByName(crowded)))
     out = facts.join(classes.select(*own, "rep"), own, "left").join(final.withColumnRenamed("node", "rep"), "rep", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("component", "rep", "doc_id").alias("component_id"))
 
