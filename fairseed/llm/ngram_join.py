@@ -34,7 +34,7 @@ class Rule:
     #: similar from num / den on
     num: int = 80
     den: int = 100
-    fragments: int = 4
+    fragments: int = 3
     #: n-grams counted at once when common ones are looked for, and most of them kept
     chunk: int = 1 << 21
     common: int = 1 << 16
@@ -152,9 +152,9 @@ def _enough(common: Column, na: Column, nb: Column, rule: Rule) -> Column:
     return common * rule.den >= rule.num * (na + nb - common)
 
 
-def fragments_of(docs: DataFrame, ids: DataFrame, rule: Rule, fragments: int | None = None) -> DataFrame:
-    """(doc_id, frag, tokens) of the documents whose id is in ``ids(doc_id)``."""
-    parts = fragments or rule.fragments
+def fragments_of(docs: DataFrame, ids: DataFrame, rule: Rule) -> DataFrame:
+    """(doc_id, frag, tokens) of the documents whose id is in ``ids(doc_id)``: a row for each fragment, empty ones too."""
+    parts = rule.fragments
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shift = np.uint64(32)
@@ -174,10 +174,12 @@ def fragments_of(docs: DataFrame, ids: DataFrame, rule: Rule, fragments: int | N
     return mine.mapInArrow(run, "doc_id long, frag int, tokens array<long>").dropDuplicates(["doc_id", "frag"])
 
 
-def verify(pairs: DataFrame, docs: DataFrame, sizes: DataFrame, rule: Rule) -> DataFrame:
+def _ids(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
+
+
+def verify(pairs: DataFrame, frag: DataFrame, sizes: DataFrame, rule: Rule) -> DataFrame:
     """The pairs (a, b) that are similar: partial overlaps by fragment, summed for each pair."""
-    ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    frag = fragments_of(docs, ids, rule)
     fa, fb = frag.withColumnsRenamed({"doc_id": "a", "tokens": "ta"}), frag.withColumnsRenamed({"doc_id": "b", "tokens": "tb"})
     each = pairs.withColumn("frag", F.explode(F.sequence(F.lit(0), F.lit(rule.fragments - 1))))
     part = each.join(fb, ["b", "frag"]).join(fa, ["a", "frag"]).select("a", "b", F.size(F.array_intersect("ta", "tb")).alias("common"))
@@ -186,50 +188,52 @@ def verify(pairs: DataFrame, docs: DataFrame, sizes: DataFrame, rule: Rule) -> D
     return both.join(na, "a").join(nb, "b").where(_enough(F.col("common"), F.col("na"), F.col("nb"), rule)).select("a", "b")
 
 
-def overlaps(a: list[np.ndarray], b: list[np.ndarray], fragments: int) -> np.ndarray:
-    """The number of common n-grams of each set of ``a`` with each of ``b``, fragment by fragment.
+def overlaps(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
+    """The number of common n-grams of each set of ``a`` with each of ``b``.
 
     N-grams that many sets share are counted as a product of 0/1 tables, the others one by one; n-grams of one
     side only are dropped first."""
     total = np.zeros((len(a), len(b)), np.float32)
-    ta, tb = (np.concatenate(x).view(np.uint64) if x else np.zeros(0, np.uint64) for x in (a, b))
+    ta, tb = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (a, b))
     ra, rb = (np.repeat(np.arange(len(x)), [len(s) for s in x]) for x in (a, b))
-    for f in range(fragments):
-        pa_, pb_ = (((t >> np.uint64(32)) * np.uint64(fragments)) >> np.uint64(32) == f for t in (ta, tb))
-        both = np.intersect1d(ta[pa_], tb[pb_])
-        if not len(both):
-            continue
-
-        def found(t: np.ndarray, r: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-            k = np.minimum(np.searchsorted(both, t), len(both) - 1)
-            ok = both[k] == t
-            order = np.argsort(k[ok], kind="stable")
-            return k[ok][order], r[ok][order]
-
-        ka, xa = found(ta[pa_], ra[pa_])
-        kb, xb = found(tb[pb_], rb[pb_])
-        na, nb = np.bincount(ka, minlength=len(both)), np.bincount(kb, minlength=len(both))
-        dense = na * nb > 2000
-        where = np.cumsum(dense) - 1
-        columns = int(dense.sum())
-        for lo in range(0, columns, 2048):
-            hi = min(columns, lo + 2048)
-            left, right = np.zeros((len(a), hi - lo), np.float32), np.zeros((len(b), hi - lo), np.float32)
-            for out, k, x in ((left, ka, xa), (right, kb, xb)):
-                use = dense[k] & (where[k] >= lo) & (where[k] < hi)
-                out[x[use], where[k[use]] - lo] = 1
-            total += left @ right.T
-        thin = ~dense[ka]
-        count, begin = nb[ka[thin]], np.concatenate([[0], np.cumsum(nb)])[ka[thin]]
-        row = np.repeat(np.arange(len(count)), count)
-        other = begin[row] + np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
-        np.add.at(total, (xa[thin][row], xb[other]), 1)
+    both = np.intersect1d(ta, tb)
+    if not len(both):
+        return total
+
+    def found(t: np.ndarray, r: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        k = np.minimum(np.searchsorted(both, t), len(both) - 1)
+        ok = both[k] == t
+        order = np.argsort(k[ok], kind="stable")
+        return k[ok][order], r[ok][order]
+
+    ka, xa = found(ta, ra)
+    kb, xb = found(tb, rb)
+    na, nb = np.bincount(ka, minlength=len(both)), np.bincount(kb, minlength=len(both))
+    dense = na * nb > 2000
+    where = np.cumsum(dense) - 1
+    columns = int(dense.sum())
+    for lo in range(0, columns, 2048):
+        hi = min(columns, lo + 2048)
+        left, right = np.zeros((len(a), hi - lo), np.float32), np.zeros((len(b), hi - lo), np.float32)
+        for out, k, x in ((left, ka, xa), (right, kb, xb)):
+            use = dense[k] & (where[k] >= lo) & (where[k] < hi)
+            out[x[use], where[k[use]] - lo] = 1
+        total += left @ right.T
+    thin = ~dense[ka]
+    count, begin = nb[ka[thin]], np.concatenate([[0], np.cumsum(nb)])[ka[thin]]
+    row = np.repeat(np.arange(len(count)), count)
+    other = begin[row] + np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
+    np.add.at(total, (xa[thin][row], xb[other]), 1)
     return total
 
 
 def _joining(x: pd.DataFrame, y: pd.DataFrame, rule: Rule) -> pd.DataFrame:
-    """Links between sets of two blocks that join different components, at most one less than there are components."""
-    common = overlaps(list(x.tokens), list(y.tokens), rule.fragments)
+    """Links between sets of two blocks that join different components, at most one less than there are components.
+
+    Rows are fragments of sets; the partial overlaps of the fragments are summed."""
+    x, y = x.sort_values(["frag", "rep"]), y.sort_values(["frag", "rep"])
+    common = sum(overlaps(list(x.tokens[x.frag == f]), list(y.tokens[y.frag == f])) for f in range(rule.fragments))
+    x, y = x[x.frag == 0], y[y.frag == 0]
     na, nb = x.n.to_numpy()[:, None], y.n.to_numpy()[None, :]
     ok = (common * rule.den >= rule.num * (na + nb - common)) & (x.component.to_numpy()[:, None] != y.component.to_numpy()[None, :])
     i, j = np.nonzero(ok)
@@ -252,18 +256,29 @@ def _joining(x: pd.DataFrame, y: pd.DataFrame, rule: Rule) -> pd.DataFrame:
     return pd.DataFrame({"a": x.rep.to_numpy()[i[keep]], "b": y.rep.to_numpy()[j[keep]]}) if keep else pd.DataFrame({"a": np.zeros(0, np.int64), "b": np.zeros(0, np.int64)})
 
 
-def compare_crowds(long_runs: DataFrame, docs: DataFrame, rule: Rule) -> DataFrame:
+def compare_crowds(long_runs: DataFrame, frag: DataFrame, rule: Rule) -> DataFrame:
     """Links (a, b) that join components among the sets of long runs, given as (token, rep, n, component, head).
 
-    Runs that share a set form a crowd. Its sets are dealt into blocks, and each pair of blocks is one task: it
-    holds two blocks, whatever the size of the crowd, and a set moves once for each block of its crowd."""
-    crowd = components(long_runs.select(F.col("rep").alias("a"), F.col("head").alias("b"))).withColumnsRenamed({"node": "rep", "component": "crowd"})
-    sets = cut(long_runs.select("rep", "n", "component").distinct().join(crowd, "rep"))
-    blocks = sets.groupBy("crowd").agg(F.ceil(F.count("*") / rule.block).cast("int").alias("blocks"))
+    Runs that share a set form a crowd. A set that is similar to one of another component shares num / den of its
+    n-grams with it, so of its first fragment it can miss few; sets that miss more in all other components of the
+    crowd leave. What stays falls into crowds again. Their sets are dealt into blocks, and each pair of blocks is one
+    task: it holds two blocks, whatever the size of the crowd, and a set moves once for each block of its crowd."""
+    heads = long_runs.select(F.col("rep").alias("a"), F.col("head").alias("b"))
+    sets = cut(long_runs.select("rep", "n", "component").distinct().join(components(heads).withColumnsRenamed({"node": "rep", "component": "crowd"}), "rep"))
+    first = sets.join(frag.where("frag = 0").select(F.col("doc_id").alias("rep"), "tokens"), "rep")
+    grams = first.select("rep", "crowd", "component", F.explode("tokens").alias("gram"))
+    shared = grams.groupBy("crowd", "gram").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("crowd", "gram")
+    known = grams.join(shared, ["crowd", "gram"], "left_semi").groupBy("rep").agg(F.count("*").alias("known"))
+    may_miss = F.floor(F.col("n") * (rule.den - rule.num) / rule.den)
+    stay = first.select("rep", "n", "component", F.size("tokens").alias("size")).join(known, "rep", "left").where(F.coalesce("known", F.lit(0)) >= F.col("size") - may_miss).select("rep", "n", "component")
+    stay = cut(stay)
+    again = long_runs.join(stay.select("rep"), "rep", "left_semi").withColumn("head", F.min("rep").over(Window.partitionBy("token")))
+    crowd = components(again.select(F.col("rep").alias("a"), F.col("head").alias("b"))).withColumnsRenamed({"node": "rep", "component": "crowd"})
+    sets = cut(stay.join(crowd, "rep"))
+    blocks = sets.groupBy("crowd").agg(F.ceil(F.count("*") / rule.block).cast("int").alias("blocks"), F.count_distinct("component").alias("parts")).where("parts > 1")
     dealt = sets.join(blocks, "crowd").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    whole = fragments_of(docs, sets.select(F.col("rep").alias("doc_id")), rule, 1).select(F.col("doc_id").alias("rep"), "tokens")
-    placed = dealt.join(whole, "rep").withColumn("k", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    placed = placed.select("crowd", F.least("block", "k").alias("i"), F.greatest("block", "k").alias("j"), "block", "rep", "n", "component", "tokens")
+    placed = dealt.join(frag.withColumnRenamed("doc_id", "rep"), "rep").withColumn("k", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    placed = placed.select("crowd", F.least("block", "k").alias("i"), F.greatest("block", "k").alias("j"), "block", "rep", "n", "component", "frag", "tokens")
 
     def meet(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         _, i, j = key
@@ -311,7 +326,7 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
             return out.where(_near_sizes(F.col("na"), F.col("nb"), rule)).select("a", "b")
 
         tried = cut(named(star))
-        links = cut(verify(tried, docs, sizes, rule))
+        links = cut(verify(tried, fragments_of(docs, _ids(tried), rule), sizes, rule))
         found = components(links)
 
         # Whatever two members of a run are not joined by now is compared, if their common early n-grams leave room
@@ -327,8 +342,12 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
         rest = rest.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("common"))
         room = F.greatest(F.col("na") - _early_length(F.col("na"), rule), F.col("nb") - _early_length(F.col("nb"), rule))
         rest = rest.where(_enough(F.col("common") + room, F.col("na"), F.col("nb"), rule)).select("a", "b")
-        more = cut(verify(cut(rest.join(tried, ["a", "b"], "left_anti")), docs, sizes, rule))
-        crowded = cut(compare_crowds(mixed.where(F.col("sets") > rule.run_pairs), docs, rule))
+        rest = cut(rest.join(tried, ["a", "b"], "left_anti"))
+        long_runs = mixed.where(F.col("sets") > rule.run_pairs)
+        ids = _ids(rest).unionByName(long_runs.select(F.col("rep").alias("doc_id"))).distinct()
+        frag = scratch.keep(fragments_of(docs, ids, rule))
+        more = cut(verify(rest, frag, sizes, rule))
+        crowded = cut(compare_crowds(long_runs, frag, rule))
         final = cut(components(links.unionByName(more).unionByName(crowded)))
     out = facts.join(classes.select(*own, "rep"), own, "left").join(final.withColumnRenamed("node", "rep"), "rep", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("component", "rep", "doc_id").alias("component_id"))
