@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import binascii
+import gc
 import re
 import tempfile
+import time
 import uuid
 from collections.abc import Iterable, Iterator
 
@@ -40,6 +42,13 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of steps that are done: it does so once the driver has collected their plans."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+    time.sleep(1)
+
+
 def held_out(doc_id: Column) -> Column:
     """Rows that no model may learn from: crc32 of the id as text leaves 1 when divided by 3."""
     return F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from fairseed.llm.common import Scratch, ascii_lower, cut, mix64, shingle_hashes, word_hashes
+from fairseed.llm.common import Scratch, ascii_lower, cut, mix64, release, shingle_hashes, word_hashes
 from fairseed.llm.components import components
 
 
@@ -36,8 +36,8 @@ class Rule:
     den: int = 100
     fragments: int = 3
     #: n-grams counted at once when common ones are looked for, and most of them kept
-    chunk: int = 1 << 21
-    common: int = 1 << 16
+    chunk: int = 1 << 22
+    common: int = 1 << 17
     #: only the first so many n-grams of a set look for centres; the exhaustive step uses all
     centre_depth: int = 16
     #: runs of more sets than this are not paired up but compared block by block, ``block`` sets against as many
@@ -70,7 +70,7 @@ def common_ngrams(docs: DataFrame, rule: Rule) -> np.ndarray:
 
         def report() -> pa.RecordBatch:
             token, count = np.unique(np.concatenate(held), return_counts=True)
-            many = count >= max(8, len(held) // 512)
+            many = count >= max(6, len(held) // 1024)
             return pa.RecordBatch.from_arrays([pa.array(token[many].view(np.int64)), pa.array(count[many])], names=["token", "n"])
 
         for b in batches:
@@ -305,6 +305,7 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
         runs = early_ngrams(docs, rule, common)
         runs = scratch.keep(runs.withColumn("_docs", F.count("*").over(Window.partitionBy("token"))).where("_docs > 1").drop("_docs"))
         runs = _unpacked(runs)
+        release(docs.sparkSession)
 
         # Centres: the first and one more member of the documents of a run that have about the same size. Only pairs
         # that meet in several runs are compared here; this step may miss links, the next one may not.
@@ -327,6 +328,7 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
 
         tried = cut(named(star))
         links = cut(verify(tried, fragments_of(docs, _ids(tried), rule), sizes, rule))
+        release(docs.sparkSession)
         found = components(links)
 
         # Whatever two members of a run are not joined by now is compared, if their common early n-grams leave room
@@ -345,8 +347,11 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
         rest = cut(rest.join(tried, ["a", "b"], "left_anti"))
         long_runs = mixed.where(F.col("sets") > rule.run_pairs)
         ids = _ids(rest).unionByName(long_runs.select(F.col("rep").alias("doc_id"))).distinct()
+        release(docs.sparkSession)
         frag = scratch.keep(fragments_of(docs, ids, rule))
+        release(docs.sparkSession)
         more = cut(verify(rest, frag, sizes, rule))
+        release(docs.sparkSession)
         crowded = cut(compare_crowds(long_runs, frag, rule))
         final = cut(components(links.unionByName(more).unionByName(crowded)))
     out = facts.join(classes.select(*own, "rep"), own, "left").join(final.withColumnRenamed("node", "rep"), "rep", "left")
