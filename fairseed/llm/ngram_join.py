@@ -41,7 +41,7 @@ class Rule:
     #: only the first so many n-grams of a set look for centres; the exhaustive step uses all
     centre_depth: int = 16
     #: runs of more sets than this are not paired up but compared block by block, ``block`` sets against as many
-    run_pairs: int = 48
+    run_pairs: int = 512
     block: int = 2048
 
 
