@@ -10,7 +10,7 @@ from fairseed.plans.search import Settings
 
 
 def _s(k, eps=0.1):
-    return Settings(k, eps, max_groups=1024)
+    return Settings(k, eps, max_groups=1024, start=512)
 
 
 @query()
@@ -20,12 +20,12 @@ def exp_rho_vs_k(spark, d):
 
 @query()
 def exp_time_vs_k(spark, d):
-    return X.sweep(spark, d, ["parts"], [_s(2), _s(4)], ["saturation", "base_ratio_greedy", "base_best_lens"], runs=100).select("graph", "method", "k", "seconds")
+    return X.sweep(spark, d, ["parts"], [_s(3)], ["saturation", "base_ratio_greedy", "base_best_lens"], runs=100).select("graph", "method", "k", "seconds")
 
 
 @query()
 def exp_groups_vs_k(spark, d):
-    return X.sweep(spark, d, ["parts"], [_s(2), _s(4)], ["saturation", "base_ratio_greedy"], runs=100).select("graph", "method", "k", "groups", "stored_nodes")
+    return X.sweep(spark, d, ["parts"], [_s(3)], ["saturation", "base_ratio_greedy"], runs=100).select("graph", "method", "k", "groups", "stored_nodes")
 
 
 @query()
@@ -78,7 +78,7 @@ def _synth(exponent, ks, eps=0.1, count=2):
             p = Problem(spark, g, lenses)
             reference(p, k, max_groups=1024)
             for m in ("saturation", "base_ratio_greedy", "base_mean_flat"):
-                r = X.run_method(p, g, lenses, Settings(k, eps, max_groups=1024), m)
+                r = X.run_method(p, g, lenses, Settings(k, eps, max_groups=1024, start=512), m)
                 rows.append((exponent, m, k, eps, count, float(measure(p, nodes, lenses, r.seeds, 150)[0]), float(r.seconds), int(r.groups)))
         return spark.createDataFrame(rows, "exponent int, method string, k int, eps double, l int, rho double, seconds double, groups bigint")
 

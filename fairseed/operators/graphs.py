@@ -178,9 +178,43 @@ def out_degree(edges: DataFrame) -> DataFrame:
     return edges.groupBy(F.col("src").alias("node_id")).agg(F.count("*").alias("out_degree"))
 
 
-def connected(edges: DataFrame, nodes: DataFrame, max_rounds: int = 60) -> DataFrame:
-    """(node_id, component): the smallest node reachable along edges in either direction, by smallest labels and jumps."""
+#: Edges up to which one task may hold a graph.
+ONE_TASK = 2_000_000
+
+
+def smallest_reachable(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """For each position the smallest one of its component, by smallest neighbours and jumps."""
+    label = np.arange(n)
+    while True:
+        new = label.copy()
+        np.minimum.at(new, a, label[b])
+        np.minimum.at(new, b, label[a])
+        new = np.minimum(new, new[new])
+        if (new == label).all():
+            return label
+        label = new
+
+
+def _in_one_task(edges: DataFrame, nodes: DataFrame, kernel, schema: str) -> DataFrame:
+    """Run kernel(ids, src positions, dst positions) on a graph of checked size."""
+    e = edges.select(F.lit(0).alias("g"), F.col("src").alias("a"), F.col("dst").alias("b"))
+    v = nodes.select(F.lit(0).alias("g"), F.col("node_id").alias("a"), F.lit(None).cast("bigint").alias("b"))
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        ids = np.unique(rows.a[rows.b.isna()].to_numpy(np.int64))
+        e = rows[rows.b.notna()]
+        return kernel(ids, np.searchsorted(ids, e.a.to_numpy(np.int64)), np.searchsorted(ids, e.b.to_numpy(np.int64)))
+
+    return e.unionByName(v).groupBy("g").applyInPandas(run, schema)
+
+
+def connected(edges: DataFrame, nodes: DataFrame, max_rounds: int = 60, one_task: int = ONE_TASK) -> DataFrame:
+    """(node_id, component): the smallest node reachable along edges in either direction, by smallest labels and jumps.
+
+    Graphs of up to ``one_task`` edges are done by one task, larger ones by joins."""
     both = cut(symmetrize(edges))
+    if both.count() <= one_task:
+        return _in_one_task(both, nodes, lambda ids, a, b: pd.DataFrame({"node_id": ids, "component": ids[smallest_reachable(len(ids), a, b)]}), "node_id long, component long")
     label = cut(nodes.select("node_id", F.col("node_id").alias("component")))
     for _ in range(max_rounds):
         best = both.join(label, both.src == label.node_id).groupBy(F.col("dst").alias("node_id")).agg(F.min("component").alias("m"))

@@ -10,11 +10,12 @@ from dataclasses import dataclass
 from functools import reduce
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from fairseed.functions.coin import base, with_coin
-from fairseed.operators.graphs import symmetrize
+from fairseed.operators.graphs import ONE_TASK, _in_one_task, connected, smallest_reachable, symmetrize
 from fairseed.sources.tables import cut, load
 
 
@@ -132,13 +133,69 @@ def modularity(edges: DataFrame, groups: DataFrame) -> DataFrame:
     return by.join(F.broadcast(total)).agg(F.sum(F.col("inside") / F.col("m2") - F.pow(F.col("deg") / F.col("m2"), F.lit(2.0))).alias("modularity"))
 
 
-def leiden(edges: DataFrame, nodes: DataFrame, resolution: float = 1.0, levels: int = 4, rounds: int = 12, seed: int = 11) -> DataFrame:
+def leiden_kernel(n: int, a: np.ndarray, b: np.ndarray, resolution: float, levels: int, rounds: int, seed: int) -> np.ndarray:
+    """Labels of n positions of an undirected graph, given with both directions of every edge."""
+    home = np.arange(n)
+    weight = np.ones(len(a))
+    total = float(len(a)) or 1.0
+    units = n
+    for level in range(levels):
+        deg = np.bincount(a, weight, units)
+        order = np.argsort(a, kind="stable")
+        at = np.concatenate([[0], np.cumsum(np.bincount(a, minlength=units))])
+        to, w = b[order], weight[order]
+        label, tot = np.arange(units), deg.copy()
+        turns = np.random.default_rng([seed, level]).permutation(units)
+        for _ in range(rounds):
+            moved = 0
+            for v in turns.tolist():
+                s = slice(at[v], at[v + 1])
+                near = to[s]
+                own = near != v
+                if not own.any():
+                    continue
+                where, back = np.unique(label[near[own]], return_inverse=True)
+                kin = np.bincount(back, w[s][own])
+                mine = label[v]
+                tot[mine] -= deg[v]
+                gain = kin - resolution * deg[v] * tot[where] / total
+                stay = float(kin[where == mine].sum()) - resolution * deg[v] * tot[mine] / total
+                k = int(gain.argmax())
+                if gain[k] > stay + 1e-9:
+                    label[v] = where[k]
+                    moved += 1
+                tot[label[v]] += deg[v]
+            if not moved:
+                break
+        # Parts that hang together only through other communities become units of their own.
+        inner = label[a] == label[b]
+        part = smallest_reachable(units, a[inner], b[inner])
+        names, part = np.unique(part, return_inverse=True)
+        home = part[home]
+        key, back = np.unique(part[a] * len(names) + part[b], return_inverse=True)
+        weight, a, b = np.bincount(back, weight), key // len(names), key % len(names)
+        if len(names) == units:
+            break
+        units = len(names)
+    return home
+
+
+def leiden(edges: DataFrame, nodes: DataFrame, resolution: float = 1.0, levels: int = 4, rounds: int = 12, seed: int = 11, one_task: int = ONE_TASK) -> DataFrame:
     """(node_id, comm_id) by moves that raise modularity, refinement into connected parts, contraction, and again.
 
     In a round half of the nodes, chosen by coin, move at once to the neighbouring community of best gain. Parts of
     a community that hang together only through others are split before it is contracted. Communities are
-    named by their smallest node."""
+    named by their smallest node. Graphs of up to ``one_task`` edges are done by one task, larger ones by joins."""
     base_edges = cut(symmetrize(edges).withColumn("w", F.lit(1.0)))
+    if base_edges.count() <= one_task:
+
+        def kernel(ids: np.ndarray, a: np.ndarray, b: np.ndarray) -> pd.DataFrame:
+            home = leiden_kernel(len(ids), a, b, resolution, levels, rounds, seed)
+            low = np.full(home.max(initial=-1) + 1, np.iinfo(np.int64).max)
+            np.minimum.at(low, home, ids)
+            return pd.DataFrame({"node_id": ids, "comm_id": low[home]})
+
+        return _in_one_task(base_edges, nodes, kernel, "node_id long, comm_id long")
     home = nodes.select("node_id", F.col("node_id").alias("top"))
     e = base_edges
     units = nodes.select("node_id")
@@ -165,8 +222,6 @@ def leiden(edges: DataFrame, nodes: DataFrame, resolution: float = 1.0, levels:
                 break
         # Refinement: components of each community become the units of the next level.
         inner = e.join(label.withColumnRenamed("c", "ca"), e.src == F.col("node_id")).drop("node_id").join(label.withColumnRenamed("c", "cb"), e.dst == F.col("node_id")).where("ca = cb").select("src", "dst")
-        from fairseed.operators.graphs import connected
-
         part = connected(inner, units)
         home = cut(home.join(part.withColumnRenamed("node_id", "top"), "top").select("node_id", F.col("component").alias("top")))
         a, b = part.select(F.col("node_id").alias("src"), F.col("component").alias("s2")), part.select(F.col("node_id").alias("dst"), F.col("component").alias("d2"))
