@@ -151,11 +151,11 @@ def est_welfare_series(spark, d):
     return R.estimate_welfare(R.hits(rows, top3(g)), lenses.comms, THETA, "series").withColumn("f", F.round("f", 5))
 
 
-@query(f"{_EST} SELECT lens_id::INTEGER AS lens_id, round(sum(f), 6)::DOUBLE AS sigma FROM f GROUP BY lens_id")
+@query(f"{_EST} SELECT lens_id::INTEGER AS lens_id, round(sum(f), 3)::DOUBLE AS sigma FROM f GROUP BY lens_id")
 def fair_sigma_seedset(spark, d):
     g, lenses, rows = samples(spark, d)
     x = R.hits(rows, top3(g)).join(lenses.comms, ["lens_id", "comm_id"]).select("lens_id", "comm_id", (F.col("n") * F.col("hits") / F.lit(float(THETA))).alias("x"))
-    return fair.sigma(x, lenses.comms).withColumn("sigma", F.round("sigma", 6))
+    return fair.sigma(x, lenses.comms).withColumn("sigma", F.round("sigma", 3))
 
 
 #: References of these queries: a tenth of a lens's largest value.

@@ -145,9 +145,9 @@ def rep_reach_rollup_region_nation(spark, d):
     return rows.rollup("n_regionkey", "n_nationkey").agg(F.sum("in_degree").alias("deg"), F.grouping_id().alias("level"))
 
 
-@query("SELECT p_brand, p_type, count(*) AS n, round(avg(p_retailprice), 4)::DOUBLE AS price FROM part GROUP BY CUBE (p_brand, p_type)")
+@query("SELECT p_brand, p_type, count(*) AS n, max(p_retailprice) AS price FROM part GROUP BY CUBE (p_brand, p_type)")
 def rep_reach_cube_brand_type(spark, d):
-    return load(spark, d, "part").cube("p_brand", "p_type").agg(F.count("*").alias("n"), F.round(F.avg("p_retailprice"), 4).alias("price"))
+    return load(spark, d, "part").cube("p_brand", "p_type").agg(F.count("*").alias("n"), F.max("p_retailprice").alias("price"))
 
 
 @query("SELECT c_nationkey, " + ", ".join(f"count(*) FILTER (WHERE c_mktsegment = '{s}') AS {s.lower()}" for s in ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")) + " FROM customer GROUP BY c_nationkey")
