@@ -41,7 +41,7 @@ class Rule:
     #: only the first so many n-grams of a set look for centres; the exhaustive step uses all
     centre_depth: int = 16
     #: runs of more sets than this are not paired up but compared block by block, ``block`` sets against as many
-    run_pairs: int = 512
+    run_pairs: int = 128
     block: int = 2048
 
 
@@ -260,18 +260,20 @@ def compare_crowds(long_runs: DataFrame, frag: DataFrame, rule: Rule) -> DataFra
     """Links (a, b) that join components among the sets of long runs, given as (token, rep, n, component, head).
 
     Runs that share a set form a crowd. A set that is similar to one of another component shares num / den of its
-    n-grams with it, so of its first fragment it can miss few; sets that miss more in all other components of the
-    crowd leave. What stays falls into crowds again. Their sets are dealt into blocks, and each pair of blocks is one
+    n-grams with it, so of its first fragment it can miss few; in crowds of more than one block, sets that miss more
+    in all other components of the crowd leave. What stays falls into crowds again. Their sets are dealt into blocks, and each pair of blocks is one
     task: it holds two blocks, whatever the size of the crowd, and a set moves once for each block of its crowd."""
     heads = long_runs.select(F.col("rep").alias("a"), F.col("head").alias("b"))
     sets = cut(long_runs.select("rep", "n", "component").distinct().join(components(heads).withColumnsRenamed({"node": "rep", "component": "crowd"}), "rep"))
-    first = sets.join(frag.where("frag = 0").select(F.col("doc_id").alias("rep"), "tokens"), "rep")
+    large = sets.groupBy("crowd").agg(F.count("*").alias("_sets")).where(F.col("_sets") > rule.block).select("crowd")
+    wide, narrow = sets.join(large, "crowd", "left_semi"), sets.join(large, "crowd", "left_anti")
+    first = wide.join(frag.where("frag = 0").select(F.col("doc_id").alias("rep"), "tokens"), "rep")
     grams = first.select("rep", "crowd", "component", F.explode("tokens").alias("gram"))
     shared = grams.groupBy("crowd", "gram").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("crowd", "gram")
     known = grams.join(shared, ["crowd", "gram"], "left_semi").groupBy("rep").agg(F.count("*").alias("known"))
     may_miss = F.floor(F.col("n") * (rule.den - rule.num) / rule.den)
     stay = first.select("rep", "n", "component", F.size("tokens").alias("size")).join(known, "rep", "left").where(F.coalesce("known", F.lit(0)) >= F.col("size") - may_miss).select("rep", "n", "component")
-    stay = cut(stay)
+    stay = cut(stay.unionByName(narrow.select("rep", "n", "component")))
     again = long_runs.join(stay.select("rep"), "rep", "left_semi").withColumn("head", F.min("rep").over(Window.partitionBy("token")))
     crowd = components(again.select(F.col("rep").alias("a"), F.col("head").alias("b"))).withColumnsRenamed({"node": "rep", "component": "crowd"})
     sets = cut(stay.join(crowd, "rep"))
