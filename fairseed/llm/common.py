@@ -42,11 +42,11 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def release(spark: SparkSession) -> None:
+def release(spark: SparkSession, wait: float = 1.0) -> None:
     """Let Spark delete the shuffle files of steps that are done: it does so once the driver has collected their plans."""
     gc.collect()
     spark.sparkContext._jvm.System.gc()
-    time.sleep(1)
+    time.sleep(wait)
 
 
 def held_out(doc_id: Column) -> Column:

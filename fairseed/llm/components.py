@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fairseed.llm.common import cut
+from fairseed.llm.common import cut, release
 
 
 def components(edges: DataFrame, max_rounds: int = 40) -> DataFrame:
@@ -26,4 +26,5 @@ def components(edges: DataFrame, max_rounds: int = 40) -> DataFrame:
         if now == state:
             break
         state = now
+        release(e.sparkSession, 0.3)  # a round leaves many small files
     return e.groupBy("a").agg(F.min("b").alias("component")).select(F.col("a").alias("node"), "component").unionByName(e.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct())
