@@ -390,7 +390,7 @@ def ex_touch_three_lenses(spark, d):
 
 
 # ---- searches ---------------------------------------------------------------------------------------
-def _problem(spark, d, name="parts", inverses=1, pick=None):
+def _problem(spark, d, name="customers", inverses=1, pick=(1, 2)):
     from fairseed.plans.experiments import attribute_problem
 
     return attribute_problem(spark, d, name, inverses, pick)
