@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 THRESHOLD = 0.5
 #: Characters before a span that are searched for context words.
 CONTEXT = 40
+SPAN = "array<struct<start:int,rank:int,kind:string,stop:int,score:double>>"
 BASE = ("email", "ip", "card", "phone")
 
 
@@ -28,6 +29,8 @@ class Kind:
     hint: str
     score: float
     words: str = ""
+    #: characters that a match of the pattern takes; its first group, which looks ahead, is the text to search. 0: all that matched
+    takes: int = 0
 
 
 #: The patterns of the four base kinds match just what the contract's patterns match.
@@ -36,9 +39,9 @@ KINDS = (
     Kind("ip", r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", ".", 1.0),
     Kind("card", r"[0-9](?:[\x20-]?[0-9])++", "", 1.0),
     Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", "+", 1.0),
-    Kind("iban", r"\b[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}+\b", "", 0.7, r"(?i)\b(iban|account|konto|compte|cuenta)\b"),
+    Kind("iban", r"\b(?=([A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}+[\s\S]?))[A-Z]{2}[0-9]{2}", "", 0.7, r"(?i)\b(iban|account|konto|compte|cuenta)\b", 4),
     Kind("access_key", r"\b(?:AKIA|ASIA)[A-Z0-9]{16}\b", "IA", 0.8, r"(?i)\b(key|aws|access)\b"),
-    Kind("secret", r"(?i)\b(?:password|passwd|secret|api_?key|token)[=:][^\s]{8,64}+", "", 0.6, r"(?i)\b(login|user|auth)\b"),
+    Kind("secret", r"(?i)\b(?:password|passwd|secret|api_?key|token)[=:][^\s]{8,}+", "", 0.6, r"(?i)\b(login|user|auth)\b"),
     Kind("tax_id", r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", "-", 0.3, r"(?i)\b(ssn|social|security|tax)\b"),
 )
 
@@ -71,6 +74,25 @@ def mod97(account: Column) -> Column:
     return F.aggregate(F.filter(F.split(t, ""), lambda c: c != ""), F.lit(0), step) == 1
 
 
+def account(ahead: Column) -> Column:
+    """The longest beginning of ``ahead`` that ends at the end of a word, has 15 to 34 characters without blanks and passes mod 97; null if none does."""
+
+    def ends(i: Column) -> Column:
+        head = F.substr(ahead, F.lit(1), i)
+        return F.substr(ahead, i, F.lit(2)).rlike(r"^[A-Z0-9]\b") & F.length(F.regexp_replace(head, " ", "")).between(15, 34) & mod97(head)
+
+    return F.substr(ahead, F.lit(1), F.array_max(F.filter(F.sequence(F.lit(15), F.length(ahead)), ends)))
+
+
+def _apart(spans: Column) -> Column:
+    """The spans without those that start inside an earlier one."""
+
+    def step(acc: Column, s: Column) -> Column:
+        return F.when(s["start"] >= F.coalesce(F.get(acc, F.size(acc) - 1)["stop"], F.lit(0)), F.array_append(acc, s)).otherwise(acc)
+
+    return F.aggregate(spans.cast(SPAN), F.array().cast(SPAN), step)
+
+
 def _valid(kind: str, m: Column) -> Column:
     n = F.length(_digits(m))
     if kind == "ip":
@@ -80,7 +102,7 @@ def _valid(kind: str, m: Column) -> Column:
     if kind == "phone":
         return n.between(9, 15)
     if kind == "iban":
-        return mod97(m)
+        return m.isNotNull()
     return F.lit(True)
 
 
@@ -102,13 +124,10 @@ def _starts(gaps: Column, lengths: Column) -> Column:
     return F.flatten(F.aggregate(block, start, outer)["out"])
 
 
-SPAN = "array<struct<start:int,rank:int,kind:string,stop:int,score:double>>"
-
-
 def _spans(text: Column, found: Column, rank: int, kind: Kind) -> Column:
-    """Spans of one kind; ``found`` are the matches of its pattern in ``text``."""
+    """Spans of one kind; ``found`` are the matches of its pattern in ``text``, or what they look ahead at."""
     gaps = F.transform(F.split(text, kind.pattern, -1), F.length)
-    starts = _starts(gaps, F.transform(found, F.length))
+    starts = _starts(gaps, F.transform(found, lambda m: F.lit(kind.takes) if kind.takes else F.length(m)))
 
     def span(m: Column, i: Column) -> Column:
         at = F.get(starts, i)
@@ -118,7 +137,9 @@ def _spans(text: Column, found: Column, rank: int, kind: Kind) -> Column:
             score = score + F.when(before.rlike(kind.words), 0.3).otherwise(0.0)
         return F.struct(at.alias("start"), F.lit(rank).alias("rank"), F.lit(kind.name).alias("kind"), (at + F.length(m)).alias("stop"), F.when(_valid(kind.name, m), score).otherwise(0.0).alias("score"))
 
-    return F.filter(F.transform(found, span), lambda s: s["score"] >= THRESHOLD)
+    if not kind.takes:
+        return F.filter(F.transform(found, span), lambda s: s["score"] >= THRESHOLD)
+    return _apart(F.filter(F.transform(F.transform(found, account), span), lambda s: s["score"] >= THRESHOLD))
 
 
 def find_spans(docs: DataFrame, text: str = "text") -> DataFrame:
@@ -127,7 +148,7 @@ def find_spans(docs: DataFrame, text: str = "text") -> DataFrame:
     none = F.array().cast("array<string>")
     for i, k in enumerate(KINDS):
         hit = F.col("_text").contains(k.hint) if k.hint else F.lit(True)
-        out = out.withColumn(f"_m{i}", F.when(hit, F.regexp_extract_all("_text", F.lit(k.pattern), F.lit(0))).otherwise(none))
+        out = out.withColumn(f"_m{i}", F.when(hit, F.regexp_extract_all("_text", F.lit(k.pattern), F.lit(1 if k.takes else 0))).otherwise(none))
     for i, k in enumerate(KINDS):
         spans = _spans(F.col("_text"), F.col(f"_m{i}"), i, k)
         out = out.withColumn(f"_s{i}", F.when(F.size(f"_m{i}") > 0, spans.cast(SPAN)).otherwise(F.array().cast(SPAN)))

@@ -351,6 +351,39 @@ def test_pii(spark, corpus, odd, empty):
     assert clean[9002].startswith("é漢 [email] [card]") and clean[3] is None
 
 
+def mod97_py(s):
+    return int("".join(str(int(c, 36)) for c in s[4:] + s[:4])) % 97 == 1
+
+
+def accounts_py(t):
+    """Every start and every end at word borders, the longest valid one, none inside another."""
+    out, at = [], 0
+    for a in range(len(t)):
+        if a < at or (a and re.match(r"\w", t[a - 1])):
+            continue
+        for b in range(min(len(t), a + 64), a + 14, -1):
+            bare = t[a:b].replace(" ", "")
+            if re.fullmatch(r"[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}", t[a:b]) and not re.match(r"\w", t[b:b + 1]) and mod97_py(bare):
+                out.append((a, b))
+                at = b
+                break
+    return out
+
+
+def test_pii_accounts_before_other_words(spark):
+    """An account number is found whatever follows it, and a secret goes to the next blank."""
+    n = ["DE89370400440532013000", "GB82 WEST 1234 5698 7654 32"]
+    after = ["", " Thanks", " AND", " 12 May", " A", " X1 Y2", ". Then", "x", "_", "\n1", " " + n[0], " " + n[1] + " AND", " AB12 CD34 EF56 GH78 IJ90 KL12"]
+    rows = [f"{b}{x}{y}" for x in n for y in after for b in ("", "to AB12 ", "é漢😀 ", "X")] + [n[0][:-1] + "1 AND", "DE8937040044053201300 Thanks"]
+    df = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    for r in pii.detect(df).collect():
+        got = [tuple(map(int, s.split(":")[1:])) for s in r["spans"].split(",") if s.startswith("iban:")]
+        assert got == accounts_py(rows[r["doc_id"]]), rows[r["doc_id"]]
+    secret = "password=" + "k9" * 60
+    clean = {r["doc_id"]: r["text"] for r in pii.redact(spark.createDataFrame([(1, f"pay {n[0]} Thanks"), (2, f"pay {n[1]} AND go"), (3, f"{n[0]} 12 May"), (4, f"a {secret} b")], "doc_id long, text string")).collect()}
+    assert clean == {1: "pay [iban] Thanks", 2: "pay [iban] AND go", 3: "[iban] 12 May", 4: "a [secret] b"}
+
+
 def test_running_starts_of_many_matches(spark):
     t = "x@y.zz " * 900
     r = pii.detect(spark.createDataFrame([(1, t)], "doc_id long, text string")).first()
