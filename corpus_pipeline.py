@@ -8,26 +8,42 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fairseed.llm.common import shared_dir, table
-from fairseed.llm.exact_dedup import exact_dedup
+from fairseed.llm.exact_dedup import exact_dedup, normalised
 from fairseed.llm.ngram_join import Rule, keep_one
 from fairseed.llm.packing import pack
 from fairseed.llm.pii import redact
-from fairseed.llm.quality_rules import quality_rules
+from fairseed.llm.quality_rules import apply_rules, train
+
+
+def _keyed(docs: DataFrame, sha: Column) -> DataFrame:
+    """Add ``_key``, which is never null: the id, or none, and the hash of the text."""
+    return docs.withColumn("_key", _key(F.col("doc_id"), sha))
+
+
+def _key(doc_id: Column, sha: Column) -> Column:
+    return F.concat_ws(":", F.coalesce(doc_id.cast("string"), F.lit("none")), sha)
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality rules reject go."""
-    verdict = quality_rules(docs, table(spark, sf_dir, "labels")).where("kept").select("doc_id").distinct()
-    return docs.join(verdict, "doc_id", "left_semi").select(docs.columns)
+    """Documents that the quality rules reject go. The verdict is on the text: rows without an id are judged like
+    others, rows that repeat an id each by their own text, and rows that repeat id and text have the same result."""
+    keyed = _keyed(docs, F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256))
+    model = train(docs, table(spark, sf_dir, "labels"))
+    verdict = apply_rules(keyed.select(F.col("_key").alias("doc_id"), "text"), model).where("kept").select(F.col("doc_id").alias("_key")).distinct()
+    return keyed.join(verdict, "_key", "left_semi").select(docs.columns)
 
 
 def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of equal texts the row with the largest doc_id stays."""
-    return docs.join(exact_dedup(docs).where("kept").select("doc_id").distinct(), "doc_id", "left_semi").select(docs.columns)
+    """Of equal texts one row with the largest doc_id stays; no id counts as the smallest. Of rows that repeat both
+    the id and the text the first in the order of all columns stays; other texts with the same id are other documents."""
+    kept = exact_dedup(docs).where("kept").select(_key(F.col("doc_id"), F.col("text_sha256")).alias("_key")).distinct()
+    keyed = _keyed(docs, F.sha2(normalised(F.col("text")).cast("binary"), 256))
+    one = keyed.join(kept, "_key", "left_semi").groupBy("_key").agg(F.min(F.struct(*docs.columns)).alias("_row"))
+    return one.select(*[F.col("_row")[c].alias(c) for c in docs.columns])
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
