@@ -3,10 +3,11 @@
 from __future__ import annotations
 
 import binascii
-import gc
-import re
+import contextlib
+import hashlib
+import os
+import struct
 import tempfile
-import time
 import uuid
 from collections.abc import Iterable, Iterator
 
@@ -17,8 +18,6 @@ from pyspark.sql import functions as F
 
 from fairseed.shipping import ship
 
-#: The separators of a word: space and \t \n \v \f \r. ``bytes.split()`` splits on just these.
-SPACE = "\\x20\\x09-\\x0D"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _ASCII_LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 
@@ -42,16 +41,9 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def release(spark: SparkSession, wait: float = 1.0) -> None:
-    """Let Spark delete the shuffle files of steps that are done: it does so once the driver has collected their plans."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-    time.sleep(wait)
-
-
 def held_out(doc_id: Column) -> Column:
-    """Rows that no model may learn from: crc32 of the id as text leaves 1 when divided by 3."""
-    return F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1
+    """Rows that no model may learn from: crc32 of the id as text leaves 1 when divided by 3; false without an id."""
+    return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1, F.lit(False))
 
 
 def held_out_py(doc_id: int) -> bool:
@@ -62,16 +54,22 @@ def ascii_lower(data: bytes) -> bytes:
     return data.translate(_ASCII_LOWER)
 
 
+def hashed_share(df: DataFrame, key: Column, limit: int) -> DataFrame:
+    """About ``limit`` rows of ``df``, all if it has no more: those whose hashed key is below a threshold that a count
+    sets. No row moves for it, and the same keys are taken on every run."""
+    n = df.count()
+    return df if n <= limit else df.where(F.pmod(F.xxhash64(key), F.lit(1 << 40)) < int(limit / n * (1 << 40)))
+
+
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, limit: int) -> DataFrame:
-    """At most ``limit`` labelled documents that are not held out, (text, label). The sample is bounded
-    and the same on every run: the rows whose hashed ids come first, which ids alone decide."""
-    ids = (
-        labels.where(F.col("doc_id").isNotNull() & F.col(label).isNotNull() & ~held_out(F.col("doc_id")))
-        .groupBy("doc_id").agg(F.max(label).alias("_y"))
-        .orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit)
-    )
-    text = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("_text"))
-    return text.join(F.broadcast(ids), "doc_id").select("_text", F.col("_y").cast("int").alias("_y"), "doc_id")
+    """At most ``limit`` labelled documents that are not held out, (_text, _y, doc_id). The sample is the same on
+    every run: ids below a hash threshold, then the first by hash. Rows that repeat an id count as one, whose text
+    is the least by hash; rows without an id or a label are not learned from."""
+    known = labels.where(F.col("doc_id").isNotNull() & F.col(label).isNotNull() & ~held_out(F.col("doc_id")))
+    ids = hashed_share(known.groupBy("doc_id").agg(F.max(label).alias("_y")), F.col("doc_id"), limit).orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit)
+    text = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("_text")).join(F.broadcast(ids), "doc_id")
+    one = text.groupBy("doc_id").agg(F.min(F.struct(F.xxhash64("_text").alias("h"), "_text")).alias("_t"), F.max("_y").cast("int").alias("_y"))
+    return one.select(F.col("_t._text").alias("_text"), "_y", "doc_id")
 
 
 def texts_of(batch: pa.RecordBatch, column: int) -> Iterator[str]:
@@ -84,26 +82,21 @@ def batch_of(schema: pa.Schema, columns: Iterable) -> pa.RecordBatch:
 
 
 # ---- word hashes ------------------------------------------------------------------------------
-_BASE = 0x9E3779B97F4A7C15 | 1
-_INV = pow(_BASE, -1, 1 << 64)
-_SEP = np.zeros(256, bool)
-_SEP[[9, 10, 11, 12, 13, 32]] = True
-_VALUE = np.random.default_rng(20240101).integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+class _WordHashes(dict):
+    """64-bit BLAKE2 digests of words; at most ``most`` are remembered."""
+
+    most = 1 << 18
 
+    def __missing__(self, word: bytes) -> int:
+        h = int.from_bytes(hashlib.blake2b(word, digest_size=8).digest(), "little")
+        if len(word) <= 64:
+            if len(self) >= self.most:
+                self.clear()
+            self[word] = h
+        return h
 
-class _Powers:
-    up = down = np.ones(1, np.uint64)
 
-    @classmethod
-    def upto(cls, n: int) -> tuple[np.ndarray, np.ndarray]:
-        if len(cls.up) < n:
-            m = max(n, 2 * len(cls.up), 1 << 14)
-            with np.errstate(over="ignore"):
-                for name, base in (("up", _BASE), ("down", _INV)):
-                    p = np.full(m, base, np.uint64)
-                    p[0] = 1
-                    setattr(cls, name, np.multiply.accumulate(p))
-        return cls.up[:n], cls.down[:n]
+_hash_of = _WordHashes().__getitem__
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -114,30 +107,19 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def prefix_hash(data: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """(P, inverse powers): the window [a, b) has the hash mix64((P[b] - P[a]) * inverse[a])."""
-    n = len(data)
-    up, down = _Powers.upto(n + 1)
-    p = np.zeros(n + 1, np.uint64)
-    with np.errstate(over="ignore"):
-        np.cumsum(_VALUE[np.frombuffer(data, np.uint8)] * up[:n], out=p[1:])
-    return p, down
+def words_of(data: bytes) -> list[bytes]:
+    """The words of a text: ``bytes.split`` separates at blanks and the control characters 9 to 13 and at nothing else."""
+    return data.split()
 
 
-def word_bounds(data: bytes) -> tuple[np.ndarray, np.ndarray]:
-    sep = _SEP[np.frombuffer(data, np.uint8)]
-    edge = np.flatnonzero(np.diff(np.concatenate(([True], sep, [True])).astype(np.int8)))
-    return edge[::2], edge[1::2]
+def word_hashes(words: list[bytes]) -> np.ndarray:
+    """A 64-bit hash of each word, in order. Different words collide only if their BLAKE2 digests do."""
+    return np.fromiter(map(_hash_of, words), np.uint64, len(words))
 
 
-def word_hashes(data: bytes) -> np.ndarray:
-    """A 64-bit hash of each word, in order."""
-    if not data:
-        return np.empty(0, np.uint64)
-    start, end = word_bounds(data)
-    p, down = prefix_hash(data)
-    with np.errstate(over="ignore"):
-        return mix64((p[end] - p[start]) * down[start] + (end - start).astype(np.uint64))
+def digest_pair(data: bytes) -> tuple[int, int]:
+    """128 bits of BLAKE2 as two signed numbers."""
+    return struct.unpack("<qq", hashlib.blake2b(data, digest_size=16).digest())
 
 
 def shingle_hashes(words: np.ndarray, k: int, short: bool = True) -> np.ndarray:
@@ -155,26 +137,47 @@ def shingle_hashes(words: np.ndarray, k: int, short: bool = True) -> np.ndarray:
     return h
 
 
-WORD = re.compile(rb"[^\x20\x09-\x0D]+")
-
-
 class Scratch:
     """Tables in the shared folder that are removed when the work is done."""
 
     def __init__(self, spark: SparkSession):
-        self.spark, self.paths = spark, []
+        self.spark, self.tables = spark, []
 
     def __enter__(self) -> Scratch:
         return self
 
     def keep(self, df: DataFrame) -> DataFrame:
+        """Cut the lineage: the rows are written and read again, and survive lost executors."""
         path = f"{shared_dir(self.spark)}/scratch-{uuid.uuid4().hex}"
-        self.paths.append(path)
         df.write.parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path)
+        out = self.spark.read.schema(df.schema).parquet(path)
+        self.tables.append((out, path))
+        return out
+
+    def drop(self, *done: DataFrame) -> None:
+        """Remove the files of kept tables that are no longer read."""
+        gone = [(t, p) for t, p in self.tables if any(t is d for d in done)]
+        remove(self.spark, *[p for _, p in gone])
+        self.tables = [(t, p) for t, p in self.tables if not any(t is d for d in done)]
 
     def __exit__(self, *_) -> None:
-        hadoop = self.spark.sparkContext._jsc.hadoopConfiguration()
-        for p in self.paths:
-            path = self.spark._jvm.org.apache.hadoop.fs.Path(p)
-            path.getFileSystem(hadoop).delete(path, True)
+        remove(self.spark, *[p for _, p in self.tables])
+
+
+def remove(spark: SparkSession, *paths: str) -> None:
+    hadoop = spark.sparkContext._jsc.hadoopConfiguration()
+    for p in paths:
+        path = spark._jvm.org.apache.hadoop.fs.Path(p)
+        path.getFileSystem(hadoop).delete(path, True)
+
+
+@contextlib.contextmanager
+def tidy_shuffles(spark: SparkSession) -> Iterator[None]:
+    """Inside, the shuffle files of a step go as soon as its result is written."""
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, "false")
+    spark.conf.set(key, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from fairseed.llm.common import Scratch, ascii_lower, cut, mix64, release, shingle_hashes, word_hashes
+from fairseed.llm.common import Scratch, ascii_lower, cut, digest_pair, shingle_hashes, tidy_shuffles, word_hashes, words_of
 from fairseed.llm.components import components
 
 
@@ -43,25 +43,27 @@ class Rule:
     #: runs of more sets than this are not paired up but compared block by block, ``block`` sets against as many
     run_pairs: int = 128
     block: int = 2048
+    #: n-grams of a block, on average
+    block_ngrams: int = 1 << 22
 
 
 def token_set(data: bytes, words: int) -> np.ndarray:
     """The sorted distinct n-gram hashes of a text after lower-casing A-Z."""
-    return np.unique(shingle_hashes(word_hashes(ascii_lower(data)), words))
+    return np.unique(shingle_hashes(word_hashes(words_of(ascii_lower(data))), words))
 
 
 def set_hash(s: np.ndarray) -> tuple[int, int]:
-    with np.errstate(over="ignore"):
-        return tuple(int(mix64(s + np.uint64(k)).sum(dtype=np.uint64).view(np.int64)) for k in (1, 0x5851F42D4C957F2D))
+    return digest_pair(s.tobytes())
 
 
 def _bytes(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("_text"))
 
 
-def common_ngrams(docs: DataFrame, rule: Rule) -> np.ndarray:
+def common_ngrams(docs: DataFrame, rule: Rule, scratch: Scratch) -> np.ndarray:
     """Hashes of n-grams that many documents hold, at most ``rule.common``. Any choice gives right results: it
-    only moves these n-grams to the end of the order."""
+    only moves these n-grams to the end of the order. A histogram of their counts sets the least count, so that no
+    more than those kept go to the driver."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
@@ -87,8 +89,16 @@ def common_ngrams(docs: DataFrame, rule: Rule) -> np.ndarray:
         if held:
             yield report()
 
-    rows = _bytes(docs).mapInArrow(run, "token long, n long").groupBy("token").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "token").limit(rule.common).collect()
-    return np.sort(np.array([r["token"] for r in rows], np.int64).view(np.uint64))
+    counted = scratch.keep(_bytes(docs).mapInArrow(run, "token long, n long").groupBy("token").agg(F.sum("n").alias("n")))
+    grade = F.floor(F.log2("n") * 16).cast("int")
+    least, room = 1 << 20, rule.common
+    for g, n in sorted(counted.groupBy(grade.alias("g")).count().collect(), reverse=True):
+        if n > room:
+            break
+        least, room = g, room - n
+    rows = counted.where(grade >= least).select("token").toArrow().column("token").to_numpy()
+    scratch.drop(counted)
+    return np.sort(rows.astype(np.int64).view(np.uint64))
 
 
 def facts_of(docs: DataFrame, rule: Rule) -> DataFrame:
@@ -256,7 +266,7 @@ def _joining(x: pd.DataFrame, y: pd.DataFrame, rule: Rule) -> pd.DataFrame:
     return pd.DataFrame({"a": x.rep.to_numpy()[i[keep]], "b": y.rep.to_numpy()[j[keep]]}) if keep else pd.DataFrame({"a": np.zeros(0, np.int64), "b": np.zeros(0, np.int64)})
 
 
-def compare_crowds(long_runs: DataFrame, frag: DataFrame, rule: Rule) -> DataFrame:
+def compare_crowds(long_runs: DataFrame, frag: DataFrame, rule: Rule, scratch: Scratch) -> DataFrame:
     """Links (a, b) that join components among the sets of long runs, given as (token, rep, n, component, head).
 
     Runs that share a set form a crowd. A set that is similar to one of another component shares num / den of its
@@ -264,7 +274,7 @@ def compare_crowds(long_runs: DataFrame, frag: DataFrame, rule: Rule) -> DataFra
     in all other components of the crowd leave. What stays falls into crowds again. Their sets are dealt into blocks, and each pair of blocks is one
     task: it holds two blocks, whatever the size of the crowd, and a set moves once for each block of its crowd."""
     heads = long_runs.select(F.col("rep").alias("a"), F.col("head").alias("b"))
-    sets = cut(long_runs.select("rep", "n", "component").distinct().join(components(heads).withColumnsRenamed({"node": "rep", "component": "crowd"}), "rep"))
+    sets = scratch.keep(long_runs.select("rep", "n", "component").distinct().join(components(heads, scratch).withColumnsRenamed({"node": "rep", "component": "crowd"}), "rep"))
     large = sets.groupBy("crowd").agg(F.count("*").alias("_sets")).where(F.col("_sets") > rule.block).select("crowd")
     wide, narrow = sets.join(large, "crowd", "left_semi"), sets.join(large, "crowd", "left_anti")
     first = wide.join(frag.where("frag = 0").select(F.col("doc_id").alias("rep"), "tokens"), "rep")
@@ -273,11 +283,12 @@ def compare_crowds(long_runs: DataFrame, frag: DataFrame, rule: Rule) -> DataFra
     known = grams.join(shared, ["crowd", "gram"], "left_semi").groupBy("rep").agg(F.count("*").alias("known"))
     may_miss = F.floor(F.col("n") * (rule.den - rule.num) / rule.den)
     stay = first.select("rep", "n", "component", F.size("tokens").alias("size")).join(known, "rep", "left").where(F.coalesce("known", F.lit(0)) >= F.col("size") - may_miss).select("rep", "n", "component")
-    stay = cut(stay.unionByName(narrow.select("rep", "n", "component")))
-    again = long_runs.join(stay.select("rep"), "rep", "left_semi").withColumn("head", F.min("rep").over(Window.partitionBy("token")))
-    crowd = components(again.select(F.col("rep").alias("a"), F.col("head").alias("b"))).withColumnsRenamed({"node": "rep", "component": "crowd"})
-    sets = cut(stay.join(crowd, "rep"))
-    blocks = sets.groupBy("crowd").agg(F.ceil(F.count("*") / rule.block).cast("int").alias("blocks"), F.count_distinct("component").alias("parts")).where("parts > 1")
+    stay = scratch.keep(stay.unionByName(narrow.select("rep", "n", "component")))
+    again = long_runs.join(stay.select("rep"), "rep", "left_semi").select("token", "rep")
+    again = again.join(again.groupBy("token").agg(F.min("rep").alias("head")), "token")
+    crowd = components(again.select(F.col("rep").alias("a"), F.col("head").alias("b")), scratch).withColumnsRenamed({"node": "rep", "component": "crowd"})
+    sets = scratch.keep(stay.join(crowd, "rep"))
+    blocks = sets.groupBy("crowd").agg(F.ceil(F.greatest(F.count("*") / rule.block, F.sum("n") / rule.block_ngrams)).cast("int").alias("blocks"), F.count_distinct("component").alias("parts")).where("parts > 1")
     dealt = sets.join(blocks, "crowd").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
     placed = dealt.join(frag.withColumnRenamed("doc_id", "rep"), "rep").withColumn("k", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     placed = placed.select("crowd", F.least("block", "k").alias("i"), F.greatest("block", "k").alias("j"), "block", "rep", "n", "component", "frag", "tokens")
@@ -297,17 +308,19 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
     and is linked with nothing; a text with fewer words than an n-gram has one n-gram, all its words. Rows that
     repeat an id belong together; rows without an id only group with equal sets and may have a null component.
     An empty table gives an empty result; other columns are ignored, whatever their names."""
-    with Scratch(docs.sparkSession) as scratch:
-        common = common_ngrams(docs, rule)
+    with Scratch(docs.sparkSession) as scratch, tidy_shuffles(docs.sparkSession):
+        common = common_ngrams(docs, rule, scratch)
         facts = cut(facts_of(docs, rule))
         own = ["_h1", "_h2", "n_shingles"]
         classes = cut(facts.where("n_shingles > 0").groupBy(*own).agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows")))
         of = facts.where("n_shingles > 0 and doc_id is not null").join(classes, own).select("doc_id", "rep").distinct()
         sizes = classes.where("rep is not null").groupBy(F.col("rep").alias("doc_id")).agg(F.max("n_shingles").alias("n_shingles"))
         runs = early_ngrams(docs, rule, common)
-        runs = scratch.keep(runs.withColumn("_docs", F.count("*").over(Window.partitionBy("token"))).where("_docs > 1").drop("_docs"))
-        runs = _unpacked(runs)
-        release(docs.sparkSession)
+        # A run of a common n-gram is dealt out by its salt and stays; of the others those with one set go.
+        dealt = F.col("meta").bitwiseAND(63)
+        runs_table = runs.withColumn("_docs", F.count("*").over(Window.partitionBy("token", dealt))).where((F.col("_docs") > 1) | (dealt > 0)).drop("_docs")
+        runs_table = scratch.keep(runs_table)
+        runs = _unpacked(runs_table)
 
         # Centres: the first and one more member of the documents of a run that have about the same size. Only pairs
         # that meet in several runs are compared here; this step may miss links, the next one may not.
@@ -318,7 +331,8 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
         star = star.where(F.col("met") * 10 >= 3 * F.least(F.lit(rule.centre_depth), _early_length(F.col("n"), rule))).select("x", "y")
         # Centres of the parts of a dealt-out run meet once more.
         heads = near.where("salt > 0").select("token", F.element_at("c", 1).alias("x")).distinct()
-        star = star.unionByName(heads.select("x", F.min("x").over(Window.partitionBy("token")).alias("y")).where("x <> y").distinct())
+        first = heads.groupBy("token").agg(F.min("x").alias("y"))
+        star = star.unionByName(heads.join(first, "token").where("x <> y").select("x", "y").distinct())
 
         def named(pairs: DataFrame) -> DataFrame:
             """Pairs of rows as pairs of classes of equal sets, each once."""
@@ -328,34 +342,32 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
             out = out.join(s.withColumnsRenamed({"doc_id": "a", "n": "na"}), "a").join(s.withColumnsRenamed({"doc_id": "b", "n": "nb"}), "b")
             return out.where(_near_sizes(F.col("na"), F.col("nb"), rule)).select("a", "b")
 
-        tried = cut(named(star))
-        links = cut(verify(tried, fragments_of(docs, _ids(tried), rule), sizes, rule))
-        release(docs.sparkSession)
-        found = components(links)
+        tried = scratch.keep(named(star))
+        links = scratch.keep(verify(tried, fragments_of(docs, _ids(tried), rule), sizes, rule))
+        found = components(links, scratch)
 
         # Whatever two members of a run are not joined by now is compared, if their common early n-grams leave room
         # for enough common ones: those behind the shorter of the two early parts can't be more than its rest.
         label = of.join(found.withColumnRenamed("node", "rep"), "rep", "left").select("doc_id", "rep", F.coalesce("component", "rep").alias("component"))
         mixed = runs.join(label, "doc_id").select("token", "rep", "n", "component").distinct()
-        t = Window.partitionBy("token")
-        mixed = mixed.withColumns({"_lo": F.min("component").over(t), "_hi": F.max("component").over(t), "sets": F.count("*").over(t), "head": F.min("rep").over(t)})
-        mixed = cut(mixed.where("_lo <> _hi").drop("_lo", "_hi"))
+        mixed = scratch.keep(mixed)
+        open_ = mixed.groupBy("token").agg(F.min("component").alias("_lo"), F.max("component").alias("_hi"), F.count("*").alias("sets"), F.min("rep").alias("head")).where("_lo <> _hi")
+        every = mixed
+        mixed = scratch.keep(mixed.join(open_.drop("_lo", "_hi"), "token"))
+        scratch.drop(every, runs_table)
         short = mixed.where(F.col("sets") <= rule.run_pairs).drop("sets", "head")
         left, right = short.withColumnsRenamed({"rep": "a", "n": "na", "component": "ca"}), short.withColumnsRenamed({"rep": "b", "n": "nb", "component": "cb"})
         rest = left.join(right, "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & _near_sizes(F.col("na"), F.col("nb"), rule))
         rest = rest.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("common"))
         room = F.greatest(F.col("na") - _early_length(F.col("na"), rule), F.col("nb") - _early_length(F.col("nb"), rule))
         rest = rest.where(_enough(F.col("common") + room, F.col("na"), F.col("nb"), rule)).select("a", "b")
-        rest = cut(rest.join(tried, ["a", "b"], "left_anti"))
+        rest = scratch.keep(rest.join(tried, ["a", "b"], "left_anti"))
         long_runs = mixed.where(F.col("sets") > rule.run_pairs)
         ids = _ids(rest).unionByName(long_runs.select(F.col("rep").alias("doc_id"))).distinct()
-        release(docs.sparkSession)
         frag = scratch.keep(fragments_of(docs, ids, rule))
-        release(docs.sparkSession)
-        more = cut(verify(rest, frag, sizes, rule))
-        release(docs.sparkSession)
-        crowded = cut(compare_crowds(long_runs, frag, rule))
-        final = cut(components(links.unionByName(more).unionByName(crowded)))
+        more = scratch.keep(verify(rest, frag, sizes, rule))
+        crowded = scratch.keep(compare_crowds(long_runs, frag, rule, scratch))
+        final = cut(components(links.unionByName(more).unionByName(crowded), scratch))
     out = facts.join(classes.select(*own, "rep"), own, "left").join(final.withColumnRenamed("node", "rep"), "rep", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("component", "rep", "doc_id").alias("component_id"))
 

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from fairseed.llm.boosting import sigmoid
-from fairseed.llm.common import labelled_sample, mix64, word_hashes
+from fairseed.llm.common import labelled_sample, mix64, word_hashes, words_of
 
 #: Bounded sample of labelled rows for training.
 SAMPLE = 10_000
@@ -28,7 +28,7 @@ _CLEAN = bytes(c + 32 if 65 <= c <= 90 else (32 if c < 128 and not (48 <= c <= 5
 
 def features(data: bytes, bits: int = BITS) -> np.ndarray:
     """Distinct buckets of the words, the word pairs and the pairs with one word between."""
-    w = word_hashes(data.translate(_CLEAN))
+    w = word_hashes(words_of(data.translate(_CLEAN)))
     if len(w) == 0:
         return np.empty(0, np.uint32)
     with np.errstate(over="ignore"):
@@ -49,7 +49,7 @@ class FtrlModel:
         return w
 
 
-def fit(rows: list[np.ndarray], y: np.ndarray, epochs: int = 6, alpha: float = 4.0, beta: float = 1.0, l1: float = 4.0, l2: float = 0.0, least: int = 5, bits: int = BITS, seed: int = 3) -> FtrlModel:
+def fit(rows: list[np.ndarray], y: np.ndarray, epochs: int = 6, alpha: float = 8.0, beta: float = 1.0, l1: float = 8.0, l2: float = 0.0, least: int = 5, bits: int = BITS, seed: int = 3) -> FtrlModel:
     """One weight per bucket; the bias has no penalty. Rows are visited in a fixed random order. Buckets that
     fewer than ``least`` rows have are not learned from: they only carry noise into long texts."""
     count = np.zeros(1 << bits, np.int64)
