@@ -5,8 +5,8 @@ bucket at a time, so that no task holds more than a bucket:
 
 1. A bucket holds the suffixes whose LENGTH bytes are led by the same gram, the least by hash of all grams in
    them. Equal strings are led by equal grams at equal places, so they share a bucket. The suffixes that one
-   occurrence of a gram leads follow each other and form a block. Blocks whose whole text occurs twice are ties
-   that need no sort: all their strings repeat.
+   occurrence of a gram leads follow each other and form a block. Blocks whose whole text occurs twice, by a
+   128-bit BLAKE2 digest of it, are ties that need no sort: all their strings repeat.
 2. The texts of the blocks that are left are gathered by bucket and sorted. Positions on a difference cover
    get ranks by doubling, and every suffix is compared by the few bytes up to its next cover position, the ranks
    there, and the last bytes of its LENGTH: long common prefixes cost no more than short ones. Neighbours in
@@ -14,7 +14,10 @@ bucket at a time, so that no task holds more than a bucket:
 3. Runs of repeated strings go back to their documents, which drop the bytes they cover.
 
 Buckets of common grams are dealt out: a task sends a block at most twice, and what exceeds a sort is split into
-chunks whose strings meet by hash in one more exchange.
+chunks whose strings meet by their 128-bit digest in one more exchange.
+
+Beside the bytes that go, ``passages`` tells which documents hold a passage of more than 50 words that another
+document holds too, whatever its length in bytes; buckets and blocks are made in the same way, of words.
 """
 
 from __future__ import annotations
@@ -27,10 +30,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from fairseed.llm.common import Scratch, cut, mix64, prefix_hash
+from fairseed.llm.common import Scratch, cut, digest_pair, mix64, shingle_hashes, tidy_shuffles, word_hashes, words_of
 
 #: Length of a string that counts, and of the gram that leads it.
 LENGTH, GRAM = 400, 64
+#: The same in words, for passages.
+WORDS, WORD_GRAM = 51, 8
 #: Most blocks in one sort, and most strings sorted together.
 CHUNK, BATCH = 8192, 1 << 20
 #: Distinct blocks of a bucket that a task sends to the bucket's own place; more of them are dealt out.
@@ -39,37 +44,64 @@ BUSY = 512
 PIECE = 1 << 23
 
 
+_BASE = 0x9E3779B97F4A7C15
+_INV = pow(_BASE, -1, 1 << 64)
+_VALUE = np.random.default_rng(20240101).integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+
+
+class _Powers:
+    up = down = np.ones(1, np.uint64)
+
+    @classmethod
+    def upto(cls, n: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(cls.up) < n:
+            m = max(n, 2 * len(cls.up), 1 << 14)
+            with np.errstate(over="ignore"):
+                for name, base in (("up", _BASE), ("down", _INV)):
+                    p = np.full(m, base, np.uint64)
+                    p[0] = 1
+                    setattr(cls, name, np.multiply.accumulate(p))
+        return cls.up[:n], cls.down[:n]
+
+
+def gram_keys(data: bytes, gram: int = GRAM) -> np.ndarray:
+    """A number for each gram of a text. It orders grams and names buckets; grams that share it do no harm."""
+    n = len(data)
+    up, down = _Powers.upto(n + 1)
+    p = np.zeros(n + 1, np.uint64)
+    with np.errstate(over="ignore"):
+        np.cumsum(_VALUE[np.frombuffer(data, np.uint8)] * up[:n], out=p[1:])
+        return mix64((p[gram:] - p[: n + 1 - gram]) * down[: n + 1 - gram])
+
+
+def leads(keys: np.ndarray, w: int) -> np.ndarray:
+    """For each run of ``w`` keys the place of the least one, the leftmost of equal ones (by their upper 40 bits)."""
+    m = len(keys)
+    n = m - w + 1
+    key = (keys >> np.uint64(24) << np.uint64(24)) | np.arange(m, dtype=np.uint64)
+    rows = np.concatenate([key, np.full(-m % w, np.iinfo(np.uint64).max, np.uint64)]).reshape(-1, w)
+    right = np.minimum.accumulate(rows[:, ::-1], 1)[:, ::-1].ravel()
+    left = np.minimum.accumulate(rows, 1).ravel()
+    return (np.minimum(right[:n], left[w - 1 : w - 1 + n]) & np.uint64((1 << 24) - 1)).astype(np.int64)
+
+
 def blocks(data: bytes, length: int = LENGTH, gram: int = GRAM) -> Iterator[tuple[np.ndarray, ...]]:
-    """(start, windows, anchor, gram hash, block hash, second block hash) for each piece of a text.
+    """(start, windows, anchor, gram key, two halves of the block's digest) for each piece of a text.
 
-    Every string of ``length`` bytes is led by the least of the grams in it (by hash, then the leftmost), so equal
+    Every string of ``length`` bytes is led by the least of the grams in it (by key, then the leftmost), so equal
     strings are led by equal grams at equal places. A block is a run of strings that one gram leads."""
-    w = length - gram + 1
     for at in range(0, max(1, len(data) - length + 1), PIECE):
         part = data[at : at + PIECE + length - 1]
         n = len(part) - length + 1
         if n < 1:
             return
-        p, down = prefix_hash(part)
-        m = len(part) - gram + 1
-        with np.errstate(over="ignore"):
-            grams = mix64((p[gram:] - p[:m]) * down[:m])
-        key = (grams >> np.uint64(24) << np.uint64(24)) | np.arange(m, dtype=np.uint64)
-        pad = -m % w
-        rows = np.concatenate([key, np.full(pad, np.iinfo(np.uint64).max, np.uint64)]).reshape(-1, w)
-        right = np.minimum.accumulate(rows[:, ::-1], 1)[:, ::-1].ravel()
-        left = np.minimum.accumulate(rows, 1).ravel()
-        anchor = (np.minimum(right[:n], left[w - 1 : w - 1 + n]) & np.uint64((1 << 24) - 1)).astype(np.int64)
+        grams = gram_keys(part, gram)
+        anchor = leads(grams, length - gram + 1)
         start = np.flatnonzero(np.diff(anchor, prepend=-1))
         count = np.diff(start, append=n)
-        stop = start + count + length - 1
         lead = anchor[start]
-        with np.errstate(over="ignore"):
-            h1 = mix64((p[stop] - p[start]) * down[start] + count.astype(np.uint64))
-            # A second hash of other weight: the same sums over the two halves, mixed.
-            mid = (start + stop) // 2
-            h2 = mix64(mix64((p[mid] - p[start]) * down[start]) * np.uint64(3) + (p[stop] - p[mid]) * down[mid])
-        yield start + at, count, lead + at, grams[lead], h1, h2
+        h = np.array([digest_pair(part[s : s + c + length - 1]) for s, c in zip(start.tolist(), count.tolist(), strict=True)], np.int64)
+        yield start + at, count, lead + at, grams[lead], h[:, 0], h[:, 1]
 
 
 # ---- the difference cover ----------------------------------------------------------------------
@@ -145,9 +177,12 @@ def _texts(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("th"), text.alias("_text"))
 
 
+_ALL = (1 << 64) - 1
+
+
 def _send_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     names = [x.split()[0] for x in _SEND.split(", ")]
-    block_seen: dict[int, int] = {}
+    block_seen: dict[tuple[int, int], int] = {}
     bucket_seen: dict[int, int] = {}
     for b in batches:
         out: list[list[np.ndarray]] = [[] for _ in range(8)]
@@ -156,20 +191,20 @@ def _send_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for start, count, lead, akey, h1, h2 in blocks(x.as_py()):
                 place, flag = akey.copy(), np.zeros(len(start), np.int64)
                 marks = []
-                for i, (a, h) in enumerate(zip(akey.tolist(), h1.tolist(), strict=True)):
-                    times = block_seen.get(h, 0) + 1
-                    block_seen[h] = times
+                for i, (a, g, h) in enumerate(zip(akey.tolist(), h1.tolist(), h2.tolist(), strict=True)):
+                    times = block_seen.get((g, h), 0) + 1
+                    block_seen[g, h] = times
                     if times > 2:
-                        place[i], flag[i] = h2[i] ^ np.uint64(len(ids) * 0x9E3779B9), SURE
+                        place[i], flag[i] = (h ^ len(ids) * 0x9E3779B9) & _ALL, SURE
                     elif times == 1:
                         many = bucket_seen.get(a, 0) + 1
                         bucket_seen[a] = many
                         if many > BUSY:
-                            place[i], flag[i] = a ^ h, MANY
+                            place[i], flag[i] = (a ^ g) & _ALL, MANY
                             if many == BUSY + 1:
                                 marks.append(i)
                     elif bucket_seen.get(a, 0) > BUSY:
-                        place[i], flag[i] = a ^ h, MANY
+                        place[i], flag[i] = (a ^ g) & _ALL, MANY
                 if len(block_seen) > 1 << 20:
                     block_seen, bucket_seen = {}, {}
                 shape = count * (1 << 32) + (lead - start)
@@ -311,15 +346,11 @@ def _sort_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
             first = np.zeros(len(of), bool)
             first[np.unique(rank, return_index=True)[1]] = True
             c = np.flatnonzero(crowded & first)
-            p, down = prefix_hash(text.tobytes())
-            with np.errstate(over="ignore"):
-                x = begin_[c]
-                half = x + LENGTH // 2
-                a, z = mix64((p[half] - p[x]) * down[x]), mix64((p[x + LENGTH] - p[half]) * down[half])
-                one, two = mix64(a * np.uint64(3) + z), mix64(a + z * np.uint64(5))
+            raw = text.tobytes()
+            digest = np.array([digest_pair(raw[x : x + LENGTH]) for x in begin_[c].tolist()], np.int64)
             known = repeats[c] | twice[of[c]]
             kind, who, start, n = np.concatenate([kind, 1 + known]), np.concatenate([who, of[c]]), np.concatenate([start, inner[c]]), np.concatenate([n, np.ones(len(c), np.int64)])
-            w1, w2 = np.concatenate([w1, one.view(np.int64)]), np.concatenate([w2, two.view(np.int64)])
+            w1, w2 = np.concatenate([w1, digest[:, 0]]), np.concatenate([w2, digest[:, 1]])
         doc = pa.array([r[5] for r in rows], pa.int64()).take(pa.array(who))
         th, base = np.array([r[6] for r in rows], np.int64), np.array([r[7] for r in rows], np.int64)
         if len(who):
@@ -338,8 +369,96 @@ def _sort_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
         yield from finish(rows)
 
 
+# ---- passages of words -------------------------------------------------------------------------
+_PASSAGE = "akey long, h1 long, h2 long, doc_id long, th long, start long, count long"
+_WINDOW = "w1 long, w2 long, doc_id long, th long"
+#: Start of a row that says that its document holds a shared passage.
+SHARED = -1
+
+
+def word_blocks(hashes: np.ndarray) -> Iterator[tuple[int, int, int, int, int]]:
+    """(gram key, two halves of the block's digest, first word, windows) for each run of windows that one gram leads."""
+    for at in range(0, max(1, len(hashes) - WORDS + 1), PIECE):
+        part = hashes[at : at + PIECE + WORDS - 1]
+        n = len(part) - WORDS + 1
+        if n < 1:
+            return
+        grams = shingle_hashes(part, WORD_GRAM)
+        anchor = leads(grams, WORDS - WORD_GRAM + 1)
+        start = np.flatnonzero(np.diff(anchor, prepend=-1))
+        count = np.diff(start, append=n)
+        raw = part.tobytes()
+        for s, c, k in zip(start.tolist(), count.tolist(), grams[anchor[start]].view(np.int64).tolist(), strict=True):
+            yield k, *digest_pair(raw[8 * s : 8 * (s + c + WORDS - 1)]), s + at, c
+
+
+def _send_passages(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A block that a task meets in a third document is not sent again: that document surely shares it."""
+    names = [x.split()[0] for x in _PASSAGE.split(", ")]
+    first: dict[tuple[int, int], tuple] = {}
+    again: set[tuple[int, int]] = set()
+    for b in batches:
+        rows: list[tuple] = []
+        for doc, th, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
+            sure = False
+            for akey, h1, h2, s, c in word_blocks(word_hashes(words_of(x.as_py()))):
+                before = first.setdefault((h1, h2), (doc, th))
+                if (h1, h2) in again:
+                    sure = sure or before != (doc, th)
+                    if before != (doc, th):
+                        continue
+                elif before != (doc, th):
+                    again.add((h1, h2))
+                rows.append((akey, h1, h2, doc, th, s, c))
+            if sure:
+                rows.append((0, 0, 0, doc, th, SHARED, 0))
+            if len(first) > 1 << 20:
+                first, again = {}, set()
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names=names)
+
+
+def _passage_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    names = [x.split()[0] for x in _WINDOW.split(", ")]
+    for b in batches:
+        for x, doc, th, found in zip(b.column("_text"), b.column("doc_id").to_pylist(), b.column("th").to_pylist(), b.column("found").to_pylist(), strict=True):
+            raw = word_hashes(words_of(x.as_py())).tobytes()
+            out = list({digest_pair(raw[8 * k : 8 * (k + WORDS)]) for f in found for k in range(f["start"], f["start"] + f["count"])})
+            yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in out], pa.int64()), pa.array([w for _, w in out], pa.int64()), pa.array([doc] * len(out), pa.int64()), pa.array([th] * len(out), pa.int64())], names=names)
+
+
+def _several(*more: Column) -> Column:
+    """Whether rows come from more than one document, and differ in ``more``."""
+    doc = F.coalesce("doc_id", F.lit(-(1 << 63)))
+    out = (F.min(doc) != F.max(doc)) | (F.min("th") != F.max("th"))
+    for c in more:
+        out = out & (F.min(c) != F.max(c))
+    return out
+
+
+def passages(docs: DataFrame, scratch: Scratch) -> DataFrame:
+    """(doc_id, th) of the documents that hold WORDS words in a row that another document holds too. Words are runs of
+    bytes between blanks; rows that agree in id and text are one document.
+
+    Windows are led by their least gram. Blocks that two documents share settle them; of grams that lead different
+    blocks in several documents the windows meet one by one."""
+    texts = _texts(docs)
+    sent = scratch.keep(texts.mapInArrow(_send_passages, _PASSAGE))
+    rows = sent.where(f"start <> {SHARED}")
+    equal = rows.groupBy("h1", "h2").agg(_several().alias("_same")).where("_same").select("h1", "h2")
+    sure = rows.join(equal, ["h1", "h2"], "left_semi").select("doc_id", "th").unionByName(sent.where(f"start = {SHARED}").select("doc_id", "th")).distinct()
+    unlike = rows.groupBy("akey").agg(_several(F.xxhash64("h1", "h2")).alias("_unlike")).where("_unlike").select("akey")
+    found = rows.join(unlike, "akey", "left_semi").groupBy(F.col("doc_id").alias("_id"), F.col("th").alias("_th")).agg(F.collect_list(F.struct("start", "count")).alias("found"))
+    windows = scratch.keep(texts.join(found, _same(), "inner").select("_text", "doc_id", "th", "found").mapInArrow(_passage_windows, _WINDOW))
+    shared = windows.groupBy("w1", "w2").agg(_several().alias("_same")).where("_same").select("w1", "w2")
+    late = windows.join(shared, ["w1", "w2"], "left_semi").select("doc_id", "th")
+    out = scratch.keep(sure.unionByName(late).distinct())
+    scratch.drop(sent, windows)
+    return out
+
+
 # ---- step 3: documents -------------------------------------------------------------------------
-_OUT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
+_OUT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, shares_passage boolean"
 
 
 def merged(runs: list[tuple[int, int]], length: int = LENGTH) -> list[tuple[int, int]]:
@@ -384,18 +503,24 @@ def _same() -> Column:
     return F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("th") == F.col("_th"))
 
 
-def _with_runs(docs: DataFrame) -> DataFrame:
-    with Scratch(docs.sparkSession) as scratch:
-        runs = cut(repeated_runs(docs, scratch).groupBy(F.col("doc_id").alias("_id"), F.col("th").alias("_th")).agg(F.collect_list(F.struct("start", "count")).alias("runs")))
+def _with_runs(docs: DataFrame, words: bool = False) -> DataFrame:
+    with Scratch(docs.sparkSession) as scratch, tidy_shuffles(docs.sparkSession):
+        found = repeated_runs(docs, scratch)
+        if words:
+            found = found.unionByName(passages(docs, scratch).withColumns({"start": F.lit(SHARED).cast("long"), "count": F.lit(0).cast("long")}))
+        runs = cut(found.groupBy(F.col("doc_id").alias("_id"), F.col("th").alias("_th")).agg(F.collect_list(F.struct("start", "count")).alias("runs")))
     return _texts(docs).join(runs, _same(), "left").select("doc_id", "_text", "runs")
 
 
 def _spans_of(found: list[dict] | None) -> list[tuple[int, int]]:
-    return merged([(r["start"], r["count"]) for r in found or ()])
+    return merged([(r["start"], r["count"]) for r in found or () if r["start"] != SHARED])
 
 
 def digests(docs: DataFrame) -> DataFrame:
-    """Return doc_id, n_bytes, n_removed, n_spans, kept_sha256 for every row of ``docs(doc_id, text)``.
+    """Return doc_id, n_bytes, n_removed, n_spans, kept_sha256, shares_passage for every row of ``docs(doc_id, text)``.
+
+    shares_passage tells whether another document holds a passage of more than 50 of its words, also one that is
+    shorter than LENGTH and therefore stays.
 
     Null texts count as empty; texts below LENGTH bytes lose nothing. Rows that repeat an id with the same text
     are repeats of each other; with other texts they are judged each on its own. An empty table gives an empty
@@ -403,16 +528,17 @@ def digests(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            n, gone, spans_, sha = [], [], [], []
+            n, gone, spans_, sha, shares = [], [], [], [], []
             for x, found in zip(b.column("_text"), b.column("runs").to_pylist(), strict=True):
                 data, spans = x.as_py(), _spans_of(found)
                 n.append(len(data))
                 gone.append(sum(e - s for s, e in spans))
                 spans_.append(len(spans))
                 sha.append(hashlib.sha256(_remaining(data, spans)).hexdigest())
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *_ints([n, gone, spans_]), pa.array(sha, pa.string())], names=[x.split()[0] for x in _OUT.split(", ")])
+                shares.append(any(r["start"] == SHARED for r in found or ()))
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *_ints([n, gone, spans_]), pa.array(sha, pa.string()), pa.array(shares, pa.bool_())], names=[x.split()[0] for x in _OUT.split(", ")])
 
-    return _with_runs(docs).mapInArrow(run, _OUT)
+    return _with_runs(docs, words=True).mapInArrow(run, _OUT)
 
 
 def remove_repeats(docs: DataFrame) -> DataFrame:
