@@ -8,6 +8,7 @@ their score reaches ``THRESHOLD``.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -17,6 +18,10 @@ THRESHOLD = 0.5
 #: Characters before a span that are searched for context words.
 CONTEXT = 40
 SPAN = "array<struct<start:int,rank:int,kind:string,stop:int,score:double>>"
+#: Texts are cut into pieces of so many characters, so that a place is found without a walk from the start.
+PIECE = 8192
+#: Matches that one fold adds up.
+BLOCK = 256
 BASE = ("email", "ip", "card", "phone")
 
 
@@ -84,13 +89,50 @@ def account(ahead: Column) -> Column:
     return F.substr(ahead, F.lit(1), F.array_max(F.filter(F.sequence(F.lit(15), F.length(ahead)), ends)))
 
 
-def _apart(spans: Column) -> Column:
-    """The spans without those that start inside an earlier one."""
+def _running(df: DataFrame, values: dict[str, Column], op: Callable[[Column, Column], Column]) -> DataFrame:
+    """Replace each named array of numbers from 0 up by its running sums or maxima, by blocks and then over the blocks.
 
-    def step(acc: Column, s: Column) -> Column:
-        return F.when(s["start"] >= F.coalesce(F.get(acc, F.size(acc) - 1)["stop"], F.lit(0)), F.array_append(acc, s)).otherwise(acc)
+    A fold copies its state at every step and a lambda evaluates again what it takes from outside, unless that is a column
+    of the row. So arrays are columns before a lambda looks into them (the optimizer doesn't inline what is mentioned
+    twice), and no fold gathers more than a block or one number for each block."""
+    df = df.withColumns(values)
 
-    return F.aggregate(spans.cast(SPAN), F.array().cast(SPAN), step)
+    def scanned(items: Column, get: Callable[[Column], Column]) -> Column:
+        zero = F.struct(F.lit(0).alias("last"), F.array().cast("array<int>").alias("out"))
+
+        def step(acc: Column, x: Column) -> Column:
+            now = op(acc["last"], get(x))
+            return F.struct(now.alias("last"), F.array_append(acc["out"], now).alias("out"))
+
+        return F.aggregate(items, zero, step)
+
+    def blocks(name: str) -> Column:
+        n = F.size(name)
+        some = F.transform(F.sequence(F.lit(0), F.floor((n - 1) / BLOCK).cast("int")), lambda b: scanned(F.sequence(b * BLOCK, F.least(b * BLOCK + BLOCK, n) - 1), lambda i: F.get(F.col(name), i)))
+        return F.when(n > 0, some).otherwise(F.array().cast("array<struct<last:int,out:array<int>>>"))
+
+    df = df.withColumns({name: blocks(name) for name in values})
+
+    def whole(name: str) -> Column:
+        before = F.concat(F.array(F.lit(0)), scanned(F.col(name), lambda b: b["last"])["out"])
+        return F.flatten(F.zip_with(F.col(name), F.slice(before, F.lit(1), F.size(name)), lambda b, o: F.transform(b["out"], lambda x: op(x, o))))
+
+    return df.withColumns({name: whole(name) for name in values})
+
+
+def _sum(a: Column, b: Column) -> Column:
+    return (a + b).cast("int")
+
+
+def _max(a: Column, b: Column) -> Column:
+    return F.greatest(a, b)
+
+
+def _between(pieces: Column, a: Column, b: Column) -> Column:
+    """Characters a to b of a text given as pieces of PIECE characters."""
+    first = F.floor(a / PIECE).cast("int")
+    over = F.transform(F.sequence(first, F.floor(b / PIECE).cast("int")), lambda k: F.get(pieces, k))
+    return F.substr(F.array_join(over, ""), a - first * PIECE + 1, b - a)
 
 
 def _valid(kind: str, m: Column) -> Column:
@@ -106,53 +148,51 @@ def _valid(kind: str, m: Column) -> Column:
     return F.lit(True)
 
 
-def _starts(gaps: Column, lengths: Column) -> Column:
-    """0-based starts of the matches: running sums, in two levels so that n matches cost about n * 256 steps."""
-    n = F.size(lengths)
-    block = F.sequence(F.lit(0), F.floor((n - 1) / 256).cast("int"))
+def _span(rank: int, kind: Kind, i: Column) -> Column:
+    """The i-th candidate of a kind as a span."""
+    m, at = F.get(F.col(f"_m{rank}"), i), F.get(F.col(f"_p{rank}"), i)
+    score = F.lit(kind.score)
+    if kind.words:
+        score = score + F.when(_between(F.col("_pieces"), F.greatest(at - CONTEXT, F.lit(0)), at).rlike(kind.words), 0.3).otherwise(0.0)
+    return F.struct(at.alias("start"), F.lit(rank).alias("rank"), F.lit(kind.name).alias("kind"), (at + F.length(m)).alias("stop"), F.when(_valid(kind.name, m), score).otherwise(0.0).alias("score"))
 
-    def inner(acc: Column, i: Column) -> Column:
-        start = acc["at"] + F.get(gaps, i)
-        return F.struct((start + F.get(lengths, i)).alias("at"), F.array_append(acc["out"], start).alias("out"))
 
-    def outer(acc: Column, b: Column) -> Column:
-        zero = F.struct(acc["at"].alias("at"), F.array().cast("array<int>").alias("out"))
-        got = F.aggregate(F.sequence(b * 256, F.least(b * 256 + 255, n - 1)), zero, inner)
-        return F.struct(got["at"].alias("at"), F.array_append(acc["out"], got["out"]).alias("out"))
+def find_spans(docs: DataFrame, text: str = "text") -> DataFrame:
+    """Add ``_text`` (null: empty), ``_pieces`` of it, and ``_spans``, sorted by start and then by kind as listed in KINDS.
 
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<array<int>>").alias("out"))
-    return F.flatten(F.aggregate(block, start, outer)["out"])
+    The work is linear in the text and its matches but for one number per BLOCK matches."""
+    out = docs.withColumn("_text", F.coalesce(F.col(text), F.lit("")))
+    ranks, none = range(len(KINDS)), F.array().cast("array<string>")
+    hit = [F.col("_text").contains(k.hint) if k.hint else F.lit(True) for k in KINDS]
+    out = out.withColumns({f"_m{r}": F.when(hit[r], F.regexp_extract_all("_text", F.lit(k.pattern), F.lit(1 if k.takes else 0))).otherwise(none) for r, k in enumerate(KINDS)})
 
+    def steps(r: int, k: Kind) -> Column:
+        """From the end of one match to the start of the next, with the match before; the last goes to the end."""
+        gaps = F.transform(F.split("_text", k.pattern, -1), F.length)
+        taken = F.transform(F.col(f"_m{r}"), lambda m: F.lit(k.takes) if k.takes else F.length(m))
+        return F.when(F.size(f"_m{r}") > 0, F.zip_with(gaps, F.concat(F.array(F.lit(0)), taken), _sum)).otherwise(F.array().cast("array<int>"))
 
-def _spans(text: Column, found: Column, rank: int, kind: Kind) -> Column:
-    """Spans of one kind; ``found`` are the matches of its pattern in ``text``, or what they look ahead at."""
-    gaps = F.transform(F.split(text, kind.pattern, -1), F.length)
-    starts = _starts(gaps, F.transform(found, lambda m: F.lit(kind.takes) if kind.takes else F.length(m)))
+    out = _running(out, {f"_p{r}": steps(r, k) for r, k in enumerate(KINDS)}, _sum)
+    some = F.lit(False)
+    for r in ranks:
+        some = some | (F.size(f"_m{r}") > 0)
+    more = {"_pieces": F.when(some, F.regexp_extract_all("_text", F.lit(f"(?s).{{1,{PIECE}}}"), F.lit(0))).otherwise(none)}
+    out = out.withColumns(more | {f"_m{r}": F.transform(F.col(f"_m{r}"), account) for r, k in enumerate(KINDS) if k.takes})
 
-    def span(m: Column, i: Column) -> Column:
-        at = F.get(starts, i)
-        score = F.lit(kind.score)
-        if kind.words:
-            before = F.substr(text, F.greatest(at - CONTEXT, F.lit(0)) + 1, F.least(at, F.lit(CONTEXT)))
-            score = score + F.when(before.rlike(kind.words), 0.3).otherwise(0.0)
-        return F.struct(at.alias("start"), F.lit(rank).alias("rank"), F.lit(kind.name).alias("kind"), (at + F.length(m)).alias("stop"), F.when(_valid(kind.name, m), score).otherwise(0.0).alias("score"))
+    def spans(r: int, k: Kind) -> Column:
+        all_ = F.transform(F.sequence(F.lit(0), F.size(f"_m{r}") - 1), lambda i: _span(r, k, i))
+        return F.when(F.size(f"_m{r}") > 0, F.filter(all_, lambda s: s["score"] >= THRESHOLD).cast(SPAN)).otherwise(F.array().cast(SPAN))
 
-    if not kind.takes:
-        return F.filter(F.transform(found, span), lambda s: s["score"] >= THRESHOLD)
-    return _apart(F.filter(F.transform(F.transform(found, account), span), lambda s: s["score"] >= THRESHOLD))
+    out = out.withColumns({f"_m{r}": spans(r, k) for r, k in enumerate(KINDS)}).drop(*[f"_p{r}" for r in ranks])
+    ahead = {f"_p{r}": F.transform(F.col(f"_m{r}"), lambda s: s["stop"]) for r, k in enumerate(KINDS) if k.takes}
+    out = _running(out, ahead, _max)
 
+    def apart(r: int) -> Column:
+        """Without the spans that start inside an earlier one."""
+        return F.filter(F.col(f"_m{r}"), lambda s, i: (i == 0) | (s["start"] >= F.get(F.col(f"_p{r}"), i - 1)))
 
-def find_spans(docs: DataFrame, text: str = "text") -> DataFrame:
-    """Add ``_text`` (null: empty) and ``_spans``, sorted by start and then by kind as listed in KINDS."""
-    out = docs.withColumn("_text", F.coalesce(F.col(text), F.lit("")))
-    none = F.array().cast("array<string>")
-    for i, k in enumerate(KINDS):
-        hit = F.col("_text").contains(k.hint) if k.hint else F.lit(True)
-        out = out.withColumn(f"_m{i}", F.when(hit, F.regexp_extract_all("_text", F.lit(k.pattern), F.lit(1 if k.takes else 0))).otherwise(none))
-    for i, k in enumerate(KINDS):
-        spans = _spans(F.col("_text"), F.col(f"_m{i}"), i, k)
-        out = out.withColumn(f"_s{i}", F.when(F.size(f"_m{i}") > 0, spans.cast(SPAN)).otherwise(F.array().cast(SPAN)))
-    return out.withColumn("_spans", F.sort_array(F.concat(*[f"_s{i}" for i in range(len(KINDS))]))).drop(*[f"_m{i}" for i in range(len(KINDS))], *[f"_s{i}" for i in range(len(KINDS))])
+    all_ = F.concat(*[apart(r) if k.takes else F.col(f"_m{r}") for r, k in enumerate(KINDS)])
+    return out.withColumn("_spans", F.sort_array(all_)).drop(*[f"_m{r}" for r in ranks], *ahead)
 
 
 def _joined(spans: Column) -> Column:
@@ -175,20 +215,17 @@ def detect(docs: DataFrame) -> DataFrame:
 
 
 def redact(docs: DataFrame) -> DataFrame:
-    """Replace each span by its kind in brackets; of overlapping spans the one that starts first counts.
-
-    All columns of ``docs`` stay; ``n_chars`` is set anew if there is one. Null texts stay null."""
-    out = find_spans(docs)
-    zero = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
-
-    def step(acc: Column, s: Column) -> Column:
-        cut_ = F.struct(s["stop"].alias("at"), F.concat(acc["out"], F.array(F.substr(F.col("_text"), acc["at"] + 1, s["start"] - acc["at"]), F.concat(F.lit("["), s["kind"], F.lit("]")))).alias("out"))
-        return F.when(s["start"] >= acc["at"], cut_).otherwise(acc)
-
-    def finish(acc: Column) -> Column:
-        return F.concat(F.array_join(acc["out"], ""), F.substr(F.col("_text"), acc["at"] + 1))
-
-    out = out.withColumn("text", F.when(F.size("_spans") > 0, F.aggregate("_spans", zero, step, finish)).otherwise(F.col("text")))
+    """Replace each span by its kind in brackets; spans that overlap are replaced together by the kind of the first.
+
+    All columns of ``docs`` stay; ``n_chars`` is set anew if there is one. Null texts stay null; repeated rows are
+    treated alike, and an empty table gives an empty result."""
+    out = _running(find_spans(docs), {"_stop": F.transform("_spans", lambda s: s["stop"])}, _max)
+    before = lambda i: F.when(i > 0, F.get(F.col("_stop"), i - 1)).otherwise(0)
+    start = lambda i: F.get(F.col("_spans"), i)["start"]
+    heads = F.filter(F.sequence(F.lit(0), F.size("_spans") - 1), lambda i: start(i) >= before(i))
+    parts = F.transform(heads, lambda i: F.concat(_between(F.col("_pieces"), before(i), start(i)), F.lit("["), F.get(F.col("_spans"), i)["kind"], F.lit("]")))
+    end = _between(F.col("_pieces"), F.get(F.col("_stop"), F.size("_stop") - 1), F.size("_pieces") * PIECE)
+    out = out.withColumn("text", F.when(F.size("_spans") > 0, F.concat(F.array_join(parts, ""), end)).otherwise(F.col("text")))
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast("long"))
     return out.select(*docs.columns)
