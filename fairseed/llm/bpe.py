@@ -2,11 +2,11 @@
 
 A word goes in symbol by symbol. For each prefix the last token of its encoding is known from the tokens
 that end there and from which pairs of tokens may stand side by side, so encodings of all prefixes form a
-tree; a token is stable, and leaves, once all open branches agree on it. Branches reach back by at most
-the length of the longest token, and the merge list bounds how far they can stay apart
-(``sufficient_lookahead``), so memory doesn't grow with the text. Short words, which are nearly all, are
-merged directly and remembered in a cache of bounded size. Decoding feeds token by token through a state
-machine that holds at most an unfinished UTF-8 sequence.
+tree; a token is stable, and leaves, once all open branches agree on it. The merge list bounds how far they can
+stay apart (``sufficient_lookahead``): tokens that end further back leave at the latest, so memory doesn't grow with
+the text. Every word goes through the transducer; a cache of bounded size in front of it remembers short ones.
+Ids and decoded text leave word by word into running hashes. Decoding feeds token by token through a state machine
+that holds at most an unfinished UTF-8 sequence.
 """
 
 from __future__ import annotations
@@ -14,6 +14,7 @@ from __future__ import annotations
 import codecs
 import functools
 import hashlib
+import itertools
 import json
 import unicodedata
 from collections.abc import Iterable, Iterator
@@ -25,8 +26,10 @@ from pyspark.sql import functions as F
 
 from fairseed.llm.packing import byte_alphabet
 
-#: Words of up to so many symbols are merged directly and may be cached.
-DIRECT = 48
+#: Words of up to so many characters may be cached.
+SHORT = 48
+#: Words whose ids and decoded text are held before they go into the hashes.
+HELD = 4096
 #: Entries of the word cache; beyond it the older half goes.
 CACHE = 300_000
 
@@ -54,14 +57,18 @@ class Transducer:
         # Symbols of a token: byte letters, the last with the word end if the token has it.
         self.longest = max(len(t.removesuffix(self.suffix) if self.suffix else t) for t in self.vocab)
         self.rules = len(merges)
+        # Ends of tokens, so that the search for the last token of a prefix stops early.
+        self.tails = {t[k:] for t in self.vocab for k in range(len(t.removesuffix(self.suffix) if self.suffix else t))}
+        self.lookahead = self.sufficient_lookahead()
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.cut = regex.compile("|".join(regex.escape(s) for s in sorted(self.special, key=len, reverse=True))) if self.special else None
         self.steps = self._steps(spec["normalizer"])
-        self.words = self._pattern(spec["pre_tokenizer"]).findall
+        self.words = self._pattern(spec["pre_tokenizer"]).finditer
         self.decoder = (spec["decoder"] or {}).get("type")
         self.old: dict[str, tuple[str, str]] = {}
         self.new: dict[str, tuple[str, str]] = {}
-        self.beside = functools.lru_cache(1 << 16)(self._beside)
+        self.beside = functools.lru_cache(1 << 18)(self._beside)
+        self.whole = functools.lru_cache(1 << 17)(self._whole)
 
     # ---- from text to words ----
     @staticmethod
@@ -114,44 +121,51 @@ class Transducer:
         """Whether two tokens can stand side by side: their joined symbols are encoded as just these two."""
         return self.merge(self.symbols(a) + self.symbols(b)) == [a, b]
 
+    def _whole(self, t: int) -> bool:
+        """Whether a token is the encoding of its own symbols."""
+        return self.merge(self.symbols(t)) == [t]
+
     def sufficient_lookahead(self) -> int:
         """Symbols after which a token can't change any more. A change travels left through one rule of the
         merge list at a time, each reaching back by a token at most and each rule used once."""
         return self.rules * self.longest
 
     def stream(self, data: Iterable[int]) -> Iterator[int]:
-        """Ids of one word given as bytes, each as soon as it is stable; memory is bounded by the lookahead."""
-        buffer: list[int] = []  # bytes not yet covered by emitted tokens
-        chain: list[int | None] = [None]  # last token of the encoding of each prefix of the buffer
+        """Ids of one word given as bytes, each as soon as it is stable. At most the lookahead and a few tokens are held."""
+        text = ""  # letters not yet covered by emitted tokens
+        chain: list[int | None] = [None]  # last token of the encoding of each prefix of the text
         reach: list[int] = [0]  # its length
         before: int | None = None  # the token emitted last
+        vocab, tails, longest, letter = self.vocab, self.tails, self.longest, self.letter
         source = iter(data)
         held = next(source, None)
         while held is not None:
             following = next(source, None)
-            buffer.append(held)
-            end = following is None
-            i = len(buffer)
-            chain.append(None)
-            reach.append(0)
-            name = ""
-            for n in range(1, min(i, self.longest) + 1):
-                name = self.letter[buffer[i - n]] + name
-                t = self.vocab.get(name + self.suffix if end else name)
-                if t is None or (n < i and chain[i - n] is None):
+            text += letter[held]
+            end = self.suffix if following is None else ""
+            i = len(text)
+            token, length = None, 0
+            for n in range(1, min(i, longest) + 1):
+                name = text[i - n :] + end
+                if name not in tails:
+                    break
+                t = vocab.get(name)
+                if t is None:
                     continue
                 left = chain[i - n] if n < i else before
-                if (left is None or self.beside(left, t)) and self.merge(self.symbols(t)) == [t]:
-                    chain[i], reach[i] = t, n
+                if (left is not None and self.beside(left, t) or left is None and n == i) and self.whole(t):
+                    token, length = t, n
                     break
+            chain.append(token)
+            reach.append(length)
             held = following
-            if end or i % (4 * self.longest) == 0:
-                keep = {i} if end else {p for p in range(max(0, i - self.longest + 1), i + 1) if chain[p] is not None or p == 0}
-                while len(keep) > 1:
-                    p = max(keep)
-                    keep.remove(p)
-                    keep.add(p - reach[p] if p else 0)
-                (stop,) = keep
+            if held is None or i % (4 * longest) == 0:
+                open_ = {i} if held is None else {p for p in range(max(0, i - longest + 1), i + 1) if chain[p] is not None or p == 0}
+                while len(open_) > 1 and max(open_) > i - self.lookahead:
+                    p = max(open_)
+                    open_.remove(p)
+                    open_.add(p - reach[p] if p else 0)
+                stop = max(open_)
                 out, p = [], stop
                 while p > 0:
                     out.append(chain[p])
@@ -159,14 +173,11 @@ class Transducer:
                 yield from reversed(out)
                 if stop:
                     before = chain[stop]
-                    del buffer[:stop]
+                    text = text[stop:]
                     chain, reach = [None, *chain[stop + 1 :]], [0, *reach[stop + 1 :]]
 
     def word(self, word: str) -> list[int]:
-        data = word.encode("utf-8", "replace")
-        if len(data) > DIRECT:
-            return list(self.stream(data))
-        return self.merge([*map(self.first.__getitem__, data[:-1]), self.last[data[-1]]])
+        return list(self.stream(word.encode("utf-8", "replace")))
 
     def _known(self, word: str) -> tuple[str, str]:
         """(ids as text, decoded text) of a word."""
@@ -174,7 +185,7 @@ class Transducer:
         if got is None:
             ids = self.word(word)
             got = (" ".join(map(str, ids)), self.decode(ids))
-        if len(word) <= DIRECT:
+        if len(word) <= SHORT:
             if len(self.new) >= CACHE // 2:
                 self.old, self.new = self.new, {}
             self.new[word] = got
@@ -197,25 +208,38 @@ class Transducer:
             if special:
                 out.append(self.special[piece])
             else:
-                for w in self.words(self.normalise(piece)):
-                    out += self.word(w)
+                for m in self.words(self.normalise(piece)):
+                    out += self.word(m[0])
         return out
 
-    def encode_text(self, text: str) -> tuple[int, str, str]:
-        """(number of ids, ids joined by spaces, decoded text), with the word cache."""
-        if self.decoder is not None:
-            ids = self.encode(text)
-            return len(ids), " ".join(map(str, ids)), self.decode(ids)
-        pairs: list[tuple[str, str]] = []
+    def parts(self, text: str) -> Iterator[tuple[list[str], list[str]]]:
+        """(ids as texts, decoded texts) of HELD words at a time. Only for tokenizers whose words decode on their own."""
+        new, known = self.new.get, self._known
         for special, piece in self.segments(text):
             if special:
-                pairs.append((str(self.special[piece]), piece))
+                yield [str(self.special[piece])], [piece]
                 continue
             words = self.words(self.normalise(piece))
-            new, known = self.new.get, self._known
-            pairs += [new(w) or known(w) for w in words]
-        ids = " ".join([p[0] for p in pairs])
-        return (ids.count(" ") + 1 if ids else 0), ids, " ".join([p[1] for p in pairs])
+            while own := [m[0] for m in itertools.islice(words, HELD)]:
+                pairs = [new(w) or known(w) for w in own]
+                yield [p[0] for p in pairs], [p[1] for p in pairs]
+
+    def digests(self, text: str) -> tuple[int, str, str]:
+        """(number of ids, SHA-256 of the ids joined by spaces, SHA-256 of the decoded text)."""
+        ids, back, n = hashlib.sha256(), hashlib.sha256(), 0
+        if self.decoder is not None:
+            own = self.encode(text)
+            ids.update(" ".join(map(str, own)).encode())
+            for piece in self.pieces(own):
+                back.update(piece.encode())
+            return len(own), ids.hexdigest(), back.hexdigest()
+        for of_ids, of_text in self.parts(text):
+            between = " " if n else ""
+            joined = " ".join(of_ids)
+            n += joined.count(" ") + 1
+            ids.update((between + joined).encode())
+            back.update((between + " ".join(of_text)).encode())
+        return n, ids.hexdigest(), back.hexdigest()
 
     # ---- from ids to text ----
     def pieces(self, ids: Iterable[int]) -> Iterator[str]:
@@ -256,10 +280,10 @@ def encode_digests(docs: DataFrame, tokenizer: str) -> DataFrame:
         for b in batches:
             n, ids, back = [], [], []
             for x in b.column(1):
-                k, i, d = t.encode_text(x.as_py() or "")
+                k, i, d = t.digests(x.as_py() or "")
                 n.append(k)
-                ids.append(hashlib.sha256(i.encode()).hexdigest())
-                back.append(hashlib.sha256(d.encode()).hexdigest())
+                ids.append(i)
+                back.append(d)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(back, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
