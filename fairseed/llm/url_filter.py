@@ -19,14 +19,17 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from fairseed.llm.boosting import Forest, fit_forest
-from fairseed.llm.common import LOWER, UPPER
+from fairseed.llm.common import LOWER, UPPER, hashed_share
 
 #: Fixed values: (host, path, verdict).
 RULES = (("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow"))
 #: Most URLs that training takes; larger tables give the ones whose hashed ids come first.
 SAMPLE = 20_000
 BLOCK_AT = 0.5
-SUFFIXES = ("com", "org", "net", "edu", "gov", "io", "info", "biz", "de", "fr", "es", "uk")
+#: Rows that a suffix counts as having beside its own, with the overall share of blocked ones.
+PRIOR = 4.0
+#: Parts of the sample for suffix statistics.
+PARTS = 5
 
 
 def split_url(url: Column) -> tuple[Column, Column]:
@@ -48,7 +51,7 @@ def rule_of(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
     return rule, verdict
 
 
-FEATURES = ("length", "host_length", "path_length", "depth", "labels", "digit_ratio", "host_digits", "hyphens", "entropy", "host_entropy", "parameters", "fragment", "secure", "vowel_ratio", "longest_label", "suffix_length", "suffix", "first_label", "language")
+FEATURES = ("length", "host_length", "path_length", "depth", "labels", "digit_ratio", "host_digits", "hyphens", "entropy", "host_entropy", "parameters", "fragment", "secure", "vowel_ratio", "longest_label", "suffix_length", "first_label", "first_part", "suffix_blocked", "suffix_seen", "pair_blocked", "pair_seen")
 
 
 def entropy(s: str) -> float:
@@ -56,39 +59,78 @@ def entropy(s: str) -> float:
     return -sum(c / n * math.log2(c / n) for c in Counter(s).values()) if n else 0.0
 
 
-def features(url: str | None) -> list[float]:
+def _host(url: str) -> str:
+    return re.split(r"[/?#]", url.partition("://")[2], maxsplit=1)[0].lower()
+
+
+def suffixes(url: str | None) -> tuple[str, str]:
+    """The last label of the host, and the last two."""
+    labels = [x for x in _host(url or "").split(".") if x]
+    return ".".join(labels[-1:]), ".".join(labels[-2:])
+
+
+def lexical(url: str | None) -> list[float]:
     u = url or ""
-    rest = u.partition("://")[2]
-    host = re.split(r"[/?#]", rest, maxsplit=1)[0].lower()
-    tail = rest[len(host):]
+    rest, host = u.partition("://")[2], _host(u)
+    tail = re.sub(r"(?s)^[^/?#]*", "", rest)
     path, query, fragment = (m := re.match(r"(?s)([^?#]*)(\?[^#]*)?(#.*)?", tail)).group(1), m.group(2) or "", m.group(3) or ""
     labels = [x for x in host.split(".") if x]
     letters = sum(c.isalpha() for c in host)
-    suffix = labels[-1] if labels else ""
     parts = [p for p in path.split("/") if p]
     return [
         len(u), len(host), len(path), len(parts), len(labels), sum(c.isdigit() for c in u) / max(1, len(u)), sum(c.isdigit() for c in host), host.count("-"), entropy(u), entropy(host),
-        (query.count("&") + 1) if len(query) > 1 else 0, float(bool(fragment)), float(u.startswith("https")), sum(c in "aeiou" for c in host) / max(1, letters), max(map(len, labels), default=0), len(suffix),
-        SUFFIXES.index(suffix) if suffix in SUFFIXES else len(SUFFIXES), len(labels[0]) if labels else 0, len(parts[0]) if parts else 0,
+        (query.count("&") + 1) if len(query) > 1 else 0, float(bool(fragment)), float(u.startswith("https")), sum(c in "aeiou" for c in host) / max(1, letters), max(map(len, labels), default=0), len(labels[-1]) if labels else 0,
+        len(labels[0]) if labels else 0, len(parts[0]) if parts else 0,
     ]
 
 
+@dataclass
+class SuffixStats:
+    """How many labelled URLs end in a suffix, and how many of them are blocked; bounded by the sample."""
+
+    seen: dict[str, tuple[int, int]]
+    share: float
+
+    @classmethod
+    def learn(cls, urls: list[str | None], y: np.ndarray) -> SuffixStats:
+        seen: dict[str, tuple[int, int]] = {}
+        for u, blocked in zip(urls, y, strict=True):
+            for s in suffixes(u):
+                n, b = seen.get(s, (0, 0))
+                seen[s] = n + 1, b + int(blocked)
+        return cls(seen, float(y.mean()) if len(y) else 0.0)
+
+    def features(self, url: str | None) -> list[float]:
+        """Smoothed share of blocked URLs and logarithm of the count, for both suffixes."""
+        out = []
+        for s in suffixes(url):
+            n, b = self.seen.get(s, (0, 0))
+            out += [(b + PRIOR * self.share) / (n + PRIOR), math.log1p(n)]
+        return out
+
+
 @dataclass
 class UrlModel:
     forest: Forest
+    stats: SuffixStats
 
     def block_scores(self, urls: list[str | None]) -> np.ndarray:
-        return self.forest.score(np.array([features(u) for u in urls], float).reshape(len(urls), len(FEATURES)))
+        return self.forest.score(np.array([lexical(u) + self.stats.features(u) for u in urls], float).reshape(len(urls), len(FEATURES)))
 
 
 def train(pages: DataFrame, limit: int = SAMPLE, rules=RULES) -> UrlModel:
-    """Learn from at most ``limit`` URLs that the rules decide."""
+    """Learn from about ``limit`` URLs that the rules decide, fewer than twice as many, chosen by hash."""
     host, path = split_url(F.col("url"))
     _, verdict = rule_of(host, path, rules)
     known = pages.select("url", (verdict == "block").cast("int").alias("_y")).where("_y is not null")
-    rows = known.orderBy(F.xxhash64("url"), "url").limit(limit).collect()
-    x = np.array([features(r["url"]) for r in rows], float).reshape(len(rows), len(FEATURES))
-    return UrlModel(fit_forest(x, np.array([r["_y"] for r in rows], float)))
+    rows = sorted(hashed_share(known, F.col("url"), limit).distinct().limit(2 * limit).collect())
+    urls, y = [r["url"] for r in rows], np.array([r["_y"] for r in rows], float)
+    # The statistics of a row come from the other parts of the sample, so that they don't hold its own label.
+    part = np.arange(len(rows)) % PARTS
+    others = [SuffixStats.learn([u for u, k in zip(urls, part, strict=True) if k != p], y[part != p]) for p in range(PARTS)]
+    x = np.array([lexical(u) + others[k].features(u) for u, k in zip(urls, part, strict=True)], float).reshape(len(rows), len(FEATURES))
+    x[:, -3::2] = np.log1p(np.expm1(x[:, -3::2]) * PARTS / (PARTS - 1))  # counts as in the whole sample
+    return UrlModel(fit_forest(x, y), SuffixStats.learn(urls, y))
 
 
 def judge(pages: DataFrame, model: UrlModel | None = None, rules=RULES) -> DataFrame:
