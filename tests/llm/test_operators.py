@@ -9,9 +9,10 @@ from collections import Counter, defaultdict
 import numpy as np
 from fairseed import _tokenizer_assets
 import pytest
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from fairseed.llm import bpe, exact_dedup, ngram_join, packing, pii, quality_gam, quality_rules, suffix_dedup, toxicity, url_filter
+from fairseed.llm import bpe, common, exact_dedup, ngram_join, packing, pii, quality_gam, quality_rules, suffix_dedup, text_stats, toxicity, url_filter
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 BYTE, PIECE = _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("word_bpe_49k.json")
@@ -21,6 +22,15 @@ def lower(t):
     return re.sub("[A-Z]", lambda m: m[0].lower(), t or "")
 
 
+def thue_morse(letters, n=9):
+    """Two different words that a polynomial hash modulo a power of two cannot tell apart."""
+    bits = [bin(k).count("1") % 2 for k in range(2**n)]
+    return "".join(letters[b] for b in bits), "".join(letters[1 - b] for b in bits)
+
+
+ONE, TWO = thue_morse("te")
+
+
 def texts(df):
     return [(r["doc_id"], r["text"]) for r in df.select("doc_id", "text").collect()]
 
@@ -101,11 +111,23 @@ def test_ngram_join_drifting_copies(spark):
 def test_ngram_join_odd(odd, empty):
     got = {(r["doc_id"], r["n_shingles"], r["component_id"]) for r in ngram_join.similar_groups(odd, ngram_join.Rule(4, 85)).collect()}
     by = {i: c for i, _, c in got}
+    assert Counter(i for i, _, _ in got) == Counter({i for i, _ in texts(odd)})
     assert by[1] == by[9] == 1 and by[5] == by[6] == 5 and by[2] == 2 and by[3] == 3 and (2, 0, 2) in got and (7, 1, 7) in got
     assert ngram_join.similar_groups(empty).count() == 0
     assert "score" in ngram_join.keep_one(odd).columns
 
 
+def test_words_that_weak_hashes_confuse(spark):
+    """Unlike words stay unlike: as n-grams, as repeated words, and as bytes that seem to repeat."""
+    df = spark.createDataFrame([(1, f"{ONE} same words here"), (2, f"{TWO} same words here"), (3, f"{ONE} same words here")], "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in ngram_join.similar_groups(df, ngram_join.Rule(4, 85)).collect()}
+    assert got == {1: 1, 2: 2, 3: 1}
+    assert text_stats.statistics(f"{ONE} one two {TWO} one two".encode())[0][4] == 0
+    assert text_stats.statistics(f"{ONE} one two {ONE} one two".encode())[0][4] == 6
+    rows = [(k, x) for k, x in enumerate([ONE, TWO, TWO + ONE, "x" + ONE, ONE + TWO + ONE, TWO + "y", ONE, TWO] + [f"{k}" + ONE for k in range(5)])]
+    assert digest_rows(spark.createDataFrame(rows, "doc_id long, text string").repartition(1)) == repeats_by_force(rows, 400)
+
+
 # ---- suffix dedup ----
 def repeats_by_force(rows, n):
     seen, cover = defaultdict(list), {}
@@ -133,6 +155,24 @@ def test_suffix_dedup(corpus):
     assert digest_rows(corpus) == repeats_by_force(texts(corpus), 400)
 
 
+def shared_passages(rows, n=51):
+    seen = defaultdict(set)
+    for i, t in rows:
+        w = (t or "").encode().split()
+        for k in range(len(w) - n + 1):
+            seen[tuple(w[k : k + n])].add((i, t))
+    return {i for v in seen.values() if len(v) > 1 for i, _ in v}
+
+
+def test_shared_passages(spark, corpus, odd):
+    """Passages of more than 50 words are found at any place and of any length in bytes; 50 words are not enough."""
+    short = " ".join("abcdefghij"[k % 10] * (1 + k // 10) for k in range(51))
+    rows = [(k, f"x{k} " * (k % 7) + (short if k % 3 else short.rsplit(" ", 1)[0]) + f" y{k}" * (k % 5)) for k in range(60)]
+    rows += [(100, short + " " + short), (None, "z " + short), (101, "only " * 200), (102, "once " * 200 + short)]
+    for df in (corpus.select("doc_id", "text"), odd.select("doc_id", "text"), spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame([(1, short + " " + short), (1, short + " " + short)], "doc_id long, text string")):
+        assert {r["doc_id"] for r in suffix_dedup.digests(df).where("shares_passage").collect()} == shared_passages(texts(df))
+
+
 def test_suffix_dedup_odd(spark, odd, empty):
     small = odd.where("doc_id is null or doc_id not in (5, 6)")
     assert digest_rows(small) == repeats_by_force(texts(small), 400)
@@ -195,6 +235,10 @@ def test_quality_rules(corpus, labels, odd, empty):
         lines = [x for x in t.split("\n") if WORD.search(x)]
         assert (r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"]) == (len(w), sum(map(len, w)), sum(c in "#*$%&|<>" for c in t), len(lines) - len(set(lines)), len(mark))
         assert r["base_failed"] == (len(w) < 50 or 100 * len(mark) > 50 * len(w)) and not (r["base_failed"] and r["kept"])
+    got = {r["doc_id"]: r for r in quality_rules.apply_rules(odd, model).collect()}
+    assert quality_rules.apply_rules(odd, model).count() == odd.count() and got[2]["n_words"] == got[3]["n_words"] == got[4]["word_chars"] == 0
+    assert all(r["base_failed"] and not r["kept"] for i, r in got.items() if i not in (5, 6)) and got[5]["n_words"] == 30_000 and got[8]["word_chars"] == 5000
+    assert got[5][1:] == got[6][1:]
     assert quality_rules.quality_rules(odd, labels).count() == odd.count()
     assert quality_rules.quality_rules(empty, labels.limit(0)).count() == 0
 
@@ -206,6 +250,16 @@ def test_isolation_forest_finds_outliers():
     assert s[500:].min() > np.quantile(s[:500], 0.95)
 
 
+def test_quality_rules_held_out(spark, labels):
+    """Labels set thresholds only, and documents that no one learned from are told apart."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    lab = spark.read.parquet("/root/testdata/sf0.1/labels.parquet")
+    y = {r["doc_id"]: r["quality"] for r in lab.collect() if binascii.crc32(str(r["doc_id"]).encode()) % 3 == 1}
+    got = [(r["kept"], y[r["doc_id"]]) for r in quality_rules.quality_rules(docs, lab).where("not base_failed").collect() if r["doc_id"] in y]
+    good, bad = [k for k, q in got if q], [k for k, q in got if not q]
+    assert sum(good) >= 0.97 * len(good) and sum(bad) <= 0.2 * len(bad)
+
+
 # ---- classifiers ----
 def auc(score, y):
     order = np.argsort(score)
@@ -214,6 +268,32 @@ def auc(score, y):
     return (r[y == 1].mean() - r[y == 0].mean()) / len(y) + 0.5
 
 
+def check_scores(odd, scored, least):
+    """A score for each row, equal ones for equal texts, and null like empty."""
+    got = [(r["doc_id"], r["score"], r["predicted"]) for r in scored.collect()]
+    assert sorted(map(str, (i for i, _, _ in got))) == sorted(str(i) for i, _ in texts(odd))
+    assert all(0 <= s <= 1 and p == int(s >= least) for _, s, p in got)
+    by = {i: s for i, s, _ in got}
+    assert by[2] == by[3] and by[5] == by[6] and len({s for i, s, _ in got if i == 7}) == 1
+
+
+def test_toxicity_on_real_labels(spark):
+    docs, lab = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    y = {r["doc_id"]: r["toxic"] for r in lab.collect() if binascii.crc32(str(r["doc_id"]).encode()) % 3 == 1}
+    got = [(r["predicted"], y[r["doc_id"]]) for r in toxicity.toxicity(docs, lab).collect() if r["doc_id"] in y]
+    assert sum(p for p, t in got if t) >= 0.75 * sum(t for _, t in got) and sum(p for p, t in got if not t) <= 0.01 * len(got)
+
+
+def test_a_repeated_labelled_row_counts_once(spark):
+    docs = spark.createDataFrame([(2, f"text {k % 3}") for k in range(3000)] + [(3, "other"), (None, "none")], "doc_id long, text string")
+    lab = spark.createDataFrame([(2, 1), (2, 0), (3, 0), (None, 1), (4, None)], "doc_id long, quality int")
+    learned = {k for k in (2, 3) if binascii.crc32(str(k).encode()) % 3 != 1}
+    got = common.labelled_sample(docs, lab, "quality", 10).collect()
+    assert {r["doc_id"] for r in got} == learned and len(got) == len(learned)
+    wide = spark.range(20_000).select(F.col("id").alias("doc_id"), F.lit(1).alias("quality"), F.lit("x").alias("text"))
+    assert 800 <= common.labelled_sample(wide.select("doc_id", "text"), wide.select("doc_id", "quality"), "quality", 1000).count() <= 1000
+
+
 def test_quality_held_out(spark, labels, odd, empty):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     got = {r["doc_id"]: r for r in quality_gam.quality(docs, labels).collect()}
@@ -221,7 +301,7 @@ def test_quality_held_out(spark, labels, odd, empty):
     ids = sorted(set(y) & set(got))
     assert auc(np.array([got[i]["score"] for i in ids]), np.array([y[i] for i in ids])) > 0.9
     assert all(0 <= r["score"] <= 1 and r["predicted"] == (r["score"] >= 0.5) for r in got.values())
-    assert quality_gam.quality(odd, labels).count() == odd.count()
+    check_scores(odd, quality_gam.quality(odd, labels), 0.5)
     assert quality_gam.quality(empty, labels.limit(0)).count() == 0
 
 
@@ -239,7 +319,7 @@ def test_toxicity(spark, labels, odd, empty):
     out = toxicity.toxicity(docs, spark.createDataFrame(lab, "doc_id long, quality int, toxic int")).collect()
     held = [r for r in out if binascii.crc32(str(r["doc_id"]).encode()) % 3 == 1]
     assert sum(r["predicted"] == (r["doc_id"] % 5 == 0) for r in held) >= 0.95 * len(held)
-    assert toxicity.toxicity(odd, labels).count() == odd.count()
+    check_scores(odd, toxicity.toxicity(odd, labels), 0.7)
     assert toxicity.toxicity(empty, labels.limit(0)).count() == 0
 
 
@@ -261,12 +341,20 @@ def check_packing(df):
     for i, x in texts(df):
         want[i] += len(t.encode(x or "", add_special_tokens=False).ids) + 1
     assert {i: sum(r["length"] for r in rs) for i, rs in pieces.items()} == dict(want)
+    copies = Counter(i for i, _ in texts(df))
+    for i, rs in pieces.items():  # each id lies in as many pieces as there are rows of its document
+        size = rs[0]["doc_tokens"]
+        if copies[i] == 1 or len({r["doc_tokens"] for r in rs}) == 1:
+            held = np.zeros(size, int)
+            for r in rs:
+                held[r["start"] : r["start"] + r["length"]] += 1
+            assert (held == copies[i]).all()
     return t, pieces
 
 
 def test_packing(corpus, odd, empty):
     t, pieces = check_packing(corpus)
-    for i, x in texts(corpus)[:50]:
+    for i, x in texts(corpus):
         ids = np.array([*t.encode(x or "", add_special_tokens=False).ids, 0], "<u4")
         assert [(r["ids_crc32"], r["doc_tokens"]) for r in sorted(pieces[i], key=lambda r: r["start"])] == [(zlib.crc32(ids[r["start"] : r["start"] + r["length"]].tobytes()), len(ids)) for r in sorted(pieces[i], key=lambda r: r["start"])]
     check_packing(odd)
@@ -294,10 +382,12 @@ def test_bpe_matches_the_library(spark, corpus, odd, empty):
     fuzz = ["".join(rng.choice(list("abAB \n\t\x85.,éÉΣσİ1２漢😀#|'s"), 40)) for _ in range(200)] + ["a" * n for n in (47, 48, 49, 200, 3000)] + ["x<|endoftext|>Y", "", "thethe" * 80]
     for x in fuzz + [x or "" for _, x in texts(odd)] + [x or "" for _, x in texts(corpus)[:60]]:
         want = h.encode(x, add_special_tokens=False).ids
-        n, ids, back = t.encode_text(x)
-        assert (n, ids, back) == (len(want), " ".join(map(str, want)), h.decode(want, skip_special_tokens=False))
+        sha = [hashlib.sha256(v.encode()).hexdigest() for v in (" ".join(map(str, want)), h.decode(want, skip_special_tokens=False))]
+        assert t.digests(x) == (len(want), *sha)
         assert len(x) > 3000 or t.encode(x) == want
-    assert bpe.encode_digests(odd, PIECE).count() == odd.count() and bpe.encode_digests(empty, PIECE).count() == 0
+    got = Counter((r["doc_id"], r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) for r in bpe.encode_digests(odd, PIECE).collect())
+    assert got == Counter((i, *t.digests(x or "")) for i, x in texts(odd)) and (3, 0, *[hashlib.sha256(b"").hexdigest()] * 2) in got
+    assert bpe.encode_digests(empty, PIECE).count() == 0
     back = {r["doc_id"]: r["text"] for r in bpe.decode_ids(bpe.encode_ids(odd.where("doc_id = 1"), PIECE), PIECE).collect()}
     assert back[1].startswith("some</w> plain</w>")
 
@@ -385,9 +475,30 @@ def test_pii_accounts_before_other_words(spark):
 
 
 def test_running_starts_of_many_matches(spark):
-    t = "x@y.zz " * 900
-    r = pii.detect(spark.createDataFrame([(1, t)], "doc_id long, text string")).first()
-    assert r["n_email"] == 900 and r["spans"].endswith(f"email:{899 * 7}:{899 * 7 + 6}")
+    n = 10_000
+    df = spark.createDataFrame([(1, "x@y.zz " * n)], "doc_id long, text string")
+    r = pii.detect(df).first()
+    assert r["n_email"] == n and r["spans"].endswith(f"email:{(n - 1) * 7}:{(n - 1) * 7 + 6}")
+    assert pii.redact(df).first()["text"] == "[email] " * n
+    rng = np.random.default_rng(4)
+    parts = ["a@b.cc", "1.2.3.4", "4111 1111 1111 1111", "+1 555 123 4567", "é漢😀", "word", "999.1.1.1", "x_y@z.org.", "IBAN DE89370400440532013000", "password=abcdefgh12"]
+    rows = [(k, " ".join(rng.choice(parts, int(rng.integers(250, 800))))) for k in range(6)]
+    for r in pii.detect(spark.createDataFrame(rows, "doc_id long, text string")).collect():
+        want = base_spans(rows[r["doc_id"]][1])
+        assert [s for s in r["spans"].split(",") if s.split(":")[0] in ("email", "ip", "card", "phone")] == [f"{k}:{a}:{b}" for a, _, k, b in want]
+
+
+def test_overlapping_spans_are_redacted_together(spark):
+    rows = [(1, "to +1 555 123 4567@x.org now"), (2, "4111 1111 1111 1111.2.3.4 x"), (3, "é" * 9000 + " a@b.cc " + "漢" * 9000), (4, None), (5, "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    spans = {r["doc_id"]: [tuple(map(int, s.split(":")[1:])) for s in r["spans"].split(",") if s] for r in pii.detect(df).collect()}
+    for r in pii.redact(df).collect():
+        text, at, out = rows[r["doc_id"] - 1][1], 0, ""
+        for a, b in spans[r["doc_id"]]:
+            if a >= at:
+                out += text[at:a] + "[]"
+            at = max(at, b)
+        assert text is None and r["text"] is None or re.sub(r"\[\w+\]", "[]", r["text"]) == out + text[at:]
 
 
 # ---- URLs ----
@@ -401,6 +512,29 @@ def test_urls(spark):
     assert url_filter.judge(df.limit(0)).count() == 0
 
 
+def url_by_hand(url):
+    """Host, path and rule of a URL, without regular expressions."""
+    if url is None or "://" not in url:
+        return "", "", None, None
+    rest = url[url.index("://") + 3 :]
+    end = min([rest.index(c) for c in "/?#" if c in rest], default=len(rest))
+    host, rest = lower(rest[:end]), rest[end:]
+    path = rest[: min([rest.index(c) for c in "?#" if c in rest], default=len(rest))]
+    fit = [(h + p, v) for h, p, v in (("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow")) if ("." + host).endswith("." + h) and path.startswith(p)]
+    return host, path, *max(fit, key=lambda r: len(r[0]), default=(None, None))
+
+
+def test_rules_over_all_pages(spark):
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet").select("page_id", "url")
+    first = pages.first()["page_id"]
+    more = [(first, "http://a.net/x"), (first, "http://a.net/x"), (None, None), (None, "HTTP://Q.ORG/fr/?a=1#b"), (10**9, "http://h.net/" + "y" * 200_000), (10**9 + 1, "a" * 100_000), (10**9 + 2, "://"), (10**9 + 3, "x://É.NET/"), (10**9 + 4, "http://a\nb.net/\n?"), (10**9 + 5, "a://b://c.net/")]
+    df = pages.unionByName(spark.createDataFrame(more, "page_id long, url string")).withColumn("host", F.lit(None)).withColumn("verdict", F.lit(3))
+    got = Counter((r["page_id"], r["host"], r["path"], r["rule"]) for r in url_filter.judge(df).collect())
+    assert got == Counter((i, *url_by_hand(u)[:3]) for i, u in df.select("page_id", "url").collect())
+    known = {(i, url_by_hand(u)[3]) for i, u in df.select("page_id", "url").collect()}
+    assert all((r["page_id"], r["verdict"]) in known for r in url_filter.judge(df).where("rule is not null").collect())
+
+
 def test_url_model_learns_the_rules(spark):
     pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
     model = url_filter.train(pages)
