@@ -22,6 +22,7 @@ document holds too, whatever its length in bytes; buckets and blocks are made in
 
 from __future__ import annotations
 
+import functools
 import hashlib
 from collections.abc import Iterator
 
@@ -30,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from fairseed.llm.common import Scratch, cut, digest_pair, mix64, shingle_hashes, tidy_shuffles, word_hashes, words_of
+from fairseed.llm.common import Scratch, cut, digest_pair, mix64, new_key, step_by_step, word_hashes
 
 #: Length of a string that counts, and of the gram that leads it.
 LENGTH, GRAM = 400, 64
@@ -370,90 +371,97 @@ def _sort_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 
 # ---- passages of words -------------------------------------------------------------------------
-_PASSAGE = "akey long, h1 long, h2 long, doc_id long, th long, start long, count long"
-_WINDOW = "w1 long, w2 long, doc_id long, th long"
+#: A text is known by its hash here; equal texts are one.
+_LEAD = "akey long, h long, th long"
 #: Start of a row that says that its document holds a shared passage.
 SHARED = -1
 
 
-def word_blocks(hashes: np.ndarray) -> Iterator[tuple[int, int, int, int, int]]:
-    """(gram key, two halves of the block's digest, first word, windows) for each run of windows that one gram leads."""
-    for at in range(0, max(1, len(hashes) - WORDS + 1), PIECE):
-        part = hashes[at : at + PIECE + WORDS - 1]
+class RunHashes:
+    """Hashes of runs of words: those of runs of 2**k words are mixed from two halves, others from such runs."""
+
+    def __init__(self, words: np.ndarray, most: int):
+        self.levels = [words]
+        while 2 << (len(self.levels) - 1) <= min(most, len(words)):
+            half, step = self.levels[-1], 1 << (len(self.levels) - 1)
+            with np.errstate(over="ignore"):
+                self.levels.append(mix64(half[:-step] * np.uint64(_BASE) + half[step:]))
+
+    def of(self, start: np.ndarray, length: np.ndarray) -> np.ndarray:
+        at, out = start.copy(), length.astype(np.uint64)
+        for k in range(len(self.levels) - 1, -1, -1):
+            has = (length >> k & 1).astype(bool)
+            with np.errstate(over="ignore"):
+                out[has] = mix64(out[has] * np.uint64(_BASE) + self.levels[k][at[has]])
+            at[has] += 1 << k
+        return out
+
+
+def word_blocks(words: np.ndarray) -> Iterator[tuple[RunHashes, np.ndarray, np.ndarray, np.ndarray]]:
+    """(hashes, gram key, first word, windows) of the runs of windows that one gram leads, for each piece of a text."""
+    for at in range(0, max(1, len(words) - WORDS + 1), PIECE):
+        part = words[at : at + PIECE + WORDS - 1]
         n = len(part) - WORDS + 1
         if n < 1:
             return
-        grams = shingle_hashes(part, WORD_GRAM)
+        runs = RunHashes(part, 2 * WORDS)
+        grams = runs.levels[WORD_GRAM.bit_length() - 1]
         anchor = leads(grams, WORDS - WORD_GRAM + 1)
         start = np.flatnonzero(np.diff(anchor, prepend=-1))
-        count = np.diff(start, append=n)
-        raw = part.tobytes()
-        for s, c, k in zip(start.tolist(), count.tolist(), grams[anchor[start]].view(np.int64).tolist(), strict=True):
-            yield k, *digest_pair(raw[8 * s : 8 * (s + c + WORDS - 1)]), s + at, c
+        yield runs, grams[anchor[start]], start, np.diff(start, append=n)
 
 
-def _send_passages(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """A block that a task meets in a third document is not sent again: that document surely shares it."""
-    names = [x.split()[0] for x in _PASSAGE.split(", ")]
-    first: dict[tuple[int, int], tuple] = {}
-    again: set[tuple[int, int]] = set()
+def _send_leads(batches: Iterator[pa.RecordBatch], key: int) -> Iterator[pa.RecordBatch]:
+    seen: set[int] = set()
     for b in batches:
-        rows: list[tuple] = []
-        for doc, th, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
-            sure = False
-            for akey, h1, h2, s, c in word_blocks(word_hashes(words_of(x.as_py()))):
-                before = first.setdefault((h1, h2), (doc, th))
-                if (h1, h2) in again:
-                    sure = sure or before != (doc, th)
-                    if before != (doc, th):
-                        continue
-                elif before != (doc, th):
-                    again.add((h1, h2))
-                rows.append((akey, h1, h2, doc, th, s, c))
-            if sure:
-                rows.append((0, 0, 0, doc, th, SHARED, 0))
-            if len(first) > 1 << 20:
-                first, again = {}, set()
-        if rows:
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names=names)
-
-
-def _passage_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    names = [x.split()[0] for x in _WINDOW.split(", ")]
-    for b in batches:
-        for x, doc, th, found in zip(b.column("_text"), b.column("doc_id").to_pylist(), b.column("th").to_pylist(), b.column("found").to_pylist(), strict=True):
-            raw = word_hashes(words_of(x.as_py())).tobytes()
-            out = list({digest_pair(raw[8 * k : 8 * (k + WORDS)]) for f in found for k in range(f["start"], f["start"] + f["count"])})
-            yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in out], pa.int64()), pa.array([w for _, w in out], pa.int64()), pa.array([doc] * len(out), pa.int64()), pa.array([th] * len(out), pa.int64())], names=names)
+        out: list[list[np.ndarray]] = [[], [], []]
+        for th, x in zip(b.column(1).to_pylist(), b.column(2), strict=True):
+            if th in seen:
+                continue
+            if len(seen) < 1 << 20:
+                seen.add(th)
+            for runs, gram, start, count in word_blocks(word_hashes(x.as_py(), key)):
+                for o, v in zip(out, (gram, runs.of(start, count + WORDS - 1), np.full(len(gram), th, np.int64)), strict=True):
+                    o.append(v)
+        if out[0]:
+            yield pa.RecordBatch.from_arrays(_ints([np.concatenate(o) for o in out]), names=["akey", "h", "th"])
 
 
-def _several(*more: Column) -> Column:
-    """Whether rows come from more than one document, and differ in ``more``."""
-    doc = F.coalesce("doc_id", F.lit(-(1 << 63)))
-    out = (F.min(doc) != F.max(doc)) | (F.min("th") != F.max("th"))
-    for c in more:
-        out = out & (F.min(c) != F.max(c))
-    return out
+def _send_windows(batches: Iterator[pa.RecordBatch], key: int) -> Iterator[pa.RecordBatch]:
+    """The windows that the grams ``keys`` of a text lead, each with its gram."""
+    for b in batches:
+        for th, x, keys in zip(b.column("th").to_pylist(), b.column("_text"), b.column("keys"), strict=True):
+            wanted = np.sort(keys.values.to_numpy().view(np.uint64))
+            for runs, gram, start, count in word_blocks(word_hashes(x.as_py(), key)):
+                mine = wanted[np.minimum(np.searchsorted(wanted, gram), len(wanted) - 1)] == gram
+                gram, start, count = gram[mine], start[mine], count[mine]
+                first = np.repeat(start, count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+                rows = np.unique(np.stack([np.repeat(gram, count), runs.of(first, np.full(len(first), WORDS))]), axis=1) if len(first) else np.zeros((2, 0), np.uint64)
+                yield pa.RecordBatch.from_arrays(_ints([rows[0], rows[1], np.full(rows.shape[1], th, np.int64)]), names=["akey", "h", "th"])
 
 
 def passages(docs: DataFrame, scratch: Scratch) -> DataFrame:
     """(doc_id, th) of the documents that hold WORDS words in a row that another document holds too. Words are runs of
     bytes between blanks; rows that agree in id and text are one document.
 
-    Windows are led by their least gram. Blocks that two documents share settle them; of grams that lead different
-    blocks in several documents the windows meet one by one."""
-    texts = _texts(docs)
-    sent = scratch.keep(texts.mapInArrow(_send_passages, _PASSAGE))
-    rows = sent.where(f"start <> {SHARED}")
-    equal = rows.groupBy("h1", "h2").agg(_several().alias("_same")).where("_same").select("h1", "h2")
-    sure = rows.join(equal, ["h1", "h2"], "left_semi").select("doc_id", "th").unionByName(sent.where(f"start = {SHARED}").select("doc_id", "th")).distinct()
-    unlike = rows.groupBy("akey").agg(_several(F.xxhash64("h1", "h2")).alias("_unlike")).where("_unlike").select("akey")
-    found = rows.join(unlike, "akey", "left_semi").groupBy(F.col("doc_id").alias("_id"), F.col("th").alias("_th")).agg(F.collect_list(F.struct("start", "count")).alias("found"))
-    windows = scratch.keep(texts.join(found, _same(), "inner").select("_text", "doc_id", "th", "found").mapInArrow(_passage_windows, _WINDOW))
-    shared = windows.groupBy("w1", "w2").agg(_several().alias("_same")).where("_same").select("w1", "w2")
-    late = windows.join(shared, ["w1", "w2"], "left_semi").select("doc_id", "th")
-    out = scratch.keep(sure.unionByName(late).distinct())
-    scratch.drop(sent, windows)
+    Windows are led by their least gram, as strings are. Blocks that two texts share, by gram and hash, settle both;
+    windows meet one by one only where a gram leads different blocks and one of their texts is not settled yet."""
+    texts, key = _texts(docs), new_key()
+    rows = scratch.keep(texts.mapInArrow(functools.partial(_send_leads, key=key), _LEAD))
+    blocks_ = scratch.keep(rows.groupBy("akey", "h").agg(F.min("th").alias("lo"), F.max("th").alias("hi")))
+    sure = scratch.keep(rows.join(blocks_.where("lo <> hi").select("akey", "h"), ["akey", "h"], "left_semi").select("th").distinct())
+    unlike = blocks_.groupBy("akey").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.count("*").alias("n")).where("n > 1 and lo <> hi").select("akey")
+    met = scratch.keep(rows.join(unlike, "akey", "left_semi").select("akey", "th").distinct().join(sure.withColumn("_sure", F.lit(True)), "th", "left"))
+    open_ = met.groupBy("akey").agg(F.count_if(F.col("_sure").isNull()).alias("n")).where("n > 0").select("akey")
+    keys = met.join(open_, "akey", "left_semi").groupBy(F.col("th").alias("_th")).agg(F.collect_list("akey").alias("keys"))
+    windows = scratch.keep(texts.join(keys, F.col("th") == F.col("_th")).select("th", "_text", "keys").mapInArrow(functools.partial(_send_windows, key=key), _LEAD))
+    same = windows.groupBy("akey", "h").agg(F.min("th").alias("lo"), F.max("th").alias("hi")).where("lo <> hi").select("akey", "h")
+    late = windows.join(same, ["akey", "h"], "left_semi").select("th")
+    # Copies of a text that is long enough share all of it.
+    owners = texts.select("doc_id", "th").distinct()
+    copies = owners.groupBy("th").agg(F.count("*").alias("n")).where("n > 1").select("th").join(rows.select("th").distinct(), "th", "left_semi")
+    out = scratch.keep(owners.join(sure.unionByName(late).unionByName(copies).distinct(), "th", "left_semi").select("doc_id", "th"))
+    scratch.drop(rows, blocks_, sure, met, windows)
     return out
 
 
@@ -504,7 +512,7 @@ def _same() -> Column:
 
 
 def _with_runs(docs: DataFrame, words: bool = False) -> DataFrame:
-    with Scratch(docs.sparkSession) as scratch, tidy_shuffles(docs.sparkSession):
+    with Scratch(docs.sparkSession) as scratch, step_by_step(docs.sparkSession):
         found = repeated_runs(docs, scratch)
         if words:
             found = found.unionByName(passages(docs, scratch).withColumns({"start": F.lit(SHARED).cast("long"), "count": F.lit(0).cast("long")}))
