@@ -6,6 +6,7 @@ import binascii
 import contextlib
 import hashlib
 import os
+import secrets
 import struct
 import tempfile
 import uuid
@@ -82,21 +83,19 @@ def batch_of(schema: pa.Schema, columns: Iterable) -> pa.RecordBatch:
 
 
 # ---- word hashes ------------------------------------------------------------------------------
-class _WordHashes(dict):
-    """64-bit BLAKE2 digests of words; at most ``most`` are remembered."""
+_SEP = np.zeros(256, bool)
+_SEP[[9, 10, 11, 12, 13, 32]] = True
+#: Masks of the first 0 to 8 bytes of a little-endian number.
+_FIRST = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
+#: Words of more bytes are hashed one by one.
+_LONG = 256
+#: For hashes that are only compared within this process.
+LOCAL_KEY = secrets.randbits(64)
 
-    most = 1 << 18
 
-    def __missing__(self, word: bytes) -> int:
-        h = int.from_bytes(hashlib.blake2b(word, digest_size=8).digest(), "little")
-        if len(word) <= 64:
-            if len(self) >= self.most:
-                self.clear()
-            self[word] = h
-        return h
-
-
-_hash_of = _WordHashes().__getitem__
+def new_key() -> int:
+    """A key that no one could know when the texts were written, so that no texts are made to collide."""
+    return secrets.randbits(64)
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -107,14 +106,32 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def words_of(data: bytes) -> list[bytes]:
-    """The words of a text: ``bytes.split`` separates at blanks and the control characters 9 to 13 and at nothing else."""
-    return data.split()
-
-
-def word_hashes(words: list[bytes]) -> np.ndarray:
-    """A 64-bit hash of each word, in order. Different words collide only if their BLAKE2 digests do."""
-    return np.fromiter(map(_hash_of, words), np.uint64, len(words))
+def word_bounds(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends of the words: runs of bytes other than blanks and the control characters 9 to 13."""
+    edge = np.flatnonzero(np.diff(_SEP[np.frombuffer(data, np.uint8)], prepend=True, append=True))
+    return edge[::2], edge[1::2]
+
+
+def word_hashes(data: bytes, key: int, bounds: tuple[np.ndarray, np.ndarray] | None = None) -> np.ndarray:
+    """A keyed 64-bit hash of each word, in order: eight bytes at a time through ``mix64``, so that equal sums of bytes, or of
+    their multiples, mean nothing."""
+    start, end = bounds or word_bounds(data)
+    length = end - start
+    padded = data + bytes(8)
+    lanes = np.ndarray((len(padded) - 7,), "<u8", padded, 0, (1,))
+    secret = np.uint64(key)
+    h = mix64(length.astype(np.uint64) ^ secret)
+    row = np.flatnonzero(length <= _LONG)
+    at = 0
+    while len(row):
+        lane = lanes[start[row] + at] & _FIRST[np.minimum(length[row] - at, 8)]
+        with np.errstate(over="ignore"):
+            h[row] = mix64((h[row] ^ lane) * np.uint64(0x9E3779B97F4A7C15) + secret)
+        at += 8
+        row = row[length[row] > at]
+    for k in np.flatnonzero(length > _LONG).tolist():
+        h[k] = int.from_bytes(hashlib.blake2b(data[start[k] : end[k]], digest_size=8, key=key.to_bytes(8, "little")).digest(), "little")
+    return h
 
 
 def digest_pair(data: bytes) -> tuple[int, int]:
@@ -172,12 +189,18 @@ def remove(spark: SparkSession, *paths: str) -> None:
 
 
 @contextlib.contextmanager
-def tidy_shuffles(spark: SparkSession) -> Iterator[None]:
-    """Inside, the shuffle files of a step go as soon as its result is written."""
-    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-    before = spark.conf.get(key, "false")
-    spark.conf.set(key, "true")
+def step_by_step(spark: SparkSession) -> Iterator[None]:
+    """Inside, the shuffle files of a step go as soon as its result is written, and plans don't change with the size of the
+    tables: only what is bounded, and marked so, is broadcast."""
+    wanted = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.autoBroadcastJoinThreshold": "-1"}
+    before = {k: spark.conf.get(k, None) for k in wanted}
+    for k, v in wanted.items():
+        spark.conf.set(k, v)
     try:
         yield
     finally:
-        spark.conf.set(key, before)
+        for k, v in before.items():
+            if v is None:
+                spark.conf.unset(k)
+            else:
+                spark.conf.set(k, v)

@@ -16,7 +16,7 @@ in each fragment on its own, and the partial counts are summed for each pair. Eq
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from fairseed.llm.common import Scratch, ascii_lower, cut, digest_pair, shingle_hashes, tidy_shuffles, word_hashes, words_of
+from fairseed.llm.common import Scratch, ascii_lower, cut, digest_pair, new_key, shingle_hashes, step_by_step, word_hashes
 from fairseed.llm.components import components
 
 
@@ -45,11 +45,13 @@ class Rule:
     block: int = 2048
     #: n-grams of a block, on average
     block_ngrams: int = 1 << 22
+    #: of the word hashes; a run draws its own
+    key: int = 0
 
 
-def token_set(data: bytes, words: int) -> np.ndarray:
+def token_set(data: bytes, words: int, key: int) -> np.ndarray:
     """The sorted distinct n-gram hashes of a text after lower-casing A-Z."""
-    return np.unique(shingle_hashes(word_hashes(words_of(ascii_lower(data))), words))
+    return np.unique(shingle_hashes(word_hashes(ascii_lower(data), key), words))
 
 
 def set_hash(s: np.ndarray) -> tuple[int, int]:
@@ -77,7 +79,7 @@ def common_ngrams(docs: DataFrame, rule: Rule, scratch: Scratch) -> np.ndarray:
 
         for b in batches:
             for x in b.column(1):
-                s = token_set(x.as_py() or b"", rule.words)
+                s = token_set(x.as_py() or b"", rule.words, rule.key)
                 key = set_hash(s)
                 if len(s) and key not in seen:
                     seen.add(key)
@@ -106,7 +108,7 @@ def facts_of(docs: DataFrame, rule: Rule) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            sets = [token_set(x.as_py() or b"", rule.words) for x in b.column(1)]
+            sets = [token_set(x.as_py() or b"", rule.words, rule.key) for x in b.column(1)]
             h = [set_hash(s) for s in sets]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([x for x, _ in h], pa.int64()), pa.array([x for _, x in h], pa.int64())], names=["doc_id", "n_shingles", "_h1", "_h2"])
 
@@ -123,7 +125,7 @@ def early_ngrams(docs: DataFrame, rule: Rule, common: np.ndarray) -> DataFrame:
         for b in batches:
             cols: list[list[np.ndarray]] = [[], [], [], [], []]
             for doc, x in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-                s = token_set(x.as_py() or b"", rule.words)
+                s = token_set(x.as_py() or b"", rule.words, rule.key)
                 key = set_hash(s)
                 if doc is None or not len(s) or key in seen:
                     continue
@@ -171,7 +173,7 @@ def fragments_of(docs: DataFrame, ids: DataFrame, rule: Rule) -> DataFrame:
         for b in batches:
             doc, frag, tokens = [], [], []
             for d, x in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-                s = token_set(x.as_py() or b"", rule.words)
+                s = token_set(x.as_py() or b"", rule.words, rule.key)
                 part = ((s >> shift) * np.uint64(parts)) >> shift
                 for f, own in enumerate(np.split(s, np.searchsorted(part, np.arange(1, parts)))):
                     doc.append(d)
@@ -308,7 +310,8 @@ def similar_groups(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:
     and is linked with nothing; a text with fewer words than an n-gram has one n-gram, all its words. Rows that
     repeat an id belong together; rows without an id only group with equal sets and may have a null component.
     An empty table gives an empty result; other columns are ignored, whatever their names."""
-    with Scratch(docs.sparkSession) as scratch, tidy_shuffles(docs.sparkSession):
+    with Scratch(docs.sparkSession) as scratch, step_by_step(docs.sparkSession):
+        rule = replace(rule, key=rule.key or new_key())
         common = common_ngrams(docs, rule, scratch)
         facts = cut(facts_of(docs, rule))
         own = ["_h1", "_h2", "n_shingles"]

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 
-from fairseed.llm.common import shingle_hashes, word_hashes, words_of
+from fairseed.llm.common import LOCAL_KEY, shingle_hashes, word_bounds, word_hashes
 
 #: The symbol characters that the quality rules count.
 SYMBOLS = b"#*$%&|<>"
@@ -26,8 +26,8 @@ def statistics(data: bytes) -> tuple[list[int], list[float]]:
     if not data:
         return [0] * len(RULES), [0.0] * len(NAMES)
     raw = np.frombuffer(data, np.uint8)
-    own = words_of(data)
-    n = len(own)
+    start, end = word_bounds(data)
+    n = len(start)
     if n == 0:
         return [0] * len(RULES), [0.0] * len(NAMES)
     hist = np.bincount(raw, minlength=256)
@@ -44,8 +44,8 @@ def statistics(data: bytes) -> tuple[list[int], list[float]]:
                 dup += 1
             else:
                 seen.add(x)
-    length = np.fromiter(map(len, own), np.int64, n)
-    words = word_hashes(own)
+    length = end - start
+    words = word_hashes(data, LOCAL_KEY, (start, end))
     repeat = 0
     if n >= 4:
         _, which, count = np.unique(shingle_hashes(words, 3), return_inverse=True, return_counts=True)

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from fairseed.llm.boosting import sigmoid
-from fairseed.llm.common import labelled_sample, mix64, word_hashes, words_of
+from fairseed.llm.common import labelled_sample, mix64, word_hashes
 
 #: Bounded sample of labelled rows for training.
 SAMPLE = 10_000
@@ -28,7 +28,7 @@ _CLEAN = bytes(c + 32 if 65 <= c <= 90 else (32 if c < 128 and not (48 <= c <= 5
 
 def features(data: bytes, bits: int = BITS) -> np.ndarray:
     """Distinct buckets of the words, the word pairs and the pairs with one word between."""
-    w = word_hashes(words_of(data.translate(_CLEAN)))
+    w = word_hashes(data.translate(_CLEAN), 0)
     if len(w) == 0:
         return np.empty(0, np.uint32)
     with np.errstate(over="ignore"):

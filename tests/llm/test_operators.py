@@ -117,6 +117,18 @@ def test_ngram_join_odd(odd, empty):
     assert "score" in ngram_join.keep_one(odd).columns
 
 
+def test_word_hashes_see_the_word_only():
+    rng = np.random.default_rng(8)
+    words = ["".join(rng.choice(list("abé漢\xa0\x1c"), n)) for n in [*range(1, 40), 255, 256, 257, 3000]] + ["a" * n for n in range(1, 300)]
+    for gap in (" ", "\n\t", "  \x0b"):
+        data = (gap + gap.join(words) + gap).encode()
+        start, end = common.word_bounds(data)
+        assert [data[a:b] for a, b in zip(start, end, strict=True)] == data.split() == [w.encode() for w in words]
+        h = common.word_hashes(data, 5)
+        assert [int(common.word_hashes(w.encode(), 5)[0]) for w in words] == h.tolist() and len(set(h.tolist())) == len(set(words))
+        assert not set(h.tolist()) & set(common.word_hashes(data, 6).tolist())
+
+
 def test_words_that_weak_hashes_confuse(spark):
     """Unlike words stay unlike: as n-grams, as repeated words, and as bytes that seem to repeat."""
     df = spark.createDataFrame([(1, f"{ONE} same words here"), (2, f"{TWO} same words here"), (3, f"{ONE} same words here")], "doc_id long, text string")
