@@ -420,8 +420,11 @@ def _send_leads(batches: Iterator[pa.RecordBatch], key: int) -> Iterator[pa.Reco
                 continue
             if len(seen) < 1 << 20:
                 seen.add(th)
-            for runs, gram, start, count in word_blocks(word_hashes(x.as_py(), key)):
-                for o, v in zip(out, (gram, runs.of(start, count + WORDS - 1), np.full(len(gram), th, np.int64)), strict=True):
+            for k, (runs, gram, start, count) in enumerate(word_blocks(word_hashes(x.as_py(), key))):
+                if k == 0:
+                    for o, v in zip(out, (np.zeros(1, np.int64), np.zeros(1, np.int64), np.full(1, th, np.int64)), strict=True):
+                        o.append(v)
+                for o, v in zip(out, (gram.view(np.int64), runs.of(start, count + WORDS - 1).view(np.int64), np.full(len(gram), th, np.int64)), strict=True):
                     o.append(v)
         if out[0]:
             yield pa.RecordBatch.from_arrays(_ints([np.concatenate(o) for o in out]), names=["akey", "h", "th"])
@@ -447,21 +450,27 @@ def passages(docs: DataFrame, scratch: Scratch) -> DataFrame:
     Windows are led by their least gram, as strings are. Blocks that two texts share, by gram and hash, settle both;
     windows meet one by one only where a gram leads different blocks and one of their texts is not settled yet."""
     texts, key = _texts(docs), new_key()
-    rows = scratch.keep(texts.mapInArrow(functools.partial(_send_leads, key=key), _LEAD))
-    blocks_ = scratch.keep(rows.groupBy("akey", "h").agg(F.min("th").alias("lo"), F.max("th").alias("hi")))
-    sure = scratch.keep(rows.join(blocks_.where("lo <> hi").select("akey", "h"), ["akey", "h"], "left_semi").select("th").distinct())
-    unlike = blocks_.groupBy("akey").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.count("*").alias("n")).where("n > 1 and lo <> hi").select("akey")
-    met = scratch.keep(rows.join(unlike, "akey", "left_semi").select("akey", "th").distinct().join(sure.withColumn("_sure", F.lit(True)), "th", "left"))
-    open_ = met.groupBy("akey").agg(F.count_if(F.col("_sure").isNull()).alias("n")).where("n > 0").select("akey")
-    keys = met.join(open_, "akey", "left_semi").groupBy(F.col("th").alias("_th")).agg(F.collect_list("akey").alias("keys"))
+    sent = scratch.keep(texts.mapInArrow(functools.partial(_send_leads, key=key), _LEAD))
+    long = "akey = 0 and h = 0"  # one row for each text of enough words
+    rows = sent.where(f"not ({long})")
+    # What joins a large table is a table of its own, so that a common gram's rows can be split.
+    shared = scratch.keep(rows.groupBy("akey").agg(F.min("th").alias("lo"), F.max("th").alias("hi")).where("lo <> hi").select("akey"))
+    near = scratch.keep(rows.join(shared, "akey", "left_semi"))
+    equal = scratch.keep(near.groupBy("akey", "h").agg(F.min("th").alias("lo"), F.max("th").alias("hi")))
+    same = scratch.keep(equal.where("lo <> hi").select("akey", "h"))
+    sure = scratch.keep(near.join(same, ["akey", "h"], "left_semi").select("th").distinct())
+    unlike = scratch.keep(equal.groupBy("akey").agg(F.count("*").alias("n")).where("n > 1").select("akey"))
+    met = scratch.keep(near.join(unlike, "akey", "left_semi").join(sure.withColumn("_sure", F.lit(True)), "th", "left").select("akey", "th", "_sure"))
+    open_ = scratch.keep(met.where("_sure is null").select("akey").distinct())
+    keys = met.join(open_, "akey", "left_semi").groupBy(F.col("th").alias("_th")).agg(F.collect_set("akey").alias("keys"))
     windows = scratch.keep(texts.join(keys, F.col("th") == F.col("_th")).select("th", "_text", "keys").mapInArrow(functools.partial(_send_windows, key=key), _LEAD))
-    same = windows.groupBy("akey", "h").agg(F.min("th").alias("lo"), F.max("th").alias("hi")).where("lo <> hi").select("akey", "h")
-    late = windows.join(same, ["akey", "h"], "left_semi").select("th")
+    again = scratch.keep(windows.groupBy("akey", "h").agg(F.min("th").alias("lo"), F.max("th").alias("hi")).where("lo <> hi").select("akey", "h"))
+    late = windows.join(again, ["akey", "h"], "left_semi").select("th")
     # Copies of a text that is long enough share all of it.
     owners = texts.select("doc_id", "th").distinct()
-    copies = owners.groupBy("th").agg(F.count("*").alias("n")).where("n > 1").select("th").join(rows.select("th").distinct(), "th", "left_semi")
+    copies = owners.groupBy("th").agg(F.count("*").alias("n")).where("n > 1").select("th").join(sent.where(long).select("th").distinct(), "th", "left_semi")
     out = scratch.keep(owners.join(sure.unionByName(late).unionByName(copies).distinct(), "th", "left_semi").select("doc_id", "th"))
-    scratch.drop(rows, blocks_, sure, met, windows)
+    scratch.drop(sent, shared, near, equal, same, sure, unlike, met, open_, windows, again)
     return out
 
 
