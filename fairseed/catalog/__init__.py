@@ -23,4 +23,4 @@ def query(sql: str | None = None, name: str | None = None):
 
 
 def load_all() -> None:
-    from fairseed.catalog import experiments, graphs, lenses, methods, relational, streams  # noqa: F401
+    from fairseed.catalog import experiments, graphs, lenses, methods, recomputed, relational, streams  # noqa: F401

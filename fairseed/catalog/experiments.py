@@ -1,4 +1,8 @@
-"""The experiment workloads, with settings that end in seconds; ``fairseed.plans.experiments`` takes any."""
+"""The experiment workloads: every method on every setting of a sweep, over one graph for each query.
+
+Rows hold the robust score of all seeds and of the first k, seconds, groups and stored node entries, so that one run gives
+the figures of quality, time and samples. Searches stop at GROUPS groups a collection and say so (``certified``).
+"""
 
 from __future__ import annotations
 
@@ -8,34 +12,51 @@ from fairseed.catalog import query
 from fairseed.plans import experiments as X
 from fairseed.plans.search import Settings
 
+GROUPS, RUNS = 2048, 200
+#: Lenses of each graph; four where the published graph has four.
+GRAPHS = {"parts": 3, "customers": 3, "trade": 4, "users": 4, "docs": 3, "pages": 3}
+KS, ERRORS, COUNTS, EXPONENTS = (3, 6, 9, 12), (0.01, 0.05, 0.1), (2, 3, 4, 5, 6), (7, 8, 9, 10, 11, 12)
+
 
 def _s(k, eps=0.1):
-    return Settings(k, eps, max_groups=1024, start=512)
+    return Settings(k, eps, max_groups=GROUPS)
 
 
-@query()
-def exp_rho_vs_k(spark, d):
-    return X.sweep(spark, d, ["customers"], [_s(2), _s(4)], runs=150)
+def _graph(name, count, settings):
+    def run(spark, d):
+        return X.sweep(spark, {name: X.family_problem(spark, d, name, count)}, settings, runs=RUNS)
 
+    return run
 
-@query()
-def exp_time_vs_k(spark, d):
-    return X.sweep(spark, d, ["parts"], [_s(3)], ["saturation", "base_ratio_greedy", "base_best_lens"], runs=100).select("graph", "method", "k", "seconds")
 
+for _n, _l in GRAPHS.items():
+    query(name=f"exp_k_{_n}")(_graph(_n, _l, [_s(k) for k in KS]))
+for _n in ("customers", "users"):
+    query(name=f"exp_eps_{_n}")(_graph(_n, GRAPHS[_n], [_s(6, e) for e in ERRORS]))
 
-@query()
-def exp_groups_vs_k(spark, d):
-    return X.sweep(spark, d, ["parts"], [_s(3)], ["saturation", "base_ratio_greedy"], runs=100).select("graph", "method", "k", "groups", "stored_nodes")
 
+def _counts(name):
+    def run(spark, d):
+        return X.sweep(spark, {f"{name}_{n}": X.family_problem(spark, d, name, n) for n in COUNTS}, [_s(6)], runs=RUNS)
 
-@query()
-def exp_rho_vs_eps(spark, d):
-    return X.sweep(spark, d, ["customers"], [_s(3, 0.05), _s(3, 0.1)], ["saturation", "base_mean_flat"], runs=150)
+    return run
 
 
-@query()
-def exp_rho_vs_l(spark, d):
-    return X.sweep(spark, d, ["parts"], [_s(3)], ["saturation", "base_mean_flat", "base_mean_alpha"], 1, 150, [[0], [0, 1], [0, 1, 2]])
+for _n in ("users", "pages"):
+    query(name=f"exp_l_{_n}")(_counts(_n))
+
+
+def _planted(exponent, counts, settings):
+    def run(spark, d):
+        return X.sweep(spark, {f"planted_{exponent}_{n}": X.planted_problem(spark, exponent, n) for n in counts}, settings, runs=RUNS)
+
+    return run
+
+
+for _e in EXPONENTS:
+    query(name=f"exp_synth_k_{_e}")(_planted(_e, (3,), [_s(k) for k in (4, 8)]))
+query(name="exp_synth_eps")(_planted(9, (3,), [_s(4, e) for e in ERRORS]))
+query(name="exp_synth_l")(_planted(8, COUNTS, [_s(4)]))
 
 
 @query()
@@ -43,48 +64,20 @@ def exp_random_lens(spark, d):
     """Control: under lenses without meaning the methods come out alike."""
     from fairseed.operators import lenses as L
     from fairseed.operators.graphs import Graph, graph, node_table
-    from fairseed.plans.search import Problem, measure, reference
+    from fairseed.plans.search import Problem
     from fairseed.sources.tables import cut
 
-    g = graph(spark, d, "parts")
-    g = Graph(cut(node_table(spark, d, "parts")), cut(g.edges))
+    g = graph(spark, d, "customers")
+    g = Graph(cut(node_table(spark, d, "customers")), cut(g.edges))
     lenses = L.build({0: L.random(g.nodes, 4, 1), 1: L.random(g.nodes, 4, 2)}, g.nodes.count())
     lenses = L.Lenses(cut(lenses.members), cut(lenses.comms))
-    p = Problem(spark, g, lenses)
-    reference(p, 3, max_groups=1024)
-    rows = []
-    for m in ("saturation", "base_mean_flat", "base_ratio_greedy"):
-        r = X.run_method(p, g, lenses, _s(3), m)
-        rows.append((m, float(measure(p, g.nodes, lenses, r.seeds, 150)[0])))
-    return spark.createDataFrame(rows, "method string, rho double")
+    return X.sweep(spark, {"random": (Problem(spark, g, lenses), g, lenses)}, [_s(3)], runs=RUNS)
 
 
-def _synth(exponent, ks, eps=0.1, count=2):
-    def run(spark, d):
-        from fairseed.operators import lenses as L
-        from fairseed.operators.graphs import Graph, weights
-        from fairseed.plans.search import Problem, measure, reference
-        from fairseed.sources.planted import planted_graph
-        from fairseed.sources.tables import cut
-
-        pairs, truth = planted_graph(spark, exponent)
-        nodes = cut(spark.range(1 << exponent).select(F.col("id").alias("node_id")))
-        g = Graph(nodes, cut(weights(pairs)))
-        base = L.build({0: truth}, 1 << exponent)
-        lenses = L.union(base, *[L.inverse(base, 0, 10 + k, 42 + k) for k in range(count - 1)])
-        lenses = L.Lenses(cut(lenses.members), cut(lenses.comms))
-        rows = []
-        for k in ks:
-            p = Problem(spark, g, lenses)
-            reference(p, k, max_groups=1024)
-            for m in ("saturation", "base_ratio_greedy", "base_mean_flat"):
-                r = X.run_method(p, g, lenses, Settings(k, eps, max_groups=1024, start=512), m)
-                rows.append((exponent, m, k, eps, count, float(measure(p, nodes, lenses, r.seeds, 150)[0]), float(r.seconds), int(r.groups)))
-        return spark.createDataFrame(rows, "exponent int, method string, k int, eps double, l int, rho double, seconds double, groups bigint")
-
-    return run
-
-
-query(name="exp_synth_k")(_synth(8, (2, 4)))
-query(name="exp_synth_eps")(_synth(8, (3,), 0.05))
-query(name="exp_synth_l")(_synth(8, (3,), 0.1, 3))
+@query()
+def exp_repeats(spark, d):
+    """The spread of scores over independent runs: other weights, samples and simulations each time."""
+    rows = []
+    for r in range(3):
+        rows += X.compare(spark, "users", X.family_problem(spark, d, "users", 3, 42 + r), [_s(6)], ("saturation", "base_mean_flat"), 1000, r)
+    return spark.createDataFrame(rows, X.SWEEP).groupBy("graph", "method").agg(F.count("*").alias("repeats"), F.avg("rho").alias("rho"), F.stddev("rho").alias("spread"))

@@ -76,12 +76,12 @@ def lens_label_propagation(spark, d):
 
 @query()
 def lens_leiden(spark, d):
-    return L.leiden(G.users_pairs(spark, d), G.node_table(spark, d, "users"), levels=2, rounds=6)
+    return L.leiden(G.users_pairs(spark, d), G.node_table(spark, d, "users"))
 
 
 @query()
 def lens_spectral(spark, d):
-    return L.spectral(G.users_pairs(spark, d), G.node_table(spark, d, "users"), 3, 18)
+    return L.spectral(G.users_pairs(spark, d), G.node_table(spark, d, "users"), 3)
 
 
 @query()

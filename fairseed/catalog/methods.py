@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
@@ -107,6 +108,63 @@ def rr_plain(spark, d):
     return R.long_form(R.sample_array(spark, arrays, 0, 200, 42, 6)).groupBy("i").agg(F.count("*").alias("n"))
 
 
+@query()
+def rr_skip(spark, d):
+    """Live in-edges by jumps instead of a coin for each edge; other coins, the same distribution."""
+    _, _, arrays = setup(spark, d)
+    return R.long_form(R.sample_array(spark, arrays, 0, 64, 42, STREAM, model="skip")).groupBy("lens_id").agg(F.count("*").alias("nodes"))
+
+
+@query()
+def rr_weighted_roots(spark, d):
+    """One set for each sample and lens from a community drawn by weight: values of the three hubs."""
+    g, _, arrays = setup(spark, d)
+    return R.estimate_weighted(spark, arrays, [r["node_id"] for r in top3(g).collect()], 0, 512, 42, 9)
+
+
+@query()
+def truncation_bias(spark, d):
+    """The estimated surrogate is low on average, less so with more groups: mean over streams against many samples."""
+    g, _, arrays = setup(spark, d)
+    refs = np.array([arrays.width()[q] / 10 for q in arrays.lens_ids])
+    seeds = [r["node_id"] for r in top3(g).collect()]
+
+    def sigma(lo, hi, stream):
+        return P.ArraySets.gather(arrays, [R.sample_array(spark, arrays, lo, hi, 42, stream)], hi - lo).value(seeds)
+
+    many = sigma(0, 4096, 70) / refs
+    c = float(np.median(many))
+    rows = []
+    for theta in (4, 16, 64):
+        got = [np.minimum(sigma(k * theta, (k + 1) * theta, 71) / refs, c).sum() for k in range(24)]
+        rows.append((theta, float(np.mean(got)), float(np.minimum(many, c).sum())))
+    return spark.createDataFrame(rows, "theta int, mean double, truth double").withColumn("bias", F.col("mean") - F.col("truth"))
+
+
+@query()
+def budget_floors(spark, d):
+    """Floors of lens values and of the surrogate, and the caps that follow from them."""
+    from fairseed.plans.search import floors
+
+    p, _, _ = _solved(spark, d)
+    rows = []
+    for c in (0.25, 0.5, 0.9):
+        low = floors(p, _settings(), c)
+        sp = B.split(len(p.lenses), 0.1, 0.05, low.h_min)
+        rows.append((c, low.sigma_min, low.sigma_max, low.h_min, B.theta_anchor(p.n, 3, len(p.lenses), sp.e1, sp.d1, low.sigma_max, low.sigma_min), B.theta_completion(p.n, 0, 16, 3, len(p.lenses), sp.e1, sp.d2, low.sigma_max, low.sigma_min)))
+    return spark.createDataFrame(rows, "c double, sigma_min double, sigma_max double, h_min double, anchor_cap double, completion_cap double")
+
+
+@query("SELECT * FROM (VALUES (0::INTEGER, 0::BIGINT, 2.675::DOUBLE), (1::INTEGER, 0::BIGINT, 0.8625::DOUBLE)) t(lens_id, node_id, value)")
+def reference_exact_loop(spark, d):
+    """The best single seed of two lenses on the hand-made graph, by all live-edge subsets. Lens 0 counts all nodes with
+    weight 1 and node 1 a tenth more; lens 1 has half a weight on nodes 0 and 1."""
+    from fairseed.plans.search import reference_exact
+
+    best = reference_exact(spark, LOOP5, [0, 1, 2, 3], {0: {0: 1.0, 1: 1.1, 2: 1.0, 3: 1.0}, 1: {0: 0.5, 1: 0.5, 2: 0.1, 3: 0.1}}, 1)
+    return spark.createDataFrame([(q, int(s[0]), round(v, 9)) for q, (s, v) in best.items()], "lens_id int, node_id bigint, value double")
+
+
 _HITS = "hits AS (SELECT lens_id, comm_id, count(DISTINCT i) AS hits FROM rr WHERE node_id IN (SELECT node_id FROM top) GROUP BY ALL)"
 _F = f"f AS (SELECT c.lens_id, c.comm_id, c.n, c.alpha_ppm, coalesce(h.hits, 0) AS hits, c.alpha_ppm * c.n * coalesce(h.hits, 0) / (1e6 * {THETA}) AS f FROM comms c LEFT JOIN hits h USING (lens_id, comm_id))"
 _EST = f"{_RR}, {_TOP}, {_HITS}, {_F}"
@@ -390,7 +448,7 @@ def ex_touch_three_lenses(spark, d):
 
 
 # ---- searches ---------------------------------------------------------------------------------------
-def _problem(spark, d, name="customers", inverses=1, pick=(1, 2)):
+def _problem(spark, d, name="customers", inverses=1, pick=None):
     from fairseed.plans.experiments import attribute_problem
 
     return attribute_problem(spark, d, name, inverses, pick)
@@ -399,26 +457,43 @@ def _problem(spark, d, name="customers", inverses=1, pick=(1, 2)):
 def _settings(k=3, **kw):
     from fairseed.plans.search import Settings
 
-    return Settings(k, max_groups=1024, **kw)
+    return Settings(k, **kw)
+
 
+def _solved(spark, d, name="customers"):
+    """A problem with its references."""
+    from fairseed.plans.search import reference
 
-def _trace(spark, rows):
-    return spark.createDataFrame([tuple(r.values()) for r in rows], "round int, c double, c_lo double, c_hi double, h_lo double, need double, ok boolean, groups bigint, certified boolean")
+    p, g, lenses = _problem(spark, d, name)
+    reference(p, 3)
+    return p, g, lenses
 
 
-@query()
-def saturation_search(spark, d):
-    """The flagship: seeds that are fair under all lenses, with the trace of the search."""
-    from fairseed.plans.search import saturation_search as search
+_TRACE = "round int, c double, c_lo double, c_hi double, h_lo double, h_hi double, need double, ok boolean, how string, groups bigint, certified boolean"
 
-    return _trace(spark, search(_problem(spark, d)[0], _settings()).trace)
+
+def _searched(name):
+    def run(spark, d):
+        from fairseed.plans.search import saturation_search as search
+
+        p, _, _ = _solved(spark, d, name)
+        r = search(p, _settings())
+        t = spark.createDataFrame([tuple(x.values()) for x in r.trace], _TRACE)
+        return t.select("*", F.lit(r.certified).alias("all_certified"), F.lit(r.rho_lo).alias("rho_lo"), F.lit(r.warning).alias("warning"), F.array(*[F.lit(int(v)).cast("bigint") for v in r.seeds]).alias("seeds"))
+
+    return run
+
+
+#: The flagship: seeds that are fair under all lenses, with the trace of the search.
+query(name="saturation_search")(_searched("customers"))
+query(name="saturation_search_parts")(_searched("parts"))
 
 
 @query("SELECT 0::BIGINT AS violations")
 def saturation_trace_invariants(spark, d):
     from fairseed.plans.search import saturation_search as search
 
-    p, _, _ = _problem(spark, d)
+    p, _, _ = _solved(spark, d)
     s = _settings()
     r = search(p, s)
     n = len(p.lenses)
@@ -429,62 +504,56 @@ def saturation_trace_invariants(spark, d):
     return spark.createDataFrame([(int(bad),)], "violations bigint")
 
 
+@query()
+def certificate_gap(spark, d):
+    """Lower over upper bound of the surrogate in each round of the search."""
+    return _searched("customers")(spark, d).select("round", "c", "how", (F.col("h_lo") / F.col("h_hi")).alias("gap"))
+
+
 def _seed_rows(spark, seeds):
     return spark.createDataFrame([(k + 1, int(v)) for k, v in enumerate(seeds)], "rank int, node_id bigint")
 
 
 @query()
 def two_phase_select(spark, d):
-    from fairseed.plans.search import reference, two_phase_select as solve
+    from fairseed.plans.search import two_phase_select as solve
 
-    p, _, _ = _problem(spark, d)
-    reference(p, 3, max_groups=1024)
-    return _seed_rows(spark, solve(p, _settings(), 0.6)[0])
+    return _seed_rows(spark, solve(_solved(spark, d)[0], _settings(), 0.6).seeds)
 
 
 @query()
 def two_phase_select_no_anchors(spark, d):
-    from fairseed.plans.search import reference, two_phase_select as solve
+    from fairseed.plans.search import two_phase_select as solve
 
-    p, _, _ = _problem(spark, d)
-    reference(p, 3, max_groups=1024)
-    return _seed_rows(spark, solve(p, _settings(anchors=False), 0.6)[0])
+    return _seed_rows(spark, solve(_solved(spark, d)[0], _settings(anchors=False), 0.6).seeds)
 
 
 @query()
 def incremental_select(spark, d):
-    from fairseed.plans.search import incremental_select as grow, reference
+    from fairseed.plans.search import incremental_select as grow
 
-    p, _, _ = _problem(spark, d)
-    reference(p, 3, max_groups=1024)
-    return _seed_rows(spark, grow(p, _settings(), 0.6).seeds)
+    return _seed_rows(spark, grow(_solved(spark, d)[0], _settings(), 0.6).seeds)
 
 
 @query()
 def minimize_seeds(spark, d):
-    from fairseed.plans.search import minimize_seeds as least, reference
+    from fairseed.plans.search import minimize_seeds as least
 
-    p, _, _ = _problem(spark, d)
-    reference(p, 3, max_groups=1024)
-    return _seed_rows(spark, least(p, _settings(), 0.5).seeds)
+    return _seed_rows(spark, least(_solved(spark, d)[0], _settings(), 0.5).seeds)
 
 
 @query()
 def stopping_rule(spark, d):
-    from fairseed.plans.search import reference, stopping_estimate
+    from fairseed.plans.search import stopping_estimate
 
-    p, g, _ = _problem(spark, d)
-    reference(p, 3, max_groups=1024)
-    v, n = stopping_estimate(p, [r["node_id"] for r in P.degree_seeds(g.edges, 10).collect()], 0.9, 0.3, 0.05)
-    return spark.createDataFrame([(float(v), int(n))], "estimate double, groups bigint")
+    p, g, _ = _solved(spark, d)
+    v, n, done = stopping_estimate(p, [r["node_id"] for r in P.degree_seeds(g.edges, 10).collect()], 0.9, 0.3, 0.05)
+    return spark.createDataFrame([(float(v), int(n), done)], "estimate double, groups bigint, done boolean")
 
 
 @query()
 def reference_values(spark, d):
-    from fairseed.plans.search import reference
-
-    p, _, _ = _problem(spark, d)
-    reference(p, 3, max_groups=1024)
+    p, _, _ = _solved(spark, d)
     return spark.createDataFrame([(q, float(p.greedy_values[q]), float(p.refs[q])) for q in p.lenses], "lens_id int, sigma_greedy double, ref double")
 
 
@@ -493,7 +562,7 @@ def single_lens_select(spark, d):
     from fairseed.plans.search import single_lens_select as solve
 
     p, _, _ = _problem(spark, d)
-    return _seed_rows(spark, solve(p, 0, 5, 5, max_groups=1024)[0])
+    return _seed_rows(spark, solve(p, 0, 5, 5)[0])
 
 
 @query()
@@ -502,17 +571,15 @@ def spread_select(spark, d):
     from fairseed.plans.search import Problem, single_lens_select as solve
 
     g, _, _ = setup(spark, d, "parts")
-    return _seed_rows(spark, solve(Problem(spark, g, R.plain_lens(g.nodes)), 0, 5, 5, max_groups=2048)[0])
+    return _seed_rows(spark, solve(Problem(spark, g, R.plain_lens(g.nodes)), 0, 5, 5)[0])
 
 
 def _baseline(name: str) -> None:
     @query(name=name)
     def run(spark, d):
         from fairseed.plans.experiments import run_method
-        from fairseed.plans.search import reference
 
-        p, g, lenses = _problem(spark, d)
-        reference(p, 3, max_groups=1024)
+        p, g, lenses = _solved(spark, d)
         return _seed_rows(spark, run_method(p, g, lenses, _settings(), name).seeds)
 
 
@@ -522,12 +589,10 @@ for _b in ("base_ratio_greedy", "base_best_lens", "base_mean_flat", "base_mean_a
 
 @query()
 def base_monte_carlo_greedy(spark, d):
+    """Hill climbing by simulation over all customers."""
     from fairseed.plans.baselines import monte_carlo_greedy
-    from fairseed.plans.search import reference
 
-    p, g, lenses = _problem(spark, d, "customers", 0, [1])
-    reference(p, 2, max_groups=512)
-    return _seed_rows(spark, monte_carlo_greedy(p, g.nodes, lenses, 1, 0.9, 50, 4).seeds)
+    return _seed_rows(spark, monte_carlo_greedy(_solved(spark, d)[0], 2, 0.9, 30).seeds)
 
 
 @query(f"SELECT node_id FROM {coin_sql('(SELECT p_partkey AS node_id FROM part)', 'u', str(base(42, 31)), ['node_id'])} ORDER BY u, node_id LIMIT 10")

@@ -50,32 +50,23 @@ def op_isolated_customers(spark, d):
     return G.node_table(spark, d, "customers").join(G.customers_pairs(spark, d), F.col("node_id") == F.col("dst"), "left_anti")
 
 
-@query("SELECT a.vec_id AS a, b.vec_id AS b, round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / (sqrt(list_dot_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[])) * sqrt(list_dot_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[]))), 4)::DOUBLE AS cosine FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id AND b.vec_id < 40")
-def op_pairs_cosine(spark, d):
-    """Pairs of the first vectors; the theta join is over a stated query set."""
-    v = load(spark, d, "embeddings").where("vec_id < 40").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
+_COSINE = "round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / (sqrt(list_dot_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[])) * sqrt(list_dot_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[]))), 4)::DOUBLE AS cosine"
 
-    def dot(x, y):
-        return F.aggregate(F.zip_with(x, y, lambda p, q: p * q), F.lit(0.0), lambda s, t: s + t)
-
-    a, b = v.select(F.col("vec_id").alias("a"), F.col("e").alias("ea")), v.select(F.col("vec_id").alias("b"), F.col("e").alias("eb"))
-    c = dot(F.col("ea"), F.col("eb")) / (F.sqrt(dot(F.col("ea"), F.col("ea"))) * F.sqrt(dot(F.col("eb"), F.col("eb"))))
-    return a.join(b, F.col("a") < F.col("b")).select("a", "b", F.round(c, 4).alias("cosine"))
 
-
-@query("SELECT a.vec_id AS a, b.vec_id AS b, round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / (sqrt(list_dot_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[])) * sqrt(list_dot_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[]))), 4)::DOUBLE AS cosine FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id")
-def op_pairs_cosine_all(spark, d, blocks: int = 8):
-    """All pairs of vectors. Blocks meet block by block, so that no task sees all pairs."""
+@query(f"SELECT a.vec_id AS query, b.vec_id AS vec_id, {_COSINE} FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0")
+def op_pairs_cosine(spark, d, blocks: int = 8):
+    """The vectors whose id is divisible by 100 against all others. Queries go to every block of vectors, so that a task
+    holds one block and the vectors move once."""
 
     def dot(x, y):
         return F.aggregate(F.zip_with(x, y, lambda p, q: p * q), F.lit(0.0), lambda s, t: s + t)
 
-    v = load(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"), F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).alias("own"))
-    v = v.select("vec_id", "e", "own", F.sqrt(dot(F.col("e"), F.col("e"))).alias("norm"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint"))).alias("other"))
-    a = v.select(F.col("vec_id").alias("a"), F.col("e").alias("ea"), F.col("norm").alias("na"), F.col("own").alias("i"), F.col("other").alias("j"))
-    b = v.select(F.col("vec_id").alias("b"), F.col("e").alias("eb"), F.col("norm").alias("nb"), F.col("other").alias("i"), F.col("own").alias("j"))
-    met = a.join(b.hint("shuffle_merge"), ["i", "j"]).where("a < b")
-    return met.select("a", "b", F.round(dot(F.col("ea"), F.col("eb")) / (F.col("na") * F.col("nb")), 4).alias("cosine"))
+    v = load(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
+    v = v.select("vec_id", "e", F.sqrt(dot(F.col("e"), F.col("e"))).alias("norm"))
+    b = v.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)))
+    a = v.where("vec_id % 100 = 0").select(F.col("vec_id").alias("query"), F.col("e").alias("eq"), F.col("norm").alias("nq"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint"))).alias("block"))
+    return a.join(b, "block").where("query <> vec_id").select("query", "vec_id", F.round(dot(F.col("eq"), F.col("e")) / (F.col("nq") * F.col("norm")), 4).alias("cosine"))
+
 
 
 @query("SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE)), 4)::DOUBLE AS norm2, len(embedding)::INTEGER AS dims FROM embeddings")

@@ -58,6 +58,24 @@ def rounds(eps: float) -> int:
     return max(1, math.ceil(math.log(eps) / math.log(5 / 6)))
 
 
+@dataclass(frozen=True)
+class Floors:
+    """What the caps divide by: bounds of lens values (as shares of the widths) and of the surrogate."""
+
+    sigma_min: float
+    sigma_max: float
+    h_min: float
+
+
+def floors(own, refs, width, eps: float, c: float) -> Floors:
+    """Floors from the lens values ``own`` of a size-k set when nothing spreads.
+
+    Over the lenses the smallest floor is taken, which makes the caps larger and safe for every lens."""
+    low = min(max(v, d * eps / ONE_MINUS_1_E) / w for v, d, w in zip(own, refs, width, strict=True))
+    alone = sum(min(v / d, c) for v, d in zip(own, refs, strict=True))
+    return Floors(low, max(d / w for d, w in zip(refs, width, strict=True)), min(c * len(refs), max(alone, eps * len(refs) / ONE_MINUS_1_E)))
+
+
 @dataclass(frozen=True)
 class Split:
     """Error and failure shares of one threshold's solution."""

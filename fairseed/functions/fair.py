@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 PPM = 1_000_000
@@ -41,6 +41,16 @@ def touched(reach: DataFrame, members: DataFrame) -> DataFrame:
     return reach.join(members, "node_id").groupBy("i", "lens_id").agg(F.count_distinct("comm_id").alias("touched"))
 
 
+def report(hits: DataFrame, comms: DataFrame) -> DataFrame:
+    """(lens_id, comm_id, x) to (lens_id, communities, worst, mean, gini): how evenly shares of communities are reached."""
+    share = comms.join(hits, ["lens_id", "comm_id"], "left").select("lens_id", "comm_id", (F.coalesce("x", F.lit(0.0)) / F.col("n")).alias("share"))
+    lens = Window.partitionBy("lens_id")
+    ranked = share.select("lens_id", "share", F.row_number().over(lens.orderBy("share", "comm_id")).alias("k"))
+    m, total = F.count("*"), F.sum("share")
+    gini = F.when(total == 0, 0.0).otherwise(2 * F.sum(F.col("k") * F.col("share")) / (m * total) - (m + 1) / m)
+    return ranked.groupBy("lens_id").agg(m.alias("communities"), F.min("share").alias("worst"), F.avg("share").alias("mean"), gini.alias("gini"))
+
+
 def rho(scores: DataFrame) -> DataFrame:
     """(lens_id, sigma, ref) to one row (rho, worst_lens): the smallest ratio of a lens to its reference."""
     r = scores.withColumn("ratio", F.col("sigma") / F.col("ref"))

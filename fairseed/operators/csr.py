@@ -12,6 +12,10 @@ from pyspark.sql import DataFrame
 from fairseed.functions.coin import FULL, absorb_np
 
 
+class TooLarge(ValueError):
+    """A table is larger than what may be held as arrays."""
+
+
 class Csr:
     def __init__(self, ids: np.ndarray, src: np.ndarray, dst: np.ndarray, num: np.ndarray, den: np.ndarray):
         """``ids`` are sorted; edges are given by positions in it."""
@@ -31,7 +35,7 @@ class Csr:
     def of(cls, nodes: DataFrame, edges: DataFrame, most: int) -> Csr:
         """From tables; refuses more than ``most`` edges."""
         if (m := edges.count()) > most:
-            raise ValueError(f"{m} edges are too many for the array form")
+            raise TooLarge(f"{m} edges are too many for the array form")
         ids = np.sort(nodes.select("node_id").toPandas()["node_id"].to_numpy(np.int64))
         e = edges.select("src", "dst", "p_num", "p_den").toPandas()
         return cls(ids, np.searchsorted(ids, e.src.to_numpy()), np.searchsorted(ids, e.dst.to_numpy()), e.p_num.to_numpy(np.int64), e.p_den.to_numpy(np.int64))
@@ -84,7 +88,37 @@ class Csr:
                 keep = coin < limit
             return row[keep], other[keep]
 
-        return self._grow(np.arange(len(root)), root, live, stop)
+        return self._grow(np.arange(len(root)), root, self._skips(key) if model == "skip" else live, stop)
+
+    def _skips(self, key: np.ndarray):
+        """Live in-edges by jumps from one to the next, so that an expansion costs as much as there are live edges.
+
+        All in-edges of a node must have the same probability. The jumps of a node are keyed by it and the realization,
+        so that every visit in a realization sees the same edges."""
+        at, src, limit = self.in_
+        deg = np.diff(at)
+        first = limit[np.minimum(at[:-1], max(len(limit) - 1, 0))] if len(limit) else np.zeros(self.n, np.int64)
+        if len(limit) and (limit != np.repeat(first, deg)).any():
+            raise ValueError("jumps need one probability for all in-edges of a node")
+        with np.errstate(divide="ignore"):
+            rate = np.log1p(-np.minimum(first / FULL, 1.0))  # minus infinity: every edge is live
+
+        def live(s: np.ndarray, v: np.ndarray):
+            state = absorb_np(key[s], self.ids[v])
+            rows, places = [], []
+            row, place, turn = np.flatnonzero((deg[v] > 0) & (first[v] > 0)), -np.ones(len(v), np.int64), 0
+            while len(row):
+                u = (absorb_np(state[row], np.full(len(row), turn, np.int64)) + 0.5) / FULL
+                jump = np.where(np.isinf(rate[v[row]]), 0.0, np.floor(np.log(u) / np.where(np.isinf(rate[v[row]]), -1.0, rate[v[row]])))
+                place[row] += 1 + np.minimum(jump, 1 << 40).astype(np.int64)
+                row = row[place[row] < deg[v[row]]]
+                rows.append(row)
+                places.append(place[row])
+                turn += 1
+            row = np.concatenate(rows) if rows else np.zeros(0, np.int64)
+            return row, src[at[v[row]] + np.concatenate(places)] if len(row) else row
+
+        return live
 
     def forward(self, i: np.ndarray, seeds: np.ndarray, state: int, model: str = "ic"):
         """(realization, node position) reached from all seeds together."""

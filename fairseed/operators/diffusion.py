@@ -21,11 +21,11 @@ from fairseed.sources.tables import cut
 ARRAY_EDGES = 20_000_000
 
 
-def cascade(edges: DataFrame, seeds: DataFrame, runs: int, seed: int = 42, model: str = "ic", max_steps: int = 200) -> DataFrame:
+def cascade(edges: DataFrame, seeds: DataFrame, runs: int, seed: int = 42, model: str = "ic", max_steps: int = 100_000) -> DataFrame:
     """(i, node_id, step): a node activated in a step gets one try on each out-neighbour in the next.
 
     Join form: only the frontier moves; the edge side keeps its partitioning. Model 'lt' keeps at most one
-    in-edge of each node, drawn by one coin."""
+    in-edge of each node, drawn by one coin. A cascade that goes on after ``max_steps`` is an error."""
     spark = edges.sparkSession
     state = base(seed, 11)
     i = spark.range(runs).select(F.col("id").alias("i"))
@@ -43,6 +43,8 @@ def cascade(edges: DataFrame, seeds: DataFrame, runs: int, seed: int = 42, model
             break
         parts.append(front)
         seen = seen.unionByName(front)
+    else:
+        raise RuntimeError(f"cascades go on after {max_steps} steps")
     return seen
 
 

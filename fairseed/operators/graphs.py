@@ -86,9 +86,12 @@ def users_pairs(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _capped_pairs(links: DataFrame, key: str, node: str, cap: int) -> DataFrame:
-    """Pairs by keys that 2 to ``cap`` nodes share."""
-    size = links.groupBy(key).agg(F.count("*").alias("_n")).where(F.col("_n").between(2, cap)).select(key)
-    return _pairs(links.join(size, key, "left_semi"), [key], node)
+    """All pairs by keys that up to ``cap`` nodes share. The nodes of a larger key are linked through the smallest of
+    them, in both directions, so that components and votes stay whole without all pairs."""
+    size = links.groupBy(key).agg(F.count("*").alias("_n"), F.min(node).alias("_hub")).where("_n > 1")
+    small = _pairs(links.join(size.where(F.col("_n") <= cap).select(key), key, "left_semi"), [key], node)
+    spokes = links.join(size.where(F.col("_n") > cap).select(key, "_hub"), key).select(F.col("_hub").alias("src"), F.col(node).alias("dst"))
+    return small.unionByName(symmetrize(spokes)).distinct()
 
 
 def doc_lines(spark: SparkSession, d: str) -> DataFrame:
@@ -100,7 +103,9 @@ def docs_pairs(spark: SparkSession, d: str) -> DataFrame:
     return _capped_pairs(doc_lines(spark, d), "line", "doc_id", 50)
 
 
-def pages_pairs(spark: SparkSession, d: str, cap: int = 30) -> DataFrame:
+def pages_pairs(spark: SparkSession, d: str, cap: int | None = None) -> DataFrame:
+    """Pages that share a link. Up to 1,000 pages a link may be shared by 30 for all pairs, on larger tables by 60."""
+    cap = cap or (60 if load(spark, d, "pages").count() > 1000 else 30)
     href = F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1)))
     return _capped_pairs(load(spark, d, "pages").select("page_id", href.alias("href")).distinct(), "href", "page_id", cap)
 
@@ -208,7 +213,7 @@ def _in_one_task(edges: DataFrame, nodes: DataFrame, kernel, schema: str) -> Dat
     return e.unionByName(v).groupBy("g").applyInPandas(run, schema)
 
 
-def connected(edges: DataFrame, nodes: DataFrame, max_rounds: int = 60, one_task: int = ONE_TASK) -> DataFrame:
+def connected(edges: DataFrame, nodes: DataFrame, max_rounds: int = 1000, one_task: int = ONE_TASK) -> DataFrame:
     """(node_id, component): the smallest node reachable along edges in either direction, by smallest labels and jumps.
 
     Graphs of up to ``one_task`` edges are done by one task, larger ones by joins."""
@@ -224,8 +229,8 @@ def connected(edges: DataFrame, nodes: DataFrame, max_rounds: int = 60, one_task
         changed = new.join(label.withColumnRenamed("component", "old"), "node_id").where("component <> old").limit(1).count()
         label = new
         if not changed:
-            break
-    return label
+            return label
+    raise RuntimeError(f"components are not settled after {max_rounds} rounds")
 
 
 def k_hop(edges: DataFrame, start: DataFrame, hops: int) -> DataFrame:

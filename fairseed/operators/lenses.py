@@ -6,6 +6,7 @@ lens; ``comms(lens_id, comm_id, n, alpha_ppm)`` has sizes and weights in million
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass
 from functools import reduce
 
@@ -14,7 +15,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from fairseed.functions.coin import base, with_coin
+from fairseed.functions.coin import absorb_np, base, with_coin
 from fairseed.operators.graphs import ONE_TASK, _in_one_task, connected, smallest_reachable, symmetrize
 from fairseed.sources.tables import cut, load
 
@@ -41,10 +42,11 @@ def drop_small(groups: DataFrame, least: int = 10) -> DataFrame:
     return groups.withColumn("_n", n).where(F.col("_n") >= least).drop("_n")
 
 
-def vote(edges: DataFrame, nodes: DataFrame, groups: DataFrame, max_rounds: int = 20, rest: int = -1) -> DataFrame:
+def vote(edges: DataFrame, nodes: DataFrame, groups: DataFrame, max_rounds: int | None = None, rest: int = -1) -> DataFrame:
     """One community for each node. Of several own labels the one most frequent among the neighbours wins; a node
     without a label takes its neighbours' most frequent one, again and again until nothing changes; ties go to
-    the smallest label; nodes that no label reaches form a community of their own, ``rest``."""
+    the smallest label; nodes that no label reaches form a community of their own, ``rest``. ``max_rounds`` says how far
+    labels travel; by default as far as they can."""
     near = symmetrize(edges)
     w = Window.partitionBy("node_id").orderBy(F.desc("votes"), "comm_id")
 
@@ -53,7 +55,7 @@ def vote(edges: DataFrame, nodes: DataFrame, groups: DataFrame, max_rounds: int
 
     own = groups.join(tally(groups), ["node_id", "comm_id"], "left").withColumn("votes", F.coalesce("votes", F.lit(0)))
     label = cut(own.withColumn("r", F.row_number().over(w)).where("r = 1").select("node_id", "comm_id"))
-    for _ in range(max_rounds):
+    for _ in range(max_rounds) if max_rounds else itertools.count():
         new = tally(label).join(label, "node_id", "left_anti").withColumn("r", F.row_number().over(w)).where("r = 1").select("node_id", "comm_id")
         new = cut(new)
         if new.isEmpty():
@@ -133,51 +135,49 @@ def modularity(edges: DataFrame, groups: DataFrame) -> DataFrame:
     return by.join(F.broadcast(total)).agg(F.sum(F.col("inside") / F.col("m2") - F.pow(F.col("deg") / F.col("m2"), F.lit(2.0))).alias("modularity"))
 
 
-def leiden_kernel(n: int, a: np.ndarray, b: np.ndarray, resolution: float, levels: int, rounds: int, seed: int) -> np.ndarray:
-    """Labels of n positions of an undirected graph, given with both directions of every edge."""
-    home = np.arange(n)
-    weight = np.ones(len(a))
+def leiden_kernel(ids: np.ndarray, a: np.ndarray, b: np.ndarray, resolution: float, levels: int, rounds: int, seed: int) -> np.ndarray:
+    """Communities of the nodes ``ids`` of an undirected graph, given with both directions of every edge by positions:
+    the same moves, ties and stops as the joins of ``leiden``, on arrays. Units are named by their smallest node."""
+    names, home, weight = ids, np.arange(len(ids)), np.ones(len(a))
     total = float(len(a)) or 1.0
-    units = n
     for level in range(levels):
-        deg = np.bincount(a, weight, units)
-        order = np.argsort(a, kind="stable")
-        at = np.concatenate([[0], np.cumsum(np.bincount(a, minlength=units))])
-        to, w = b[order], weight[order]
-        label, tot = np.arange(units), deg.copy()
-        turns = np.random.default_rng([seed, level]).permutation(units)
-        for _ in range(rounds):
-            moved = 0
-            for v in turns.tolist():
-                s = slice(at[v], at[v + 1])
-                near = to[s]
-                own = near != v
-                if not own.any():
-                    continue
-                where, back = np.unique(label[near[own]], return_inverse=True)
-                kin = np.bincount(back, w[s][own])
-                mine = label[v]
-                tot[mine] -= deg[v]
-                gain = kin - resolution * deg[v] * tot[where] / total
-                stay = float(kin[where == mine].sum()) - resolution * deg[v] * tot[mine] / total
-                k = int(gain.argmax())
-                if gain[k] > stay + 1e-9:
-                    label[v] = where[k]
-                    moved += 1
-                tot[label[v]] += deg[v]
-            if not moved:
+        n = len(names)
+        deg = np.bincount(a, weight, n)
+        # a unit without neighbours has no degree and takes no part
+        known = np.bincount(a, minlength=n) > 0
+        label, still = np.arange(n), 0
+        other = a != b
+        x, y, w = a[other], b[other], weight[other]
+        for r in range(rounds):
+            tot = np.bincount(label, deg, n)
+            key, back = np.unique(x * n + label[y], return_inverse=True)
+            kin = np.bincount(back, w, len(key)) if len(key) else np.zeros(0)
+            v, c2 = key // n, key % n
+            turn = (absorb_np(np.full(n, base(seed, level, r), np.int64), names) % 2 == 0) & known
+            mine = label[v]
+            own = c2 == mine
+            gain = np.round(kin - resolution * deg[v] * np.where(own, tot[c2] - deg[v], tot[c2]) / total, 9)
+            stay = np.round(-resolution * deg * (tot[label] - deg) / total, 9)
+            stay[v[own]] = gain[own]
+            cand = np.flatnonzero(~own & turn[v])
+            order = cand[np.lexsort((names[c2[cand]], -gain[cand], v[cand]))]
+            first = order[np.flatnonzero(np.diff(v[order], prepend=-1))] if len(order) else order
+            move = first[gain[first] > stay[v[first]]]
+            label[v[move]] = c2[move]
+            still = 0 if len(move) else still + 1
+            if still == 3:
                 break
         # Parts that hang together only through other communities become units of their own.
         inner = label[a] == label[b]
-        part = smallest_reachable(units, a[inner], b[inner])
-        names, part = np.unique(part, return_inverse=True)
-        home = part[home]
-        key, back = np.unique(part[a] * len(names) + part[b], return_inverse=True)
-        weight, a, b = np.bincount(back, weight), key // len(names), key % len(names)
-        if len(names) == units:
+        part = smallest_reachable(n, a[inner], b[inner])
+        low, unit = np.unique(part, return_inverse=True)
+        home = unit[home]
+        key, back = np.unique(unit[a] * len(low) + unit[b], return_inverse=True)
+        weight, a, b = np.bincount(back, weight, len(key)) if len(key) else weight[:0], key // len(low), key % len(low)
+        names = names[low]
+        if len(low) == n:
             break
-        units = len(names)
-    return home
+    return names[home]
 
 
 def leiden(edges: DataFrame, nodes: DataFrame, resolution: float = 1.0, levels: int = 4, rounds: int = 12, seed: int = 11, one_task: int = ONE_TASK) -> DataFrame:
@@ -185,15 +185,13 @@ def leiden(edges: DataFrame, nodes: DataFrame, resolution: float = 1.0, levels:
 
     In a round half of the nodes, chosen by coin, move at once to the neighbouring community of best gain. Parts of
     a community that hang together only through others are split before it is contracted. Communities are
-    named by their smallest node. Graphs of up to ``one_task`` edges are done by one task, larger ones by joins."""
+    named by their smallest node. Graphs of up to ``one_task`` edges are done by one task, larger ones by joins, with the
+    same result."""
     base_edges = cut(symmetrize(edges).withColumn("w", F.lit(1.0)))
     if base_edges.count() <= one_task:
 
         def kernel(ids: np.ndarray, a: np.ndarray, b: np.ndarray) -> pd.DataFrame:
-            home = leiden_kernel(len(ids), a, b, resolution, levels, rounds, seed)
-            low = np.full(home.max(initial=-1) + 1, np.iinfo(np.int64).max)
-            np.minimum.at(low, home, ids)
-            return pd.DataFrame({"node_id": ids, "comm_id": low[home]})
+            return pd.DataFrame({"node_id": ids, "comm_id": leiden_kernel(ids, a, b, resolution, levels, rounds, seed)})
 
         return _in_one_task(base_edges, nodes, kernel, "node_id long, comm_id long")
     home = nodes.select("node_id", F.col("node_id").alias("top"))
@@ -222,7 +220,7 @@ def leiden(edges: DataFrame, nodes: DataFrame, resolution: float = 1.0, levels:
                 break
         # Refinement: components of each community become the units of the next level.
         inner = e.join(label.withColumnRenamed("c", "ca"), e.src == F.col("node_id")).drop("node_id").join(label.withColumnRenamed("c", "cb"), e.dst == F.col("node_id")).where("ca = cb").select("src", "dst")
-        part = connected(inner, units)
+        part = connected(inner, units, one_task=one_task)
         home = cut(home.join(part.withColumnRenamed("node_id", "top"), "top").select("node_id", F.col("component").alias("top")))
         a, b = part.select(F.col("node_id").alias("src"), F.col("component").alias("s2")), part.select(F.col("node_id").alias("dst"), F.col("component").alias("d2"))
         e = cut(e.join(a, "src").join(b, "dst").groupBy(F.col("s2").alias("src"), F.col("d2").alias("dst")).agg(F.sum("w").alias("w")))
@@ -284,6 +282,20 @@ def family(truth: DataFrame | None, edges: DataFrame, nodes: DataFrame, count: i
     return union(pick, *[inverse(all_, int(k[0]), int(k[0]) + 3, seed) for k in plan if isinstance(k, str)])
 
 
+def default_set(truth: DataFrame | None, edges: DataFrame, nodes: DataFrame, n: int, seed: int = 42, with_spectral: bool = False, parts: int = 4) -> Lenses:
+    """The lenses of the main runs. With a true grouping: it, one by modularity, and label propagation that starts from it,
+    with ``with_spectral`` a spectral one too. Without: modularity, label propagation from single nodes and from the
+    communities of the first, and a spectral one."""
+    found = leiden(edges, nodes)
+    if truth is not None:
+        groups = {0: truth, 1: found, 2: label_propagation(edges, nodes, vote(edges, nodes, truth))}
+    else:
+        groups = {0: found, 1: label_propagation(edges, nodes), 2: label_propagation(edges, nodes, found)}
+    if truth is None or with_spectral:
+        groups[3] = spectral(edges, nodes, parts)
+    return build(groups, n, seed)
+
+
 def agreement(a: DataFrame, b: DataFrame) -> DataFrame:
     """One row (rand, nmi) of two groupings of the same nodes."""
     t = a.select("node_id", F.col("comm_id").alias("x")).join(b.select("node_id", F.col("comm_id").alias("y")), "node_id").groupBy("x", "y").agg(F.count("*").alias("c"))

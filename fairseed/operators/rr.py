@@ -14,8 +14,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fairseed.functions.coin import absorb_np, base, is_live, with_coin
+from fairseed.functions.coin import FULL, absorb_np, base, is_live, with_coin
 from fairseed.operators.csr import Csr
+from fairseed.operators.csr import TooLarge as TooLarge
 from fairseed.operators.graphs import Graph
 from fairseed.operators.lenses import Lenses
 from fairseed.sources.tables import cut
@@ -35,8 +36,10 @@ def edge_states(df: DataFrame, seed: int, stream: int, share: str = "lens") -> D
     return with_coin(df, "g_key", base(seed, stream, EDGE), (["lens_id"] if share == "lens" else []) + ["i"])
 
 
-def sample_join(spark: SparkSession, graph: Graph, lenses: Lenses, lo: int, hi: int, seed: int = 42, stream: int = 0, anchors: DataFrame | None = None, share: str = "lens", model: str = "ic", max_depth: int = 500) -> DataFrame:
-    """(i, lens_id, comm_id, node_id, hit_anchor) by a frontier join for each level. Dropped searches have one row without a node."""
+def sample_join(spark: SparkSession, graph: Graph, lenses: Lenses, lo: int, hi: int, seed: int = 42, stream: int = 0, anchors: DataFrame | None = None, share: str = "lens", model: str = "ic", max_depth: int = 100_000) -> DataFrame:
+    """(i, lens_id, comm_id, node_id, hit_anchor) by a frontier join for each level. Dropped searches have one row without a node.
+
+    A search ends when its frontier is empty; running out of ``max_depth`` levels before that is an error."""
     key = ["i", "lens_id", "comm_id"]
     front = cut(edge_states(roots(spark, lenses, lo, hi, seed, stream), seed, stream, share))
     seen, done = front, None
@@ -55,6 +58,8 @@ def sample_join(spark: SparkSession, graph: Graph, lenses: Lenses, lo: int, hi:
         if front.isEmpty():
             break
         seen = seen.unionByName(front)
+    else:
+        raise RuntimeError(f"reverse searches go on after {max_depth} levels")
     out = seen.select(*key, "node_id", F.lit(False).alias("hit_anchor"))
     if done is None:
         return out
@@ -78,10 +83,19 @@ class Arrays:
     @classmethod
     def of(cls, graph: Graph, lenses: Lenses, most: int = 20_000_000) -> Arrays:
         csr = Csr.of(graph.nodes, graph.edges, most)
-        c = lenses.comms.toPandas().sort_values(["lens_id", "comm_id"])
+        c = cls.frame(lenses)
         m = lenses.members.toPandas().sort_values(["lens_id", "comm_id", "slot"])
+        c.csr, c.member = csr, csr.position(m.node_id.to_numpy(np.int64))
+        return c
+
+    @classmethod
+    def frame(cls, lenses: Lenses, most: int = 2_000_000) -> Arrays:
+        """The communities alone, for graphs that stay tables; refuses more than ``most`` of them."""
+        if (n := lenses.comms.count()) > most:
+            raise TooLarge(f"{n} communities are too many to hold")
+        c = lenses.comms.toPandas().sort_values(["lens_id", "comm_id"])
         size = c.n.to_numpy(np.int64)
-        return cls(csr, c.lens_id.to_numpy(np.int64), c.comm_id.to_numpy(np.int64), size, c.alpha_ppm.to_numpy(np.int64), np.concatenate([[0], np.cumsum(size)]), csr.position(m.node_id.to_numpy(np.int64)), sorted(set(c.lens_id.tolist())))
+        return cls(None, c.lens_id.to_numpy(np.int64), c.comm_id.to_numpy(np.int64), size, c.alpha_ppm.to_numpy(np.int64), np.concatenate([[0], np.cumsum(size)]), np.zeros(0, np.int64), sorted(set(c.lens_id.tolist())))
 
     def width(self) -> dict[int, float]:
         """The largest linear value of each lens."""
@@ -90,9 +104,40 @@ class Arrays:
     def restricted(self, lens: int) -> Arrays:
         k = self.lens == lens
         idx = np.flatnonzero(k)
-        member = np.concatenate([self.member[self.at[j] : self.at[j + 1]] for j in idx]) if len(idx) else self.member[:0]
+        member = np.concatenate([self.member[self.at[j] : self.at[j + 1]] for j in idx]) if len(idx) and self.csr else self.member[:0]
         return Arrays(self.csr, self.lens[k], self.comm[k], self.size[k], self.ppm[k], np.concatenate([[0], np.cumsum(self.size[k])]), member, [lens])
 
+    def alone(self) -> np.ndarray:
+        """(node, lens) values of single seeds when nothing spreads: the weights of a node's communities."""
+        comm = np.repeat(np.arange(len(self.size)), self.size)
+        q = np.searchsorted(self.lens_ids, self.lens[comm])
+        return np.bincount(self.member * len(self.lens_ids) + q, self.ppm[comm] / 1e6, self.csr.n * len(self.lens_ids)).reshape(self.csr.n, -1)
+
+    def values(self, node: np.ndarray, runs: int) -> np.ndarray:
+        """Lens values of reached node positions of ``runs`` realizations, linear form."""
+        count = np.bincount(node, minlength=self.csr.n) / runs
+        x = np.add.reduceat(count[self.member], self.at[:-1]) if len(self.member) else np.zeros(len(self.size))
+        return np.bincount(np.searchsorted(self.lens_ids, self.lens), x * self.ppm / 1e6, len(self.lens_ids))
+
+    def sample_weighted(self, i: np.ndarray, seed: int, stream: int):
+        """One search for each sample and lens, from a community drawn in proportion to weight times size: the value of
+        a lens is its largest value times the share of its sets that are hit. Returns (search, node position)."""
+        lens = np.array(self.lens_ids)
+        ii, q = np.repeat(i.astype(np.int64), len(lens)), np.tile(np.arange(len(lens)), len(i))
+        keyed = [base(seed, stream, 23, part) for part in range(3)]
+        draw = [absorb_np(absorb_np(np.full(len(ii), k, np.int64), ii), lens[q]) for k in keyed]
+        comm = np.zeros(len(ii), np.int64)
+        for k in range(len(lens)):
+            own = np.flatnonzero(self.lens == lens[k])
+            upto = np.cumsum(self.size[own] * self.ppm[own])
+            mine = q == k
+            # two coins, since the total may exceed one
+            comm[mine] = own[np.searchsorted(upto, (draw[0][mine] * FULL + draw[2][mine]) % upto[-1], side="right")]
+        root = self.member[self.at[comm] + draw[1] % self.size[comm]]
+        g = absorb_np(absorb_np(np.full(len(ii), base(seed, stream, EDGE), np.int64), lens[q]), ii)
+        s, v, _ = self.csr.backward(g, root)
+        return s, v
+
     def sample(self, i: np.ndarray, seed: int, stream: int, stop: np.ndarray | None = None, share: str = "lens", model: str = "ic"):
         """(search, node position, ended searches); searches are numbered sample by sample, community by community."""
         j = len(self.size)
@@ -134,6 +179,26 @@ def sample_array(spark: SparkSession, arrays: Arrays, lo: int, hi: int, seed: in
     return spark.range(lo, hi, 1, parts).mapInArrow(run, "i long, lens_id int, comm_id long, nodes array<long>, hit_anchor boolean")
 
 
+def estimate_weighted(spark: SparkSession, arrays: Arrays, seeds: list[int], lo: int, hi: int, seed: int = 42, stream: int = 0) -> DataFrame:
+    """(lens_id, sigma) of a seed set from sets whose communities are drawn by weight; linear form."""
+    shared, width = spark.sparkContext.broadcast(arrays), arrays.width()
+    picked = [int(v) for v in seeds]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        a = shared.value
+        on = np.zeros(a.csr.n, bool)
+        on[a.csr.position(np.array(picked, np.int64))] = True
+        for b in batches:
+            s, v = a.sample_weighted(b.column(0).to_numpy(), seed, stream)
+            hit = np.unique(s[on[v]])
+            count = np.bincount(hit % len(a.lens_ids), minlength=len(a.lens_ids))
+            yield pa.RecordBatch.from_arrays([pa.array(a.lens_ids, pa.int32()), pa.array(count)], names=["lens_id", "hits"])
+
+    hits_ = spark.range(lo, hi).mapInArrow(run, "lens_id int, hits long").groupBy("lens_id").agg(F.sum("hits").alias("hits"))
+    wide = spark.createDataFrame([(int(q), float(w)) for q, w in width.items()], "lens_id int, width double")
+    return hits_.join(F.broadcast(wide), "lens_id").select("lens_id", (F.col("width") * F.col("hits") / F.lit(float(hi - lo))).alias("sigma"))
+
+
 def long_form(compact: DataFrame) -> DataFrame:
     """Compact sets as (i, lens_id, comm_id, node_id, hit_anchor) rows."""
     return compact.select("i", "lens_id", "comm_id", F.explode_outer("nodes").alias("node_id"), "hit_anchor")

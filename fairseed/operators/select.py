@@ -7,6 +7,8 @@ Both break ties alike: objective gain, then the sum of untruncated gains, then t
 
 from __future__ import annotations
 
+import itertools
+import math
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -79,16 +81,18 @@ class ArraySets:
         self.node_at = np.concatenate([[0], np.cumsum(np.bincount(node, minlength=arrays.csr.n))])
 
     @classmethod
-    def gather(cls, arrays: Arrays, compact: list[DataFrame], theta: int, weights: np.ndarray | None = None) -> ArraySets:
-        """Collect compact sets; refuses what is larger than ``GATHER`` node entries."""
+    def gather(cls, arrays: Arrays, compact: list, theta: int, weights: np.ndarray | None = None) -> ArraySets:
+        """From compact sets, as Arrow tables or as DataFrames; refuses, before it collects, what is larger than ``GATHER`` node entries."""
         import pyarrow as pa
 
-        t = pa.concat_tables([c.select("i", "lens_id", "comm_id", "nodes", "hit_anchor").toArrow() for c in compact]).combine_chunks()
+        frames = [c for c in compact if isinstance(c, DataFrame)]
+        if frames and sum(c.agg(F.coalesce(F.sum(F.size("nodes")), F.lit(0))).first()[0] for c in frames) > GATHER:
+            raise MemoryError("too many node entries to gather; use StoredSets on the long form")
+        cols = ["i", "lens_id", "comm_id", "nodes", "hit_anchor"]
+        t = pa.concat_tables([c.select(*cols).toArrow() if isinstance(c, DataFrame) else c.select(cols) for c in compact]).combine_chunks()
         nodes = t.column("nodes").chunk(0) if t.num_rows else pa.array([], pa.list_(pa.int64()))
         at = nodes.offsets.to_numpy() if t.num_rows else np.zeros(1, np.int64)
         flat = nodes.values.to_numpy()[at[0] : at[-1]] if t.num_rows else np.zeros(0, np.int64)
-        if len(flat) > GATHER:
-            raise MemoryError("too many node entries to gather; use greedy_cover on the long form")
         key = {(q, c): j for j, (q, c) in enumerate(zip(arrays.lens.tolist(), arrays.comm.tolist(), strict=True))}
         j = np.array([key[x] for x in zip(t.column("lens_id").to_pylist(), t.column("comm_id").to_pylist(), strict=True)], np.int64)
         return cls(arrays, j, (at - at[0]).astype(np.int64), arrays.csr.position(flat), t.column("hit_anchor").to_numpy(zero_copy_only=False), theta, weights)
@@ -169,11 +173,11 @@ def _table(g: DataFrame, lens_ids: list[int], theta: int):
     return pivot.select("node_id", F.array(*[F.coalesce(F.col(str(q)), F.lit(0)) / F.lit(1e6 * theta) for q in lens_ids]).alias("g"))
 
 
-def greedy_cover(rows: DataFrame, comms: DataFrame, size: int, objective: Objective, theta: int, mode: str = "naive", batch: int = 64) -> list[int]:
+def greedy_cover(rows: DataFrame, comms: DataFrame, size: int, objective: Objective, theta: int, mode: str = "naive", batch: int = 64, start: list[int] | None = None) -> list[int]:
     """Greedy on the long form; only candidate gains and picked ids come to the driver.
 
     'naive' takes one pick a job. 'lazy' takes the ``batch`` best candidates with the overlaps among them and picks
-    as long as none outside can be better; that needs gains that only fall."""
+    as long as none outside can be better; that needs gains that only fall. The start counts as picked already."""
     if mode == "lazy" and not objective.submodular:
         raise ValueError("batches need a submodular objective")
     spark = rows.sparkSession
@@ -183,6 +187,12 @@ def greedy_cover(rows: DataFrame, comms: DataFrame, size: int, objective: Object
     now = np.array([found.get(q, 0.0) for q in lens_ids])
     picks: list[int] = []
     rest = rows.where("not hit_anchor")
+    if start:
+        first = spark.createDataFrame([(int(v),) for v in start], "node_id long")
+        own = covered(rest, first).join(F.broadcast(comms), ["lens_id", "comm_id"]).groupBy("lens_id").agg(F.sum(F.col("alpha_ppm").cast("bigint") * F.col("n")).alias("s"))
+        met = {r["lens_id"]: r["s"] / (1e6 * theta) for r in own.collect()}
+        now = now + np.array([met.get(q, 0.0) for q in lens_ids])
+        rest = rest.join(covered(rest, first), KEY, "left_anti")
     d = objective.refs
 
     def column(g) -> tuple:
@@ -236,15 +246,82 @@ def greedy_cover(rows: DataFrame, comms: DataFrame, size: int, objective: Object
     return picks
 
 
-def prefix_upper(rows: DataFrame, comms: DataFrame, seeds: DataFrame, k: int) -> DataFrame:
-    """(lens_id, lam_up) of ``seeds(rank, node_id)``, ranks from 1: over all prefixes the coverage plus the k largest
-    marginals, at the least. A set counts for the prefixes before the first seed that hits it."""
+class StoredSets:
+    """A collection that stays a table in the long form, with the same answers as ``ArraySets``."""
+
+    def __init__(self, rows: DataFrame, spark, arrays: Arrays, theta: int, weights: np.ndarray | None = None):
+        self.rows, self.spark, self.theta, self.lens_ids = rows, spark, theta, arrays.lens_ids
+        ppm = arrays.ppm if weights is None else np.rint(weights / arrays.size * 1e6).astype(np.int64)
+        table = [(int(q), int(c), int(n), int(a)) for q, c, n, a in zip(arrays.lens, arrays.comm, arrays.size, ppm, strict=True)]
+        self.comms = spark.createDataFrame(table, "lens_id int, comm_id long, n long, alpha_ppm int")
+
+    def _by_lens(self, found: DataFrame, *keys: str) -> dict:
+        w = F.col("alpha_ppm").cast("bigint") * F.col("n")
+        got = found.join(F.broadcast(self.comms), ["lens_id", "comm_id"]).groupBy(*keys, "lens_id").agg(F.sum(w).alias("s")).collect()
+        return {tuple(r[:-1]): r["s"] / (1e6 * self.theta) for r in got}
+
+    def _seeds(self, seeds: list[int]) -> DataFrame:
+        return self.spark.createDataFrame([(int(v), k) for k, v in enumerate(seeds)], "node_id long, rank int")
+
+    def value(self, seeds: list[int]) -> np.ndarray:
+        met = covered(self.rows.where("not hit_anchor"), self._seeds(seeds).select("node_id")).unionByName(self.rows.where("hit_anchor").select(*KEY).distinct())
+        got = self._by_lens(met)
+        return np.array([got.get((q,), 0.0) for q in self.lens_ids])
+
+    def greedy(self, size: int, objective: Objective, start: list[int] | None = None, k: int = 0) -> Greedy:
+        picks = greedy_cover(self.rows, self.comms, size, objective, self.theta, "lazy" if objective.submodular else "naive", start=start)
+        dated = self.rows.where("not hit_anchor").join(F.broadcast(self._seeds([*(start or ()), *picks])), "node_id").groupBy(*KEY).agg(F.min("rank").alias("rank"))
+        begin = len(start or ())
+        step = self._by_lens(dated.select(*KEY, F.greatest(F.col("rank") + 1 - begin, F.lit(0)).alias("step")), "step")
+        flags = self._by_lens(self.rows.where("hit_anchor").select(*KEY).distinct())
+        values = np.zeros((len(picks) + 1, len(self.lens_ids)))
+        for (at, q), v in step.items():
+            values[at:, self.lens_ids.index(q)] += v
+        values += np.array([flags.get((q,), 0.0) for q in self.lens_ids])
+        upper = np.full(len(self.lens_ids), np.inf)
+        if k:
+            # Like the kernel: the bound is read off at the powers of two and at the end.
+            at = sorted({0, len(picks), *(1 << j for j in range(len(picks).bit_length()) if 1 << j < len(picks))})
+            open_ = self.rows.where("not hit_anchor")
+            if start:
+                open_ = open_.join(covered(open_, self._seeds(start).select("node_id")), KEY, "left_anti")
+            own = self._seeds(picks).select((F.col("rank") + 1).alias("rank"), "node_id")
+            got = {r["lens_id"]: r["lam_up"] / (1e6 * self.theta) for r in prefix_upper(open_, self.comms, own, k, at).collect()}
+            upper = np.array([got.get(q, 0.0) for q in self.lens_ids]) + values[0]
+        return Greedy(picks, values, upper)
+
+
+def exhaustive(rows: DataFrame, comms: DataFrame, nodes: DataFrame, k: int, objective: Objective, theta: int, most: int = 200_000) -> tuple[list[int], float]:
+    """(best set of k of ``nodes``, its objective) over sampled sets, by trying all; ties go to the first set in order.
+    Refuses more than ``most`` sets."""
+    ids = sorted(r["node_id"] for r in nodes.select("node_id").distinct().limit(most + 1).collect())
+    if math.comb(len(ids), k) > most:
+        raise ValueError(f"{math.comb(len(ids), k)} sets are too many to try")
+    if k > len(ids):
+        raise ValueError("fewer nodes than seeds")
+    spark, lens_ids = rows.sparkSession, sorted(r["lens_id"] for r in comms.select("lens_id").distinct().collect())
+    sets = spark.createDataFrame([(j, int(v)) for j, own in enumerate(itertools.combinations(ids, k)) for v in own], "combo int, node_id long")
+    w = F.col("alpha_ppm").cast("bigint") * F.col("n")
+    met = rows.where("not hit_anchor").join(F.broadcast(sets), "node_id").select("combo", *KEY).distinct().join(F.broadcast(comms), ["lens_id", "comm_id"]).groupBy("combo", "lens_id").agg(F.sum(w).alias("s")).collect()
+    value = np.zeros((math.comb(len(ids), k), len(lens_ids)))
+    for j, q, v in met:
+        value[j, lens_ids.index(q)] = v / (1e6 * theta)
+    score = np.rint(objective.gains(np.zeros(len(lens_ids)), value) * SCALE)
+    best = int(score.argmax())
+    return list(next(itertools.islice(itertools.combinations(ids, k), best, None))), float(objective.gains(np.zeros(len(lens_ids)), value[best : best + 1])[0])
+
+
+def prefix_upper(rows: DataFrame, comms: DataFrame, seeds: DataFrame, k: int, at: list[int] | None = None) -> DataFrame:
+    """(lens_id, lam_up) of ``seeds(rank, node_id)``, ranks from 1: over the prefixes of the lengths ``at`` (all if None) the
+    coverage plus the k largest marginals, at the least. A set counts for the prefixes before the first seed that hits it."""
     w = (F.col("alpha_ppm").cast("bigint") * F.col("n")).cast("bigint")
     sets = rows.where("not hit_anchor").join(F.broadcast(comms), ["lens_id", "comm_id"]).withColumn("w", w)
-    last = seeds.agg(F.max("rank").alias("last"))
+    last = seeds.agg(F.coalesce(F.max("rank"), F.lit(0)).alias("last"))
     first = sets.join(F.broadcast(seeds), "node_id").groupBy(*KEY).agg(F.min("rank").alias("first"))
     dated = sets.join(first, KEY, "left").join(F.broadcast(last)).withColumn("first", F.coalesce("first", F.col("last") + 1))
     prefixes = seeds.select(F.col("rank").alias("a")).unionByName(seeds.sparkSession.createDataFrame([(0,)], "a int"))
+    if at is not None:
+        prefixes = seeds.sparkSession.createDataFrame([(a,) for a in at], "a int")
     cover = dated.select(*KEY, "w", "first", "last").distinct().join(F.broadcast(prefixes), F.col("first") <= F.col("a")).groupBy("lens_id", "a").agg(F.sum("w").alias("cov"))
     marginal = dated.join(F.broadcast(prefixes), F.col("first") > F.col("a")).groupBy("lens_id", "a", "node_id").agg(F.sum("w").alias("m"))
     top = marginal.withColumn("r", F.row_number().over(Window.partitionBy("lens_id", "a").orderBy(F.desc("m"), "node_id"))).where(F.col("r") <= k).groupBy("lens_id", "a").agg(F.sum("m").alias("top"))

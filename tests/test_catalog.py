@@ -32,8 +32,9 @@ def test_entry_works_without_the_pipeline_operators():
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
 
 
-def test_all_pairs_of_vectors_meet(spark):
-    """Every vector has a pair with every other one, not only those of the smallest ids."""
+def test_queries_meet_all_vectors(spark):
+    """Every query vector has a pair with every other vector, not only with those of the smallest ids."""
     n = spark.read.parquet(f"{SF}/embeddings.parquet").count()
-    pairs = catalog.QUERIES["op_pairs_cosine_all"](spark, SF).select("a", "b")
-    assert n > 40 and pairs.count() == pairs.distinct().count() == n * (n - 1) // 2
+    pairs = catalog.QUERIES["op_pairs_cosine"](spark, SF).select("query", "vec_id")
+    queries = pairs.select("query").distinct().count()
+    assert queries == (n + 99) // 100 and pairs.count() == pairs.distinct().count() == queries * (n - 1)

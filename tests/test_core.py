@@ -18,7 +18,8 @@ from fairseed.operators import select as P
 from fairseed.operators.csr import Csr
 from fairseed.operators.diffusion import cascade, reach, spread_exact
 from fairseed.plans.experiments import attribute_problem
-from fairseed.plans.search import Settings, measure, minimize_seeds, reference, saturation_search
+from fairseed.plans.baselines import monte_carlo_greedy, simulated
+from fairseed.plans.search import Problem, Settings, floors, measure, minimize_seeds, reference, saturation_search, stopping_estimate
 
 
 @pytest.fixture(scope="module")
@@ -151,9 +152,11 @@ def test_search_keeps_its_promises(spark, parts):
     p, g, lenses = parts
     p.used_streams.clear()
     p.refs = {}
-    s = Settings(3, max_groups=1024, start=512)
+    reference(p, 3, max_groups=1024, start=512)
+    s = Settings(3, start=512)
     r = saturation_search(p, s)
-    assert r.certified and len(r.seeds) <= s.size(4) and len(set(r.seeds)) == len(r.seeds)
+    assert r.certified and not r.warning and all(t["how"] != "cap" for t in r.trace)
+    assert len(r.seeds) <= s.size(4) and len(set(r.seeds)) == len(r.seeds)
     assert len(r.trace) <= B.rounds(s.eps)
     c = max(t["c"] for t in r.trace if t["ok"])
     assert measure(p, g.nodes, lenses, r.seeds, 200)[0] >= c * (1 - s.eps / 3) * 0.9
@@ -163,6 +166,119 @@ def test_search_keeps_its_promises(spark, parts):
         p.stream(7, 50, 0)
 
 
+def toy(spark, seed=3, n=24):
+    """A small random graph with two lenses."""
+    rng = np.random.default_rng(seed)
+    pairs = {(int(a), int(b)) for a, b in rng.integers(0, n, (3 * n, 2)) if a != b}
+    g = G.Graph(spark.range(n).select(F.col("id").alias("node_id")), G.cut(G.weights(spark.createDataFrame(sorted(pairs), "src long, dst long"))))
+    groups = {q: spark.createDataFrame([(v, int(c)) for v, c in enumerate(rng.integers(0, m, n))], "node_id long, comm_id long") for q, m in enumerate((3, 4))}
+    lenses = L.build(groups, n)
+    return g, L.Lenses(G.cut(lenses.members), G.cut(lenses.comms))
+
+
+def test_a_search_that_runs_out_of_groups_is_not_certified(spark):
+    g, lenses = toy(spark)
+    p = Problem(spark, g, lenses)
+    reference(p, 2, max_groups=512)
+    r = saturation_search(p, Settings(2, 0.3, max_groups=16, start=8))
+    refused = [t for t in r.trace if not t["ok"]]
+    assert any(t["how"] == "cap" for t in refused) and not r.certified and "max_groups" in r.warning
+    p.used_streams.clear()
+    full = saturation_search(p, Settings(2, 0.3, start=8))
+    assert full.certified and full.rho_lo >= r.rho_lo and all(t["how"] in ("ratio", "outer", "below", "estimate") for t in full.trace)
+
+
+def test_tables_give_the_picks_of_arrays(spark):
+    """Without arrays, and without gathering, a search finds the same seeds as with both."""
+    g, lenses = toy(spark)
+    s, found = Settings(1, 0.8, max_groups=32, start=16), []
+    for kw in ({}, {"gather": 0}, {"array_edges": 0}):
+        p = Problem(spark, g, lenses, **kw)
+        assert p.joins == ("array_edges" in kw)
+        reference(p, 1, max_groups=32, start=32)
+        r = saturation_search(p, s)
+        found.append(([round(x, 9) for x in p.ref_list()], r.uncertified, [round(t["h_lo"], 9) for t in r.trace], [round(t["h_hi"], 9) for t in r.trace], r.certified, round(measure(p, g.nodes, lenses, r.uncertified, 40)[0], 9)))
+    assert found[0] == found[1] == found[2]
+
+
+def test_sequential_rule_and_floors(spark):
+    g, lenses = toy(spark)
+    p = Problem(spark, g, lenses)
+    reference(p, 2, max_groups=256)
+    assert stopping_estimate(p, [0, 1], 0.9, 0.001, 0.05, most=1000)[2] is False
+    value, groups, done = stopping_estimate(p, [0, 1, 2, 3], 0.9, 0.3, 0.05, purpose=(8, 1))
+    truth = sum(min(x, 0.9) for x in measure(p, g.nodes, lenses, [0, 1, 2, 3], 4000)[1].values())
+    assert done and groups > 256 and abs(value - truth) <= 0.3 * truth
+    width = p.arrays.width()
+    for k in (1, 3):
+        low = floors(p, Settings(k), 0.5)
+        assert 0 < low.sigma_min <= low.sigma_max and 0 < low.h_min <= 0.5 * len(width)
+    cap = [B.theta_completion(p.n, 0, 8, 2, 2, e, 0.01, 0.5, 0.1) for e in (0.1, 0.05, 0.01)]
+    assert cap == sorted(cap)
+
+
+def test_jumps_find_live_edges_as_often_as_coins(spark):
+    """A hub with many in-edges of small probability: mean and variance of the live ones agree."""
+    m, runs = 5000, 4000
+    csr = Csr(np.arange(m + 1), np.arange(1, m + 1), np.zeros(m, np.int64), np.ones(m, np.int64), np.full(m, m))
+    key = absorb_np(np.full(runs, base(3), np.int64), np.arange(runs))
+    got = {}
+    for model in ("skip", "ic"):
+        s, _, _ = csr.backward(key[:400] if model == "ic" else key, np.zeros(400 if model == "ic" else runs, np.int64), None, model)
+        n = np.bincount(s) - 1
+        got[model] = (n.mean(), n.var())
+    assert abs(got["skip"][0] - 1) < 0.1 and abs(got["skip"][1] - 1) < 0.2
+    assert abs(got["ic"][0] - 1) < 0.25 and abs(got["ic"][1] - 1) < 0.5
+    s, v, _ = Csr(np.arange(3), np.array([1, 2]), np.array([0, 1]), np.ones(2, np.int64), np.ones(2, np.int64)).backward(key[:50], np.zeros(50, np.int64), None, "skip")
+    assert len(s) == 150
+
+
+def test_weighted_roots_agree_with_groups(spark, parts):
+    p, _, _ = parts
+    seeds = p.arrays.csr.ids[:30].tolist()
+    by_group = P.ArraySets.gather(p.arrays, [R.sample_array(spark, p.arrays, 0, 600, 42, 60)], 600).value(seeds)
+    by_weight = {r["lens_id"]: r["sigma"] for r in R.estimate_weighted(spark, p.arrays, seeds, 0, 6000, 42, 61).collect()}
+    assert np.allclose([by_weight[q] for q in p.lenses], by_group, rtol=0.25)
+
+
+def test_hill_climbing_takes_all_nodes_and_the_best_one(spark):
+    g, lenses = toy(spark)
+    p = Problem(spark, g, lenses)
+    reference(p, 1, max_groups=256)
+    one = monte_carlo_greedy(p, 1, 0.9, 200).seeds
+    score = {r["node_id"]: np.minimum(np.array(r["values"]) / np.array(p.ref_list()), 0.9).sum() for r in simulated(p, [], list(range(24)), 200).collect()}
+    assert len(score) == 24 and one == [max(score, key=lambda v: (round(score[v], 9), -v))]
+    rho = {v: sum(min(x, 0.9) for x in measure(p, g.nodes, lenses, [v], 200, 950)[1].values()) for v in list(score)[:3]}
+    assert all(abs(score[v] - rho[v]) < 1e-9 for v in rho)
+
+
+def test_truncated_estimates_are_low_on_average(spark, parts):
+    p, _, _ = parts
+    seeds = p.arrays.csr.ids[:10].tolist()
+    big = P.ArraySets.gather(p.arrays, [R.sample_array(spark, p.arrays, 0, 3000, 42, 62)], 3000).value(seeds)
+    bias = []
+    for theta in (2, 32):
+        rows = [P.ArraySets.gather(p.arrays, [R.sample_array(spark, p.arrays, k * theta, (k + 1) * theta, 42, 63)], theta).value(seeds) for k in range(30)]
+        bias.append(float(np.mean([np.minimum(r / big, 1.0).sum() for r in rows]) - len(big)))
+    assert bias[0] < bias[1] < 0.01
+
+
+def test_leiden_forms_agree(spark):
+    rng = np.random.default_rng(1)
+    e = spark.createDataFrame([(int(a), int(b)) for a, b in rng.integers(0, 30, (60, 2)) if a != b and a // 10 == b // 10], "src long, dst long")
+    nodes = spark.range(32).select(F.col("id").alias("node_id"))
+    got = [{r["node_id"]: r["comm_id"] for r in L.leiden(e, nodes, levels=1, rounds=4, one_task=k).collect()} for k in (10**6, 0)]
+    assert got[0] == got[1] and len(got[0]) == 32
+
+
+def test_over_full_keys_stay_whole(spark):
+    links = spark.createDataFrame([("a", v) for v in range(40)] + [("b", v) for v in (50, 51, 52)], "k string, v long")
+    e = G._capped_pairs(links, "k", "v", 10)
+    assert e.count() == 2 * 39 + 6
+    nodes = links.select(F.col("v").alias("node_id")).distinct()
+    assert {r["component"] for r in G.connected(e, nodes).collect()} == {0, 50}
+
+
 def test_vote_cases(spark):
     e = spark.createDataFrame([(1, 2), (1, 3), (1, 4), (5, 2), (5, 6), (5, 3)], "src long, dst long")
     nodes = spark.createDataFrame([(k,) for k in range(1, 8)], "node_id long")
