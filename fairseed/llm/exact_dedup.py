@@ -55,7 +55,8 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     Other columns are ignored, whatever their names."""
     text = normalised(F.col("text"))
     facts = cut(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.sha2(text.cast("binary"), 256).alias("text_sha256"), F.xxhash64(text).alias("_h"), F.octet_length(text).alias("_n")))
-    shared = facts.groupBy("_h", "_n").agg(F.count("*").alias("_rows")).where("_rows > 1")
+    # A table of its own, so that the rows of a large group of copies can be split where they meet it.
+    shared = cut(facts.groupBy("_h", "_n").agg(F.count("*").alias("_rows")).where("_rows > 1").select("_h", "_n"))
     near = facts.join(shared, ["_h", "_n"], "left_semi").select(F.col("doc_id").alias("_id")).distinct()
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("_text")).join(near, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi")
     # A row is known by its id and the hash of its text, so rows that repeat an id are told apart, and rows that agree in both are one.
