@@ -30,6 +30,8 @@ from fairseed.llm.packing import byte_alphabet
 SHORT = 48
 #: Words whose ids and decoded text are held before they go into the hashes.
 HELD = 4096
+#: Texts of fewer characters give their words at once.
+SMALL = 1 << 15
 #: Entries of the word cache; beyond it the older half goes.
 CACHE = 300_000
 
@@ -47,8 +49,12 @@ class Transducer:
         self.suffix = model.get("end_of_word_suffix") or ""
         merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]]
         self.rank = {}
+        #: the rule that makes a token, with its two parts
+        self.made: dict[int, tuple[int, int, int]] = {}
         for r, (a, b) in enumerate(merges):
-            self.rank[self.vocab[a], self.vocab[b]] = (r, self.vocab[a + b])
+            i, j, t = self.vocab[a], self.vocab[b], self.vocab[a + b]
+            self.rank[i, j] = (r, t)
+            self.made.setdefault(t, (r, i, j))
         letters = {b: c for c, b in byte_alphabet().items()}
         self.letter = [letters[b] for b in range(256)]
         self.first = [self.vocab[c] for c in self.letter]
@@ -63,7 +69,8 @@ class Transducer:
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.cut = regex.compile("|".join(regex.escape(s) for s in sorted(self.special, key=len, reverse=True))) if self.special else None
         self.steps = self._steps(spec["normalizer"])
-        self.words = self._pattern(spec["pre_tokenizer"]).finditer
+        pattern = self._pattern(spec["pre_tokenizer"])
+        self.words, self.all_words = pattern.finditer, pattern.findall
         self.decoder = (spec["decoder"] or {}).get("type")
         self.old: dict[str, tuple[str, str]] = {}
         self.new: dict[str, tuple[str, str]] = {}
@@ -118,8 +125,23 @@ class Transducer:
         return [*ids[:-1], self.last[raw[-1]]] if end else ids
 
     def _beside(self, a: int, b: int) -> bool:
-        """Whether two tokens can stand side by side: their joined symbols are encoded as just these two."""
-        return self.merge(self.symbols(a) + self.symbols(b)) == [a, b]
+        """Whether two tokens can stand side by side: no rule joins their touching ends while both tokens come about.
+
+        The tokens are taken apart again, the later rule first. As long as two ends touch, until rule ``limit`` makes one of
+        them part of more, a rule for both of them would have come first."""
+        limit, none = self.rules, (-1, 0, 0)
+        while True:
+            cross = self.rank.get((a, b))
+            if cross is not None and cross[0] < limit:
+                return False
+            (ra, _, tail), (rb, head, _) = self.made.get(a, none), self.made.get(b, none)
+            if ra < 0 and rb < 0:
+                return True
+            # Of equal rules the left one comes first: it goes ahead of a rule across, a right one behind.
+            if ra > rb:
+                limit, a = ra, tail
+            else:
+                limit, b = rb + 1, head
 
     def _whole(self, t: int) -> bool:
         """Whether a token is the encoding of its own symbols."""
@@ -219,10 +241,15 @@ class Transducer:
             if special:
                 yield [str(self.special[piece])], [piece]
                 continue
-            words = self.words(self.normalise(piece))
-            while own := [m[0] for m in itertools.islice(words, HELD)]:
+            if len(piece) < SMALL:
+                held = iter([self.all_words(self.normalise(piece))])
+            else:
+                found = self.words(self.normalise(piece))
+                held = iter(lambda found=found: [m[0] for m in itertools.islice(found, HELD)], [])
+            for own in held:
                 pairs = [new(w) or known(w) for w in own]
-                yield [p[0] for p in pairs], [p[1] for p in pairs]
+                if pairs:
+                    yield [p[0] for p in pairs], [p[1] for p in pairs]
 
     def digests(self, text: str) -> tuple[int, str, str]:
         """(number of ids, SHA-256 of the ids joined by spaces, SHA-256 of the decoded text)."""

@@ -404,6 +404,19 @@ def test_bpe_matches_the_library(spark, corpus, odd, empty):
     assert back[1].startswith("some</w> plain</w>")
 
 
+def test_tokens_side_by_side():
+    """Taking two tokens apart tells the same as encoding their joined symbols."""
+    t, rng = bpe.transducer(PIECE), np.random.default_rng(6)
+    ids = sorted(i for i in t.made if t.whole(i) and len(t.token[i]) < 12 and not t.token[i].endswith(t.suffix))
+    ends = sorted(i for i in t.made if t.whole(i) and len(t.token[i]) < 16)
+    firsts = defaultdict(list)
+    for i in ends:
+        firsts[t.token[i][0]].append(i)
+    pairs = [(int(a), int(b)) for a, b in zip(rng.choice(ids, 6000), rng.choice(ends, 6000))] + [(int(a), int(rng.choice(firsts[t.token[a][-1]]))) for a in rng.choice(ids, 4000) if firsts[t.token[a][-1]]]
+    assert all(t._beside(a, b) == (t.merge(t.symbols(a) + t.symbols(b)) == [a, b]) for a, b in pairs)
+    assert 100 < sum(t._beside(a, b) for a, b in pairs) < len(pairs) - 100
+
+
 def test_stream_emits_before_the_end():
     t = bpe.transducer(PIECE)
     taken = []
