@@ -151,7 +151,7 @@ def budget_floors(spark, d):
     for c in (0.25, 0.5, 0.9):
         low = floors(p, _settings(), c)
         sp = B.split(len(p.lenses), 0.1, 0.05, low.h_min)
-        rows.append((c, low.sigma_min, low.sigma_max, low.h_min, B.theta_anchor(p.n, 3, len(p.lenses), sp.e1, sp.d1, low.sigma_max, low.sigma_min), B.theta_completion(p.n, 0, 16, 3, len(p.lenses), sp.e1, sp.d2, low.sigma_max, low.sigma_min)))
+        rows.append((c, *map(float, (low.sigma_min, low.sigma_max, low.h_min)), B.theta_anchor(p.n, 3, len(p.lenses), sp.e1, sp.d1, low.sigma_max, low.sigma_min), B.theta_completion(p.n, 0, 16, 3, len(p.lenses), sp.e1, sp.d2, low.sigma_max, low.sigma_min)))
     return spark.createDataFrame(rows, "c double, sigma_min double, sigma_max double, h_min double, anchor_cap double, completion_cap double")
 
 

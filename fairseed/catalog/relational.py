@@ -101,8 +101,16 @@ def op_event_next_user(spark, d):
 
 @query("SELECT user_id, n, ntile(5) OVER (ORDER BY n, user_id)::INTEGER AS band, rank() OVER (ORDER BY n DESC)::INTEGER AS place FROM (SELECT user_id, count(*) AS n FROM events GROUP BY user_id)")
 def op_activity_band(spark, d):
+    """Fifths and places of all users. Only the distinct counts pass through one task, not the users."""
     n = load(spark, d, "events").groupBy("user_id").agg(F.count("*").alias("n"))
-    return n.select("user_id", "n", F.ntile(5).over(Window.orderBy("n", "user_id")).alias("band"), F.rank().over(Window.orderBy(F.desc("n"))).alias("place"))
+    upto = Window.orderBy("n")
+    steps = n.groupBy("n").agg(F.count("*").alias("c")).select("n", "c", F.sum("c").over(upto).alias("upto"), F.sum("c").over(Window.partitionBy()).alias("total"))
+    at = (F.col("upto") - F.col("c") + F.row_number().over(Window.partitionBy("n").orderBy("user_id"))).alias("at")
+    placed = n.join(F.broadcast(steps), "n").select("user_id", "n", at, F.col("total") - F.col("upto") + 1, "total").toDF("user_id", "n", "at", "place", "total")
+    size, more = F.floor(F.col("total") / 5), F.col("total") % 5
+    wide = more * (size + 1)
+    band = F.when(F.col("at") <= wide, F.floor((F.col("at") - 1) / (size + 1)) + 1).otherwise(more + F.floor((F.col("at") - 1 - wide) / F.greatest(size, F.lit(1))) + 1)
+    return placed.select("user_id", "n", band.cast("int").alias("band"), F.col("place").cast("int").alias("place"))
 
 
 @query("SELECT event_id, count(*) OVER (PARTITION BY event_type ORDER BY ts RANGE BETWEEN INTERVAL 24 HOUR PRECEDING AND CURRENT ROW) AS n FROM events")

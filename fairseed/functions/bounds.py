@@ -73,7 +73,7 @@ def floors(own, refs, width, eps: float, c: float) -> Floors:
     Over the lenses the smallest floor is taken, which makes the caps larger and safe for every lens."""
     low = min(max(v, d * eps / ONE_MINUS_1_E) / w for v, d, w in zip(own, refs, width, strict=True))
     alone = sum(min(v / d, c) for v, d in zip(own, refs, strict=True))
-    return Floors(low, max(d / w for d, w in zip(refs, width, strict=True)), min(c * len(refs), max(alone, eps * len(refs) / ONE_MINUS_1_E)))
+    return Floors(float(low), float(max(d / w for d, w in zip(refs, width, strict=True))), float(min(c * len(refs), max(alone, eps * len(refs) / ONE_MINUS_1_E))))
 
 
 @dataclass(frozen=True)
