@@ -108,7 +108,9 @@ def mix64(x: np.ndarray) -> np.ndarray:
 
 def word_bounds(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     """Starts and ends of the words: runs of bytes other than blanks and the control characters 9 to 13."""
-    edge = np.flatnonzero(np.diff(_SEP[np.frombuffer(data, np.uint8)], prepend=True, append=True))
+    sep = np.ones(len(data) + 2, bool)
+    np.take(_SEP, np.frombuffer(data, np.uint8), out=sep[1:-1])
+    edge = np.flatnonzero(sep[1:] != sep[:-1])
     return edge[::2], edge[1::2]
 
 

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from fairseed.llm.common import Scratch, cut, digest_pair, mix64, new_key, step_by_step, word_hashes
+from fairseed.llm.common import Scratch, cut, digest_pair, mix64, new_key, step_by_step, word_bounds, word_hashes
 
 #: Length of a string that counts, and of the gram that leads it.
 LENGTH, GRAM = 400, 64
@@ -41,6 +41,8 @@ WORDS, WORD_GRAM = 51, 8
 CHUNK, BATCH = 8192, 1 << 20
 #: Distinct blocks of a bucket that a task sends to the bucket's own place; more of them are dealt out.
 BUSY = 512
+#: Short texts are taken together up to so many bytes when words are looked at.
+CHUNK_BYTES = 1 << 19
 #: Texts are read in pieces of so many bytes, which overlap by LENGTH - 1.
 PIECE = 1 << 23
 
@@ -397,37 +399,58 @@ class RunHashes:
         return out
 
 
-def word_blocks(words: np.ndarray) -> Iterator[tuple[RunHashes, np.ndarray, np.ndarray, np.ndarray]]:
-    """(hashes, gram key, first word, windows) of the runs of windows that one gram leads, for each piece of a text."""
+def word_blocks(words: np.ndarray, ends: np.ndarray) -> Iterator[tuple[RunHashes, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """(hashes, gram key, first word, windows, text) of the runs of windows that one gram leads, piece by piece.
+
+    ``words`` are those of several texts in a row and ``ends`` where each text ends; windows lie within a text."""
+    owner = np.repeat(np.arange(len(ends)), np.diff(ends, prepend=0))
     for at in range(0, max(1, len(words) - WORDS + 1), PIECE):
-        part = words[at : at + PIECE + WORDS - 1]
+        part, own = words[at : at + PIECE + WORDS - 1], owner[at : at + PIECE + WORDS - 1]
         n = len(part) - WORDS + 1
         if n < 1:
             return
         runs = RunHashes(part, 2 * WORDS)
         grams = runs.levels[WORD_GRAM.bit_length() - 1]
         anchor = leads(grams, WORDS - WORD_GRAM + 1)
-        start = np.flatnonzero(np.diff(anchor, prepend=-1))
-        yield runs, grams[anchor[start]], start, np.diff(start, append=n)
+        window = np.flatnonzero(own[:n] == own[WORDS - 1 :])
+        if not len(window):
+            continue
+        lead = anchor[window]
+        new = np.flatnonzero((np.diff(lead, prepend=-1) != 0) | (np.diff(window, prepend=-2) != 1))
+        start = window[new]
+        yield runs, grams[lead[new]], start, np.diff(new, append=len(window)), own[start]
 
 
 def _send_leads(batches: Iterator[pa.RecordBatch], key: int) -> Iterator[pa.RecordBatch]:
+    """Texts are taken together up to CHUNK_BYTES, so that short ones cost little each."""
     seen: set[int] = set()
+    held: list[tuple[int, bytes]] = []
+    size = 0
+
+    def report() -> pa.RecordBatch:
+        data = b" ".join([x for _, x in held])
+        bounds = word_bounds(data)
+        ends = np.searchsorted(bounds[0], np.cumsum([len(x) + 1 for _, x in held]) - 1)
+        ths = np.array([th for th, _ in held], np.int64)
+        long = ths[np.diff(ends, prepend=0) >= WORDS]
+        out = [(np.zeros(len(long), np.int64), np.zeros(len(long), np.int64), long)]
+        for runs, gram, start, count, text in word_blocks(word_hashes(data, key, bounds), ends):
+            out.append((gram.view(np.int64), runs.of(start, count + WORDS - 1).view(np.int64), ths[text]))
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out, strict=True)], names=["akey", "h", "th"])
+
     for b in batches:
-        out: list[list[np.ndarray]] = [[], [], []]
         for th, x in zip(b.column(1).to_pylist(), b.column(2), strict=True):
             if th in seen:
                 continue
             if len(seen) < 1 << 20:
                 seen.add(th)
-            for k, (runs, gram, start, count) in enumerate(word_blocks(word_hashes(x.as_py(), key))):
-                if k == 0:
-                    for o, v in zip(out, (np.zeros(1, np.int64), np.zeros(1, np.int64), np.full(1, th, np.int64)), strict=True):
-                        o.append(v)
-                for o, v in zip(out, (gram.view(np.int64), runs.of(start, count + WORDS - 1).view(np.int64), np.full(len(gram), th, np.int64)), strict=True):
-                    o.append(v)
-        if out[0]:
-            yield pa.RecordBatch.from_arrays(_ints([np.concatenate(o) for o in out]), names=["akey", "h", "th"])
+            held.append((th, x.as_py()))
+            size += len(held[-1][1])
+            if size >= CHUNK_BYTES:
+                yield report()
+                held, size = [], 0
+    if held:
+        yield report()
 
 
 def _send_windows(batches: Iterator[pa.RecordBatch], key: int) -> Iterator[pa.RecordBatch]:
@@ -435,7 +458,8 @@ def _send_windows(batches: Iterator[pa.RecordBatch], key: int) -> Iterator[pa.Re
     for b in batches:
         for th, x, keys in zip(b.column("th").to_pylist(), b.column("_text"), b.column("keys"), strict=True):
             wanted = np.sort(keys.values.to_numpy().view(np.uint64))
-            for runs, gram, start, count in word_blocks(word_hashes(x.as_py(), key)):
+            words = word_hashes(x.as_py(), key)
+            for runs, gram, start, count, _ in word_blocks(words, np.array([len(words)])):
                 mine = wanted[np.minimum(np.searchsorted(wanted, gram), len(wanted) - 1)] == gram
                 gram, start, count = gram[mine], start[mine], count[mine]
                 first = np.repeat(start, count) + np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
