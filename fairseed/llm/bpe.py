@@ -33,7 +33,7 @@ HELD = 4096
 #: Texts of fewer characters give their words at once.
 SMALL = 1 << 15
 #: Entries of the word cache; beyond it the older half goes.
-CACHE = 300_000
+CACHE = 500_000
 
 
 class Transducer:
@@ -63,8 +63,6 @@ class Transducer:
         # Symbols of a token: byte letters, the last with the word end if the token has it.
         self.longest = max(len(t.removesuffix(self.suffix) if self.suffix else t) for t in self.vocab)
         self.rules = len(merges)
-        # Ends of tokens, so that the search for the last token of a prefix stops early.
-        self.tails = {t[k:] for t in self.vocab for k in range(len(t.removesuffix(self.suffix) if self.suffix else t))}
         self.lookahead = self.sufficient_lookahead()
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.cut = regex.compile("|".join(regex.escape(s) for s in sorted(self.special, key=len, reverse=True))) if self.special else None
@@ -75,7 +73,9 @@ class Transducer:
         self.old: dict[str, tuple[str, str]] = {}
         self.new: dict[str, tuple[str, str]] = {}
         self.beside = functools.lru_cache(1 << 18)(self._beside)
-        self.whole = functools.lru_cache(1 << 17)(self._whole)
+        # Tokens letter by letter from their ends: those within a word, and those at the end of one.
+        self.inner, self.final = self._backwards(False), self._backwards(bool(self.suffix))
+        self.letters = {b: c for b, c in enumerate(self.letter)}
 
     # ---- from text to words ----
     @staticmethod
@@ -143,10 +143,22 @@ class Transducer:
             else:
                 limit, b = rb + 1, head
 
-    def _whole(self, t: int) -> bool:
+    def whole(self, t: int) -> bool:
         """Whether a token is the encoding of its own symbols."""
         return self.merge(self.symbols(t)) == [t]
 
+    def _backwards(self, end: bool) -> dict:
+        """A tree of letters: a path from the root spells a token backwards, whose id is under the empty letter."""
+        root: dict = {}
+        for name, t in self.vocab.items():
+            if name.endswith(self.suffix) != end and self.suffix or set(name.removesuffix(self.suffix)) - self.byte.keys() or not self.whole(t):
+                continue
+            node = root
+            for c in reversed(name.removesuffix(self.suffix) if end else name):
+                node = node.setdefault(c, {})
+            node[""] = t
+        return root
+
     def sufficient_lookahead(self) -> int:
         """Symbols after which a token can't change any more. A change travels left through one rule of the
         merge list at a time, each reaching back by a token at most and each rule used once."""
@@ -158,45 +170,45 @@ class Transducer:
         chain: list[int | None] = [None]  # last token of the encoding of each prefix of the text
         reach: list[int] = [0]  # its length
         before: int | None = None  # the token emitted last
-        vocab, tails, longest, letter = self.vocab, self.tails, self.longest, self.letter
+        beside, step = self.beside, 4 * self.longest
         source = iter(data)
-        held = next(source, None)
-        while held is not None:
-            following = next(source, None)
-            text += letter[held]
-            end = self.suffix if following is None else ""
-            i = len(text)
-            token, length = None, 0
-            for n in range(1, min(i, longest) + 1):
-                name = text[i - n :] + end
-                if name not in tails:
-                    break
-                t = vocab.get(name)
-                if t is None:
-                    continue
-                left = chain[i - n] if n < i else before
-                if (left is not None and self.beside(left, t) or left is None and n == i) and self.whole(t):
-                    token, length = t, n
-                    break
-            chain.append(token)
-            reach.append(length)
+        held = bytes(itertools.islice(source, step))
+        while held:
+            following = bytes(itertools.islice(source, step))
+            begin, text = len(text), text + held.decode("latin-1").translate(self.letters)
+            size = len(text)
+            for i in range(begin + 1, size + 1):
+                node, j, token = (self.final if not following and i == size else self.inner), i, None
+                while j > 0:
+                    j -= 1
+                    node = node.get(text[j])
+                    if node is None:
+                        break
+                    t = node.get("")
+                    if t is None:
+                        continue
+                    left = chain[j] if j else before
+                    if beside(left, t) if left is not None else not j:
+                        token = t
+                        break
+                chain.append(token)
+                reach.append(i - j)
+            # What all encodings that are still open agree on is stable, and so is what lies behind the lookahead.
+            open_ = {size} if not following else {p for p in range(max(0, size - self.longest + 1), size + 1) if chain[p] is not None or p == 0}
+            while len(open_) > 1 and max(open_) > size - self.lookahead:
+                p = max(open_)
+                open_.remove(p)
+                open_.add(p - reach[p] if p else 0)
+            stop = p = max(open_)
+            out = []
+            while p > 0:
+                out.append(chain[p])
+                p -= reach[p]
+            yield from reversed(out)
+            if stop:
+                before, text = chain[stop], text[stop:]
+                chain, reach = [None, *chain[stop + 1 :]], [0, *reach[stop + 1 :]]
             held = following
-            if held is None or i % (4 * longest) == 0:
-                open_ = {i} if held is None else {p for p in range(max(0, i - longest + 1), i + 1) if chain[p] is not None or p == 0}
-                while len(open_) > 1 and max(open_) > i - self.lookahead:
-                    p = max(open_)
-                    open_.remove(p)
-                    open_.add(p - reach[p] if p else 0)
-                stop = max(open_)
-                out, p = [], stop
-                while p > 0:
-                    out.append(chain[p])
-                    p -= reach[p]
-                yield from reversed(out)
-                if stop:
-                    before = chain[stop]
-                    text = text[stop:]
-                    chain, reach = [None, *chain[stop + 1 :]], [0, *reach[stop + 1 :]]
 
     def word(self, word: str) -> list[int]:
         return list(self.stream(word.encode("utf-8", "replace")))
