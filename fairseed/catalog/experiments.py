@@ -1,4 +1,4 @@
-"""The experiment workloads: every method on every setting of a sweep, over one graph for each query.
+"""The experiment workloads: every method on every setting of a sweep. A query covers one graph, of larger ones one setting.
 
 Rows hold the robust score of all seeds and of the first k, seconds, groups and stored node entries, so that one run gives
 the figures of quality, time and samples. Searches stop at GROUPS groups a collection and say so (``certified``).
@@ -12,7 +12,7 @@ from fairseed.catalog import query
 from fairseed.plans import experiments as X
 from fairseed.plans.search import Settings
 
-GROUPS, RUNS = 2048, 200
+GROUPS, RUNS = 1024, 200
 #: Lenses of each graph; four where the published graph has four.
 GRAPHS = {"parts": 3, "customers": 3, "trade": 4, "users": 4, "docs": 3, "pages": 3}
 KS, ERRORS, COUNTS, EXPONENTS = (3, 6, 9, 12), (0.01, 0.05, 0.1), (2, 3, 4, 5, 6), (7, 8, 9, 10, 11, 12)
@@ -30,20 +30,18 @@ def _graph(name, count, settings):
 
 
 for _n, _l in GRAPHS.items():
-    query(name=f"exp_k_{_n}")(_graph(_n, _l, [_s(k) for k in KS]))
+    if _n in ("parts", "trade"):  # a query for each setting, which ends in a minute or two
+        for _k in KS:
+            query(name=f"exp_k_{_n}_{_k}")(_graph(_n, _l, [_s(_k)]))
+    else:
+        query(name=f"exp_k_{_n}")(_graph(_n, _l, [_s(k) for k in KS]))
 for _n in ("customers", "users"):
     query(name=f"exp_eps_{_n}")(_graph(_n, GRAPHS[_n], [_s(6, e) for e in ERRORS]))
 
 
-def _counts(name):
-    def run(spark, d):
-        return X.sweep(spark, {f"{name}_{n}": X.family_problem(spark, d, name, n) for n in COUNTS}, [_s(6)], runs=RUNS)
-
-    return run
-
-
 for _n in ("users", "pages"):
-    query(name=f"exp_l_{_n}")(_counts(_n))
+    for _l in COUNTS:
+        query(name=f"exp_l_{_n}_{_l}")(_graph(_n, _l, [_s(6)]))
 
 
 def _planted(exponent, counts, settings):
@@ -56,7 +54,8 @@ def _planted(exponent, counts, settings):
 for _e in EXPONENTS:
     query(name=f"exp_synth_k_{_e}")(_planted(_e, (3,), [_s(k) for k in (4, 8)]))
 query(name="exp_synth_eps")(_planted(9, (3,), [_s(4, e) for e in ERRORS]))
-query(name="exp_synth_l")(_planted(8, COUNTS, [_s(4)]))
+for _l in COUNTS:
+    query(name=f"exp_synth_l_{_l}")(_planted(8, (_l,), [_s(4)]))
 
 
 @query()

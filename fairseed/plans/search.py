@@ -221,7 +221,7 @@ class Settings:
     scale: str = "unit"
     anchors: bool = True
     #: the anchor phase gives up, without anchors, beyond so many groups; no verdict rests on it. None: its cap
-    anchor_groups: int | None = 4096
+    anchor_groups: int | None = 1024
     tie: str = "ratio"
 
     def size(self, lenses: int) -> int:
