@@ -50,7 +50,7 @@ def op_isolated_customers(spark, d):
     return G.node_table(spark, d, "customers").join(G.customers_pairs(spark, d), F.col("node_id") == F.col("dst"), "left_anti")
 
 
-_COSINE = "round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / (sqrt(list_dot_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[])) * sqrt(list_dot_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[]))), 4)::DOUBLE AS cosine"
+_COSINE = "round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / (sqrt(list_dot_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[])) * sqrt(list_dot_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[]))), 4)::DOUBLE + 0.0::DOUBLE AS cosine"
 
 
 @query(f"SELECT a.vec_id AS query, b.vec_id AS vec_id, {_COSINE} FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0")
@@ -65,7 +65,7 @@ def op_pairs_cosine(spark, d, blocks: int = 8):
     v = v.select("vec_id", "e", F.sqrt(dot(F.col("e"), F.col("e"))).alias("norm"))
     b = v.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)))
     a = v.where("vec_id % 100 = 0").select(F.col("vec_id").alias("query"), F.col("e").alias("eq"), F.col("norm").alias("nq"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint"))).alias("block"))
-    return a.join(b, "block").where("query <> vec_id").select("query", "vec_id", F.round(dot(F.col("eq"), F.col("e")) / (F.col("nq") * F.col("norm")), 4).alias("cosine"))
+    return a.join(b, "block").where("query <> vec_id").select("query", "vec_id", (F.round(dot(F.col("eq"), F.col("e")) / (F.col("nq") * F.col("norm")), 4) + F.lit(0.0)).alias("cosine"))  # no negative zero
 
 
 

@@ -1,9 +1,8 @@
 """Queries with SQL give DuckDB's rows; the slow searches are left to the bench."""
 
 import pytest
-from compare import difference, duck
+from compare import SF, difference, duck
 
-from conftest import SF
 from fairseed import catalog
 
 catalog.load_all()

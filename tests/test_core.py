@@ -5,9 +5,9 @@ import math
 
 import numpy as np
 import pytest
+from compare import SF
 from pyspark.sql import functions as F
 
-from conftest import SF
 from fairseed.functions import bounds as B
 from fairseed.functions import fair
 from fairseed.functions.coin import FULL, absorb, absorb_np, base
