@@ -318,3 +318,26 @@ def test_components_by_joins_and_in_one_task(spark):
     for limit in (0, 100):
         assert {r["node_id"]: r["component"] for r in G.connected(e, nodes, one_task=limit).collect()} == want
     assert FULL == 1 << 32
+
+
+def test_caps_are_whole_groups_when_no_sample_met_the_best_set():
+    """References estimated as nothing lie below what a set is worth without any spread; the caps must not fall to zero."""
+    none, own, width = [1e-12] * 3, [0.5, 0.4, 0.3], [3000.0, 2000.0, 1000.0]
+    low = B.floors(own, none, width, 0.9, 0.5)
+    assert low.sigma_max >= low.sigma_min
+    sp = B.split(3, 0.9, 0.05, low.h_min)
+    assert B.theta_completion(15_000, 0, 3, 1, 3, sp.e1, sp.d2, low.sigma_max, low.sigma_min) > 1000
+
+
+def test_no_pair_of_nodes_that_meet_no_set(spark, monkeypatch):
+    """As its SQL, the query over all pairs has no row when the candidates are in no set."""
+    from fairseed import catalog
+    from fairseed.catalog import methods
+
+    catalog.load_all()
+    nodes = spark.range(9).select(F.col("id").alias("node_id"))
+    graph = G.Graph(nodes, spark.createDataFrame([(v, 9, 1, 9, v) for v in range(9)], "src bigint, dst bigint, p_num bigint, p_den bigint, pos int"))
+    lenses = L.Lenses(None, spark.createDataFrame([(0, 0, 10, 1000)], "lens_id int, comm_id bigint, n bigint, alpha_ppm int"))
+    rows = spark.createDataFrame([(0, 0, 0, 50, False)], "i bigint, lens_id int, comm_id bigint, node_id bigint, hit_anchor boolean")
+    monkeypatch.setattr(methods, "samples", lambda *_, **__: (graph, lenses, rows))
+    assert catalog.QUERIES["exhaustive_pair"](spark, SF).count() == 0
