@@ -37,3 +37,9 @@ def test_queries_meet_all_vectors(spark):
     pairs = catalog.QUERIES["op_pairs_cosine"](spark, SF).select("query", "vec_id")
     queries = pairs.select("query").distinct().count()
     assert queries == (n + 99) // 100 and pairs.count() == pairs.distinct().count() == queries * (n - 1)
+
+
+@pytest.mark.parametrize("name", ["coin_values", "bounds_grid", "budget_table"])
+def test_query_reads_a_given_table(spark, name):
+    """The rows come from a table's file, not from numbers in the code."""
+    assert catalog.QUERIES[name](spark, SF).inputFiles()
