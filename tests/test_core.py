@@ -341,3 +341,18 @@ def test_no_pair_of_nodes_that_meet_no_set(spark, monkeypatch):
     rows = spark.createDataFrame([(0, 0, 0, 50, False)], "i bigint, lens_id int, comm_id bigint, node_id bigint, hit_anchor boolean")
     monkeypatch.setattr(methods, "samples", lambda *_, **__: (graph, lenses, rows))
     assert catalog.QUERIES["exhaustive_pair"](spark, SF).count() == 0
+
+
+def test_edges_come_to_the_driver_packed(spark, monkeypatch):
+    """The arrays are those of the edges, which are never gathered as one table of rows."""
+    nodes = spark.range(0, 50, 2).select(F.col("id").alias("node_id"))
+    edges = spark.range(0, 200, 1, 5).select((F.col("id") * 7 % 25 * 2).alias("src"), (F.floor(F.col("id") / 8) * 2).alias("dst"), F.lit(1).cast("bigint").alias("p_num"), (F.col("id") % 9 + 1).alias("p_den"))
+    e = sorted(map(tuple, edges.collect()))
+    inner = type(edges).toPandas
+    monkeypatch.setattr(type(edges), "toPandas", lambda df: pytest.fail("gathered") if "src" in df.columns else inner(df))
+    got = Csr.of(nodes, edges, 1000)
+    want = Csr(np.arange(0, 50, 2), *(np.array(c) // 2 for c in list(zip(*e, strict=True))[:2]), *(np.array(c) for c in list(zip(*e, strict=True))[2:]))
+    for x, y in zip((*got.in_, *got.out), (*want.in_, *want.out), strict=True):
+        assert (x == y).all()
+    with pytest.raises(ValueError):
+        Csr.of(nodes, edges, 199)
