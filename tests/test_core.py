@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from fairseed.functions import bounds as B
 from fairseed.functions import fair
 from fairseed.functions.coin import FULL, absorb, absorb_np, base
+from fairseed.operators import csr as csr_module
 from fairseed.operators import graphs as G
 from fairseed.operators import lenses as L
 from fairseed.operators import rr as R
@@ -356,3 +357,28 @@ def test_edges_come_to_the_driver_packed(spark, monkeypatch):
         assert (x == y).all()
     with pytest.raises(ValueError):
         Csr.of(nodes, edges, 199)
+
+
+@pytest.mark.parametrize("kinds", [1 << 16, 2])
+def test_driver_holds_neither_rows_nor_wide_edges(spark, monkeypatch, kinds):
+    """Graph and members become arrays without a row on the driver, in several pieces and also with too many
+    probabilities for short numbers; an edge takes six bytes in each direction."""
+    monkeypatch.setattr(csr_module, "KINDS", kinds)
+    monkeypatch.setattr(csr_module, "CHUNK", 37)
+    nodes = spark.range(0, 80, 2).select(F.col("id").alias("node_id"))
+    e = [(int(s) * 2, int(t) * 2, 1, int(p)) for s, t, p in np.random.default_rng(3).integers([0, 0, 1], [40, 40, 4], (400, 3))]
+    edges = spark.createDataFrame(e, "src bigint, dst bigint, p_num bigint, p_den bigint").repartition(5)
+    lenses = L.build({0: L.random(nodes, 3, 1), 1: L.random(nodes, 2, 2)}, 40)
+    slots = sorted((r["lens_id"], r["comm_id"], r["slot"], r["node_id"]) for r in lenses.members.collect())
+    monkeypatch.setattr(type(edges), "toPandas", lambda df: pytest.fail("gathered") if "node_id" in df.columns or "src" in df.columns else df.toArrow().to_pandas())
+    got = R.Arrays.of(G.Graph(nodes, edges), lenses)
+    assert (got.csr.ids[got.member] == [s[3] for s in slots]).all()
+    at = np.array(sorted((t // 2, s // 2, -(-FULL // p)) for s, t, _, p in e))
+    for (start, other, limit), key, far in ((got.csr.in_, at[:, 0], at[:, 1]), (got.csr.out, at[:, 1], at[:, 0])):
+        rows = np.array(sorted(zip(key, far, at[:, 2], strict=True)))
+        assert (start == np.searchsorted(rows[:, 0], np.arange(41))).all() and (other == rows[:, 1]).all()
+        mine = np.array(sorted(zip(np.repeat(np.arange(40), np.diff(start)), other, np.asarray(limit), strict=True)))
+        assert (mine == rows).all()
+    if kinds > 2:
+        assert got.csr.half(False)._out is None and got.csr.half(True).in_ is None
+        assert sum(x.nbytes for t in (got.csr.in_, got.csr.out) for x in (t[1], t[2].code)) == 12 * 400
