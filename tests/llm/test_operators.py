@@ -108,6 +108,23 @@ def test_ngram_join_drifting_copies(spark):
         assert got == components_by_force(rows, 4, 85, 100)
 
 
+def test_ngram_join_counts_common_ngrams_over_all_tasks(spark):
+    """A phrase that each task sees once is common if many tasks see it, and makes no pairs of its documents."""
+    phrases = [" ".join(f"p{k}w{j}" for j in range(4)) for k in range(30)]
+    rows = [(i, " ".join(f"{x} u{i}n{k}" for k, x in enumerate(phrases))) for i in range(40)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(40, "doc_id")
+    rule = ngram_join.Rule(4, 85, key=5)
+    first = np.concatenate([ngram_join.token_set(x.encode(), 4, 5)[: ngram_join._want(147, rule)] for _, x in rows])
+    token, count = np.unique(first, return_counts=True)
+    with common.Scratch(spark) as scratch:
+        found = ngram_join.common_ngrams(df, rule, scratch)
+        assert len(token[count > 24]) and set(token[count > 24].tolist()) <= set(found.tolist())
+        runs = ngram_join.early_ngrams(df, rule, found).groupBy("token").count().where("count > 1").count()
+    assert runs == 0
+    got = {r["doc_id"]: r["component_id"] for r in ngram_join.similar_groups(df, rule).collect()}
+    assert got == {i: i for i, _ in rows}
+
+
 def test_ngram_join_odd(odd, empty):
     got = {(r["doc_id"], r["n_shingles"], r["component_id"]) for r in ngram_join.similar_groups(odd, ngram_join.Rule(4, 85)).collect()}
     by = {i: c for i, _, c in got}
