@@ -444,3 +444,51 @@ def test_members_are_placed_a_part_at_a_time():
     assert (member == rows[3] // 2).all() and peak < 20 * len(member)
     with pytest.raises(ValueError):
         a.placed(iter(parts_[1:]))
+
+
+def test_edges_are_tossed_a_slice_at_a_time():
+    """The same sets as from all coins at once, for small and large ids, without numbers for all edges of a level."""
+    import tracemalloc
+
+    from fairseed.functions.coin import absorb, absorb_np
+    from fairseed.operators.csr import Csr
+
+    rng = np.random.default_rng(3)
+    n = 400
+    key = np.unique(rng.integers(0, n * n, 60_000))
+    src, dst = key // n, key % n
+    src, dst = src[src != dst], dst[src != dst]
+    for first in (0, 1 << 20, (1 << 32) + 5):
+        csr = Csr(np.arange(n) + first, src, dst, np.ones(len(src), np.int64), np.bincount(dst, minlength=n)[dst])
+        state = absorb_np(np.full(3, 7, np.int64), np.arange(3))
+        s, v, _ = csr.backward(state, np.array([0, 5, 9]))
+        for q, root in enumerate((0, 5, 9)):
+            seen = todo = {root}
+            while todo:
+                at = [(int(a), int(b)) for b in todo for a in src[dst == b]]
+                # keys of more than 32 bits are told apart by the array form in its own way
+                coins = [int(absorb_np(absorb_np(state[q : q + 1], np.array([a + first])), np.array([b + first]))[0]) for a, b in at]
+                if first < 1 << 32:
+                    assert coins[:5] == [absorb(absorb(int(state[q]), a + first), b + first) for a, b in at[:5]]
+                limit = [-(-(1 << 32) // int((dst == b).sum())) for _, b in at]
+                todo = {a for (a, _), c, m in zip(at, coins, limit, strict=True) if c < m} - seen
+                seen = seen | todo
+            assert sorted(seen) == v[s == q].tolist()
+    tracemalloc.start()
+    csr.backward(absorb_np(np.full(4000, 7, np.int64), np.arange(4000)), np.arange(4000) % n)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 12_000_000  # one number for each edge of the first level: 4 MB of them alone
+
+
+def test_label_propagation_by_arrays_and_by_joins(spark):
+    """The array form gives the labels of the join form, also from given labels and with ends outside the nodes."""
+    from fairseed.operators import lenses as L
+
+    rng = np.random.default_rng(4)
+    edges = spark.createDataFrame([(int(a), int(b)) for a, b in rng.integers(0, 60, (150, 2)) if a != b] + [(3, 99)], "src long, dst long")
+    nodes = spark.range(61).withColumnRenamed("id", "node_id")
+    start = nodes.selectExpr("node_id", "node_id % 5 - 1 AS comm_id")
+    for init in (None, start):
+        rows = [{r["node_id"]: r["comm_id"] for r in L.label_propagation(edges, nodes, init, 5, one_task=m).collect()} for m in (0, 1000)]
+        assert rows[0] == rows[1] and len(rows[0]) == 61
