@@ -492,3 +492,20 @@ def test_label_propagation_by_arrays_and_by_joins(spark):
     for init in (None, start):
         rows = [{r["node_id"]: r["comm_id"] for r in L.label_propagation(edges, nodes, init, 5, one_task=m).collect()} for m in (0, 1000)]
         assert rows[0] == rows[1] and len(rows[0]) == 61
+
+
+def test_an_edge_comes_to_the_driver_as_one_number(spark, monkeypatch):
+    """No column of the edges comes beside it; the arrays are those made from the four columns."""
+    came = []
+
+    def seen(df, rows, whole=csr_module.chunks):
+        came.append(len(df.columns))
+        return whole(df, rows)
+
+    monkeypatch.setattr(csr_module, "chunks", seen)
+    rows = [(30, 10, 1, 2), (20, 10, 1, 2), (10, 20, 1, 1), (30, 20, 1, 4)]
+    edges = spark.createDataFrame(rows, "src long, dst long, p_num long, p_den long").repartition(3)
+    got = Csr.of(spark.createDataFrame([(10,), (20,), (30,)], "node_id long"), edges, 10)
+    assert came == [1, 1]  # the nodes, then the edges
+    assert [x.tolist() for x in got.in_[:2]] == [[0, 2, 4, 4], [1, 2, 0, 2]]
+    assert got.in_[2][np.arange(4)].tolist() == [1 << 31, 1 << 31, 1 << 32, 1 << 30]
