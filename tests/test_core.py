@@ -509,3 +509,24 @@ def test_an_edge_comes_to_the_driver_as_one_number(spark, monkeypatch):
     assert came == [1, 1]  # the nodes, then the edges
     assert [x.tolist() for x in got.in_[:2]] == [[0, 2, 4, 4], [1, 2, 0, 2]]
     assert got.in_[2][np.arange(4)].tolist() == [1 << 31, 1 << 31, 1 << 32, 1 << 30]
+
+
+def test_many_small_sets_are_gathered_without_an_object_for_each():
+    """Communities of sets are found by arrays; a set takes tens of bytes."""
+    import tracemalloc
+
+    import pyarrow as pa
+
+    n = 5_000
+    nothing = np.zeros(0, np.int64)
+    csr = Csr(np.arange(n), nothing, nothing, nothing, nothing)
+    lens, comm = np.repeat([2, 5], n), np.tile(np.arange(n) * 3 - 1, 2)
+    a = R.Arrays(csr, lens, comm, np.ones(2 * n, np.int64), np.ones(2 * n, np.int64), np.arange(2 * n + 1), np.tile(np.arange(n), 2), [2, 5])
+    order = np.random.default_rng(5).permutation(np.tile(np.arange(2 * n), 20))
+    nodes = pa.ListArray.from_arrays(pa.array(np.arange(len(order) + 1, dtype=np.int32)), pa.array(order % n))
+    t = pa.table({"i": np.arange(len(order)), "lens_id": pa.array(lens[order].astype(np.int32)), "comm_id": comm[order], "nodes": nodes, "hit_anchor": np.zeros(len(order), bool)})
+    tracemalloc.start()
+    sets = P.ArraySets.gather(a, [t], 20)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert (sets.comm == order).all() and peak < 56 * len(order)
