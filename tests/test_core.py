@@ -575,3 +575,24 @@ def test_ratio_greedy_ends_when_its_picks_surely_miss_the_goal(spark):
     p.refs = {0: 0.001, 1: 1.0, 2: 1.0}
     r = ratio_greedy(p, Settings(1, 0.3))
     assert sorted(r.seeds) == [0, 1, 2, 3, 4] and not r.certified and r.groups <= 2 * 4096
+
+
+def test_selection_takes_few_bytes_for_each_entry():
+    """The most common node is in most sets, whose entries are read when it is picked."""
+    import tracemalloc
+
+    n, sets = 4_000, 60_000
+    nothing = np.zeros(0, np.int64)
+    a = R.Arrays(Csr(np.arange(n), nothing, nothing, nothing, nothing), np.zeros(4, np.int64), np.arange(4), np.full(4, 1000), np.full(4, 30_000), np.arange(5) * 1000, np.arange(n), [0])
+    rng = np.random.default_rng(2)
+    own = np.repeat(np.arange(sets), rng.integers(1, 100, sets))
+    own, node = np.divmod(np.unique(own * n + (rng.random(len(own)) ** 4 * n).astype(np.int64)), n)
+    at, node = np.concatenate([[0], np.cumsum(np.bincount(own, minlength=sets))]), node.astype(np.int32)
+    sets_ = P.ArraySets(a, np.tile(np.arange(4, dtype=np.int32), sets // 4), at, node, np.zeros(sets, bool), sets // 4)
+    tracemalloc.start()
+    g = sets_.greedy(5, P.Objective("lens"), k=5)
+    value = sets_.value(g.picks)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert g.picks[0] == np.bincount(node, sets_.w[sets_.comm][own], n).argmax()
+    assert np.allclose(value, g.values[-1]) and peak < 45 * len(node)
