@@ -595,4 +595,25 @@ def test_selection_takes_few_bytes_for_each_entry():
     peak = tracemalloc.get_traced_memory()[1]
     tracemalloc.stop()
     assert g.picks[0] == np.bincount(node, sets_.w[sets_.comm][own], n).argmax()
-    assert np.allclose(value, g.values[-1]) and peak < 45 * len(node)
+    assert np.allclose(value, g.values[-1]) and peak < 42 * len(node)
+
+
+def test_groupings_share_the_edges_at_hand(spark, monkeypatch):
+    """With both directions given, votes and groupings come out as without, and nothing makes them anew."""
+    g, _ = toy(spark)
+    truth = spark.createDataFrame([(v, v % 3) for v in range(0, 24, 2)] + [(4, 0)], "node_id long, comm_id long")
+    near = G.cut(G.symmetrize(g.edges))
+
+    def made(**kw):
+        own = L.vote(g.edges, g.nodes, truth, **kw)
+        lenses = L.family(own, g.edges, g.nodes, 3, 24, **kw)
+        return keyed(own.collect()), keyed(lenses.members.collect()), keyed(lenses.comms.collect())
+
+    want = made()
+    assert len(want[0]) == 24
+
+    def refused(edges):
+        raise AssertionError("made anew")
+
+    monkeypatch.setattr(L, "symmetrize", refused)
+    assert made(near=near) == want
