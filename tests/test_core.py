@@ -617,3 +617,19 @@ def test_groupings_share_the_edges_at_hand(spark, monkeypatch):
 
     monkeypatch.setattr(L, "symmetrize", refused)
     assert made(near=near) == want
+
+
+def test_alike_in_edges_are_tossed_by_one_number_of_their_node():
+    """Searches find what they find by a number for each edge; edges that differ, or never pass, are told apart."""
+    rng = np.random.default_rng(7)
+    n, m = 300, 2400
+    src, dst = rng.integers(0, n, m).astype(np.int32), rng.integers(0, n - 20, m).astype(np.int32)
+    key, root = absorb_np(np.full(500, base(9), np.int64), np.arange(500)), rng.integers(0, n, 500)
+    mixed = rng.integers(1, 9, m)
+    for num, den, alike in ((np.ones(m, np.int64), np.bincount(dst, minlength=n)[dst], True), (np.ones(m, np.int64), mixed, False), (np.zeros(m, np.int64), np.full(m, 2), False), (np.full(m, 3), np.full(m, 3), True)):
+        csr = Csr(np.arange(n) * 2, src, dst, num, den)
+        assert (csr.even is not None) == alike
+        got = csr.backward(key[:60] if num[0] == 3 else key, root[:60] if num[0] == 3 else root)
+        csr._even = None
+        want = csr.backward(key[:60] if num[0] == 3 else key, root[:60] if num[0] == 3 else root)
+        assert all((x == y).all() and len(x) == len(y) for x, y in zip(got, want, strict=True))
